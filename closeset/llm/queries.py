@@ -15,5 +15,13 @@ def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"), k=3, percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup,)}
+def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset import _tokenizer_assets
+
+    from closeset.llm.packing import pack
+
+    return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op6_best_fit_packing)}
 ORACLES: dict[str, str] = {}
