@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closeset.llm.common import binary_rows, drop_table, hash_words, materialize, mix64, pieces, scan_words, shingle_hashes, text_buffers
+from closeset.llm.common import binary_rows, drop_table, hash_words, materialize, mix64, pieces, scan_words, shingle_hashes, small_batches, text_buffers
 from closeset.llm.components import components
 
 BLOCK = 256
@@ -180,6 +180,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     the least doc_id reachable. Rows that repeat a doc_id are taken as one document. A null doc_id links
     with nothing and is kept. An empty table gives no rows. Other columns are not read.
     """
+    small_batches(docs.sparkSession)
     t = percent / 100
     rows, bands = banding(t)
     least = t - 5 * (t * (1 - t) / (rows * bands)) ** 0.5
