@@ -105,7 +105,7 @@ def text_buffers(col) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], off - off[0]
 
 
-def pieces(col, most: int = 1 << 21):
+def pieces(col, most: int = 1 << 19):
     """(from, to) row ranges of a text column of at most `most` bytes each, or one longer row."""
     _, off = text_buffers(col)
     i, n = 0, len(off) - 1

@@ -15,6 +15,12 @@ def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"), k=3, percent=85)
 
 
+def op4_robust_outliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.quality_rules import quality
+
+    return quality(_table(spark, sf_dir, "documents"))
+
+
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from closeset import _tokenizer_assets
 
@@ -23,5 +29,5 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op6_best_fit_packing)}
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing)}
 ORACLES: dict[str, str] = {}
