@@ -29,5 +29,11 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing)}
+def op9_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.warc import round_trip
+
+    return round_trip(_table(spark, sf_dir, "pages"))
+
+
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op9_warc_round_trip)}
 ORACLES: dict[str, str] = {}
