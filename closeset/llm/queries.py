@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from closeset.llm import url_filter
+
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -29,11 +31,17 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op7_link_graph_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.url_filter import filter_urls
+
+    return filter_urls(_table(spark, sf_dir, "pages"))
+
+
 def op9_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     from closeset.llm.warc import round_trip
 
     return round_trip(_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op9_warc_round_trip)}
-ORACLES: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip)}
+ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
