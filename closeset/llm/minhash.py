@@ -5,9 +5,10 @@ rounds, neither of which lists the pairs of a large group:
 
 1. In each band bucket every class is paired with one hub, the member whose buckets are fullest (of a group
    of edited copies, the least edited one). Links are confirmed and components taken.
-2. Where a bucket still holds several components, pairs of members of different components are tried;
-   buckets over BLOCK members are dealt out as pairs of blocks, each of bounded size, and a block emits only
-   pairs whose signatures are close. Pairs already in one component cannot change the outcome.
+2. Where a bucket still holds several components, pairs of members of different components are tried: listed in
+   buckets of at most FEW members. Larger buckets that share members make a family, dealt out as pairs of blocks
+   of bounded size; a pair of blocks compares full sets by matrix products and returns a forest of links at most.
+   Pairs already in one component cannot change the outcome.
 """
 
 from __future__ import annotations
@@ -20,7 +21,8 @@ from pyspark.sql import functions as F
 from closeset.llm.common import binary_rows, drop_table, hash_words, materialize, mix64, pieces, scan_words, shingle_hashes, small_batches, text_buffers
 from closeset.llm.components import components
 
-BLOCK = 256
+#: Members of a block of a family; members of a bucket up to which its pairs are listed.
+BLOCK, FEW = 512, 16
 SKETCH = "doc_id long, n_shingles long, d1 long, d2 long, sig binary, keys array<long>"
 
 
@@ -121,16 +123,37 @@ def _close(pairs: DataFrame, sigs: DataFrame, least: float) -> DataFrame:
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "a long, b long")
 
 
-def _confirm(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Those of pairs(a, b) with 100 * intersection >= percent * union over their full shingle sets."""
-    need = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+def _sets_of(need: DataFrame, docs: DataFrame, k: int) -> DataFrame:
+    """doc_id, s (the shingle set, eight bytes each) of at least the documents in need(doc_id).
+
+    Texts are not shuffled: a bitmap of fixed size, 1 MB, tells most other documents apart where they are read;
+    those that it lets through only cost their own work.
+    """
+    bits = 23
+    at = F.array(*[F.pmod(F.xxhash64("doc_id", F.lit(i)), F.lit(1 << bits)) for i in range(2)])
+    words = need.select(F.explode(at).alias("p")).groupBy(F.shiftright("p", 6).cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(p & 63 as int))")).alias("m")).toPandas()
+    table = np.zeros(1 << (bits - 6), np.uint64)
+    table[words["w"].to_numpy()] = words["m"].to_numpy().astype(np.int64).view(np.uint64)
+    table = docs.sparkSession.sparkContext.broadcast(table)
 
     def sets(batches):
         for batch in batches:
+            ok = np.ones(batch.num_rows, bool)
+            for c in (2, 3):
+                place = batch.column(c).to_numpy(zero_copy_only=False)
+                ok &= (table.value[place >> 6] >> (place & 63).astype(np.uint64)) & np.uint64(1) == 1
+            batch = batch.filter(pa.array(ok))
             for i, x, off in shingle_sets(batch.column(1), k):
                 body = x.tobytes()
                 yield pa.record_batch([batch.column(0).slice(i, len(off) - 1), pa.array([body[8 * p : 8 * q] for p, q in zip(off[:-1], off[1:])], pa.binary())], names=["doc_id", "s"])
 
+    rows = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return rows.select("doc_id", "text", at[0].alias("p0"), at[1].alias("p1")).mapInArrow(sets, "doc_id long, s binary")
+
+
+def _confirm(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those of pairs(a, b) with 100 * intersection >= percent * union over their full shingle sets."""
+
     def check(batches):
         for batch in batches:
             hit = []
@@ -141,35 +164,71 @@ def _confirm(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFra
             keep = pa.array(hit, pa.bool_())
             yield pa.record_batch([batch.column(0).filter(keep), batch.column(1).filter(keep)], names=["a", "b"])
 
-    full = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(need, "doc_id", "left_semi").mapInArrow(sets, "doc_id long, s binary")
-    with_a = pairs.join(full.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a")
-    return with_a.join(full.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct()
-
-
-def _block_pairs(rest: DataFrame, least: float) -> DataFrame:
-    """Pairs (a, b) of different labels and close signatures within buckets (key, rep, label, n, sig) of over BLOCK members."""
-    n_blocks = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
-    dealt = rest.withColumn("nb", n_blocks).withColumn("blk", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-    dealt = dealt.select("key", F.least("blk", "other").alias("i"), F.greatest("blk", "other").alias("j"), "blk", "rep", "label", "sig")
+    with_a = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a")
+    return with_a.join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(check, "a long, b long").distinct()
+
+
+def _forest(sets: list[np.ndarray], reps, labels, split: int, percent: int, tile: int = 128) -> list[tuple[int, int]]:
+    """Links between differently labelled sets, [:split] against [split:] (or all against all if split is 0), that
+    join what is not joined yet. Intersections of a tile of sets with another are one product of matrices."""
+    n = len(sets)
+    size = np.array([len(s) for s in sets])
+    values, column = np.unique(np.concatenate(sets), return_inverse=True)
+    shared = np.bincount(column, minlength=len(values)) > 1
+    column, rows = np.where(shared, np.cumsum(shared) - 1, -1)[column], np.repeat(np.arange(n), size)
+    column, rows = column[column >= 0], rows[column >= 0]
+    width, heads = int(shared.sum()), np.searchsorted(rows, np.arange(n + 1))
+    parent: dict[int, int] = {}
+
+    def find(x):
+        while parent.setdefault(x, x) != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    def dense(i: int) -> np.ndarray:
+        out = np.zeros((min(i + tile, n) - i, width), np.float32)
+        span = slice(heads[i], heads[min(i + tile, n)])
+        out[rows[span] - i, column[span]] = 1
+        return out
+
+    out = []
+    left = range(0, split, tile) if split else range(0, n, tile)
+    for i in left:
+        x = None
+        for j in range(split if split else i, n, tile):
+            here, there = np.arange(i, min(i + tile, split or n)), np.arange(j, min(j + tile, n))
+            root_i, root_j = (np.array([find(labels[r]) for r in part]) for part in (here, there))
+            differ = root_i[:, None] != root_j[None, :]
+            if not differ.any():
+                continue
+            x = dense(i)[: len(here)] if x is None else x
+            both = np.rint(x @ dense(j).T).astype(np.int64)
+            for p, q in np.argwhere(differ & (100 * both >= percent * (size[here][:, None] + size[there][None, :] - both))):
+                u, v = find(labels[here[p]]), find(labels[there[q]])
+                if u != v:
+                    parent[max(u, v)] = min(u, v)
+                    out.append((reps[here[p]], reps[there[q]]))
+    return out
+
+
+def _family_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between members(family, rep, label, n) of one family and different labels, a forest of each pair of blocks."""
+    dealt = members.withColumn("nb", F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")).withColumn("blk", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
+    dealt = dealt.join(sets.withColumnRenamed("doc_id", "rep"), "rep").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    dealt = dealt.select("family", F.least("blk", "other").alias("i"), F.greatest("blk", "other").alias("j"), "blk", "rep", "label", "s")
 
     def run(pdf):
         import pandas as pd
 
-        i, j = pdf["i"].iloc[0], pdf["j"].iloc[0]
-        left = pdf[pdf["blk"] == i]
-        right = pdf[pdf["blk"] == j]
-        y = np.frombuffer(b"".join(right["sig"]), np.uint8).reshape(len(right), -1) if len(right) else None
-        ry, ly = right["rep"].to_numpy(), right["label"].to_numpy()
-        out = []
-        for rep, label, sig in zip(left["rep"], left["label"], left["sig"]):
-            if y is None:
-                break
-            ok = ((y == np.frombuffer(sig, np.uint8)).mean(axis=1) >= least) & (ly != label)
-            out += [(min(rep, z), max(rep, z)) for z in ry[ok]]
-        return pd.DataFrame(sorted(set(out)), columns=["a", "b"], dtype="int64")
+        pdf = pdf.sort_values(["blk", "rep"])
+        split = int((pdf["blk"] == pdf["i"].iloc[0]).sum()) if pdf["i"].iloc[0] != pdf["j"].iloc[0] else 0
+        if pdf["i"].iloc[0] != pdf["j"].iloc[0] and split in (0, len(pdf)):
+            return pd.DataFrame(columns=["a", "b"], dtype="int64")
+        found = _forest([np.frombuffer(x, np.uint64) for x in pdf["s"]], pdf["rep"].tolist(), pdf["label"].tolist(), split, percent)
+        return pd.DataFrame(found, columns=["a", "b"], dtype="int64")
 
-    return dealt.groupBy("key", "i", "j").applyInPandas(run, "a long, b long").distinct()
+    return dealt.groupBy("family", "i", "j").applyInPandas(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
@@ -195,19 +254,27 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     famed = mem.join(fame, "rep")
     hubs = famed.groupBy("key").agg(F.max(F.struct("fame", -F.col("rep"))).alias("h")).select("key", (-F.col("h")["col2"]).alias("a"))
     first = mem.join(hubs, "key").where("rep <> a").select("a", F.col("rep").alias("b")).distinct()
-    links = materialize(_confirm(materialize(_close(first, reps, least), "tried"), docs, k, percent), "links")
+    tried = materialize(_close(first, reps, least), "tried")
+    ids = lambda e: e.select(F.col("a").alias("doc_id")).unionByName(e.select(F.col("b").alias("doc_id"))).distinct()
+    ends = lambda e: e.select(F.col("a").alias("u"), F.col("b").alias("v"))
+    sets = materialize(_sets_of(ids(tried), docs, k), "sets")
+    links = materialize(_confirm(tried, sets, percent), "links")
+    drop_table(sets)
 
-    label = materialize(components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))), "labels")
+    label = materialize(components(ends(links)), "labels")
     named = mem.join(label.withColumnRenamed("node", "rep"), "rep", "left").withColumn("label", F.coalesce("label", "rep"))
-    open_keys = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+    open_keys = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min("rep").alias("low")).where("lo <> hi").select("key", "low")
     rest = materialize(named.join(open_keys, "key"), "rest")
-    few = rest.where(F.col("n") <= 16).select("key", "rep", "label")
+    few = rest.where(F.col("n") <= FEW).select("key", "rep", "label")
     small = few.select("key", F.col("rep").alias("a"), F.col("label").alias("la")).join(few.select("key", F.col("rep").alias("b"), F.col("label").alias("lb")), "key").where("a < b and la <> lb").select("a", "b").distinct()
-    big = _block_pairs(rest.where(F.col("n") > 16).join(reps.select("rep", "sig"), "rep"), least)
-    tried = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    more = _close(small.join(tried, ["a", "b"], "left_anti"), reps, least).unionByName(big.join(tried, ["a", "b"], "left_anti")).distinct()
-    more_links = materialize(_confirm(materialize(more, "tried"), docs, k, percent), "links")
-    ends = lambda e: e.select(F.col("a").alias("u"), F.col("b").alias("v"))
+    before = first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    more = materialize(_close(small.join(before, ["a", "b"], "left_anti"), reps, least), "tried")
+    many = rest.where(F.col("n") > FEW)
+    family = materialize(components(many.select(F.col("rep").alias("u"), F.col("low").alias("v"))), "families").select(F.col("node").alias("rep"), F.col("label").alias("family"))
+    members = family.join(family.groupBy("family").agg(F.count(F.lit(1)).alias("n")), "family").join(many.select("rep", "label").distinct(), "rep")
+    sets = materialize(_sets_of(ids(more).unionByName(members.select(F.col("rep").alias("doc_id"))), docs, k), "sets")
+    more_links = materialize(_confirm(more, sets, percent).unionByName(_family_links(members, sets, percent)), "links")
+    drop_table(sets)
     tied = label.select(F.col("node").alias("u"), F.col("label").alias("v")).where("u <> v")
     label = components(tied.unionByName(ends(more_links)))
 
