@@ -43,5 +43,11 @@ def op9_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(_table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip)}
+def op10_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.knn_quality import score
+
+    return score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
 ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
