@@ -22,6 +22,7 @@ FLOORS = (120, 120, 150, 500, 550)
 CUT = 6.0
 #: Groups of fewer documents take the estimate of their language; languages of fewer, that of all.
 LEAST_GROUP = 200
+MOST_GROUPS = 50_000
 P = len(FLOORS)
 BLANKS = " \t\n\x0b\x0c\r"
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
@@ -115,30 +116,37 @@ def _coarse(d2: Column) -> Column:
     return F.least(F.floor(d2 * 64), F.lit(65535)).cast("long")
 
 
-def _nearest(far: DataFrame) -> DataFrame:
+def _nearest(far: DataFrame, few: bool) -> DataFrame:
     """Of rows (g, start, d, q..) the share H of each (g, start) with the least d; ties all stay."""
-    return far.join(far.groupBy("g", "start").agg(F.expr(f"percentile_disc({H}) WITHIN GROUP (ORDER BY d)").alias("t")), ["g", "start"]).where("d <= t")
+    reach = far.groupBy("g", "start").agg(F.expr(f"percentile_disc({H}) WITHIN GROUP (ORDER BY d)").alias("t"))
+    return far.join(F.broadcast(reach) if few else reach, ["g", "start"]).where("d <= t")
 
 
 def estimate(base: DataFrame) -> DataFrame:
-    """base(g, q0..) -> centre m, factor l and log determinant of each g, by concentration steps from two starts."""
+    """base(g, q0..) -> centre m, factor l and log determinant of each g, by concentration steps from two starts.
+
+    Up to MOST_GROUPS groups, which are counted, what belongs to a group (some 200 bytes) is broadcast, so that the
+    rows of a large group stay where they are; beyond, the joins shuffle.
+    """
     q = [f"q{j}" for j in range(P)]
     mid = lambda x: F.expr(f"percentile_disc(0.5) WITHIN GROUP (ORDER BY {x})")
     centre = materialize(base.groupBy("g").agg(*[mid(x).cast("long").alias(f"m{x}") for x in q]), "centres")
-    off = base.join(centre, "g").select("g", *q, *[F.abs(F.col(x) - F.col(f"m{x}")).alias(f"a{x}") for x in q])
+    few = centre.limit(MOST_GROUPS + 1).count() <= MOST_GROUPS
+    by_g = lambda rows, t: rows.join(F.broadcast(t) if few else t, "g")
+    off = by_g(base, centre).select("g", *q, *[F.abs(F.col(x) - F.col(f"m{x}")).alias(f"a{x}") for x in q])
     scale = materialize(off.groupBy("g").agg(*[F.greatest(mid(f"a{x}") * F.lit(1.4826), F.lit(float(f))).alias(f"w{x}") for x, f in zip(q, FLOORS)]), "scales")
     z = [F.col(f"a{x}") / F.col(f"w{x}") for x in q]
     starts = F.array(sum((x * x for x in z), F.lit(0.0)), F.greatest(*z) * F.greatest(*z))
-    far = off.join(scale, "g").select("g", *q, F.posexplode(starts).alias("start", "d2")).select("g", "start", *q, _coarse(F.col("d2")).alias("d"))
-    now = materialize(_moments(_nearest(far)), "estimates")
+    far = by_g(off, scale).select("g", *q, F.posexplode(starts).alias("start", "d2")).select("g", "start", *q, _coarse(F.col("d2")).alias("d"))
+    now = materialize(_moments(_nearest(far, few)), "estimates")
     for _ in range(STEPS):
-        far = base.join(now, "g").select("g", "start", *q, _coarse(_distance()).alias("d"))
-        now = materialize(_moments(_nearest(far)), "estimates")
+        far = by_g(base, now).select("g", "start", *q, _coarse(_distance()).alias("d"))
+        now = materialize(_moments(_nearest(far, few)), "estimates")
     best = now.groupBy("g").agg(F.min(F.struct(F.col("det"), F.col("start"))).alias("x")).select("g", F.col("x.start").alias("start"))
     return now.join(best, ["g", "start"]).drop("start")
 
 
-def _with_small(table: DataFrame, small: DataFrame, on: Column, most_rows: int = 50_000) -> DataFrame:
+def _with_small(table: DataFrame, small: DataFrame, on: Column, most_rows: int = MOST_GROUPS) -> DataFrame:
     """A left join that is broadcast if the other side has at most most_rows rows of a few hundred bytes."""
     return table.join(F.broadcast(small) if small.limit(most_rows + 1).count() <= most_rows else small, on, "left")
 
