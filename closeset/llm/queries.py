@@ -23,6 +23,18 @@ def op4_robust_outliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality(_table(spark, sf_dir, "documents"))
 
 
+def op5_fused_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.langid import identify_documents
+
+    return identify_documents(_table(spark, sf_dir, "documents"))
+
+
+def language_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.langid import identify_pages
+
+    return identify_pages(_table(spark, sf_dir, "pages"))
+
+
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from closeset import _tokenizer_assets
 
@@ -49,5 +61,5 @@ def op10_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
+QUERIES = {f.__name__: f for f in (op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
 ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
