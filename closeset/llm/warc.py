@@ -160,7 +160,8 @@ def read_warc(spark: SparkSession, path: str, split: int = 1 << 22, payload: boo
 
     files = spark.read.format("binaryFile").load(path).select("path", "length").where("length > 0")
     ranges = files.select("path", "length", F.explode(F.sequence(F.lit(0).cast("long"), F.col("length") - 1, F.lit(split).cast("long"))).alias("start"))
-    return ranges.repartition(F.xxhash64("path", "start")).mapInArrow(run, RECORD)
+    tasks = max(1, min(ranges.count(), 4000))  # a stated number is kept: small rows stand for much work
+    return ranges.repartition(tasks).mapInArrow(run, RECORD)
 
 
 def _batch(rows):
