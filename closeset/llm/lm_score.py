@@ -1,0 +1,177 @@
+"""Cross-entropy difference: how much better a target model than a background model predicts each document.
+
+Both models are bigram models of the same vocabulary, order and smoothing: the target is counted over documents
+of label 1, the background over all documents. A document's own counts are taken out of both before it is scored.
+The vocabulary is the most frequent words of the corpus, all others are one class; bigrams are counted in a fixed
+number of hash buckets, and a bucket's count is held to those of its context and word. So what is broadcast, the
+two models, has a fixed size whatever the corpus.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from closeset.llm.common import hash_words, materialize, mix64, pieces, scan_words, small_batches, text_buffers
+
+#: Words of the vocabulary at most, buckets of bigrams (a power of two), smoothing mass of the unigram model.
+WORDS, BUCKETS, MASS = 50_000, 1 << 20, 20.0
+
+
+class Tally:
+    """Counts by 64-bit key in bounded memory: add() gives back what has to be handed on."""
+
+    def __init__(self, most: int = 1 << 20):
+        self.parts, self.size, self.most = [], 0, most
+
+    def _merged(self):
+        keys = np.concatenate([k for k, _ in self.parts])
+        counts = np.concatenate([c for _, c in self.parts])
+        uniq, at = np.unique(keys, return_inverse=True)
+        return uniq, np.bincount(at, weights=counts, minlength=len(uniq)).astype(np.int64)
+
+    def add(self, keys: np.ndarray):
+        k, c = np.unique(keys, return_counts=True)
+        self.parts.append((k, c))
+        self.size += len(k)
+        if self.size > self.most:
+            self.parts = [self._merged()]
+            self.size = len(self.parts[0][0])
+            if self.size > self.most // 2:
+                return self.take()
+        return None
+
+    def take(self):
+        out = self._merged() if self.parts else None
+        self.parts, self.size = [], 0
+        return out
+
+
+def word_rows(col):
+    """Yields (first row, word hashes, row offsets) of a text column, A-Z lower-cased."""
+    raw_all, off_all = text_buffers(col)
+    for i, j in pieces(col):
+        off = off_all[i : j + 1]
+        raw, starts, ends, woff = scan_words(raw_all[off[0] : off[-1]], off - off[0], lower=True)
+        yield i, hash_words(raw, starts, ends), woff
+
+
+def vocabulary(docs: DataFrame, most: int = WORDS) -> np.ndarray:
+    """Hashes, ascending, of the `most` most frequent words of the corpus among those seen twice; ties by hash."""
+
+    def count(batches):
+        tally = Tally()
+        send = lambda kc: pa.record_batch([pa.array(kc[0].view(np.int64)), pa.array(kc[1])], names=["w", "c"])
+        for batch in batches:
+            for _, h, _ in word_rows(batch.column(0)):
+                if full := tally.add(h):
+                    yield send(full)
+        if (rest := tally.take()) is not None:
+            yield send(rest)
+
+    counts = docs.select(F.col("text").cast("string")).mapInArrow(count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
+    top = counts.where("c > 1").orderBy(F.desc("c"), "w").limit(most).select("w").toPandas()
+    return np.sort(top["w"].to_numpy(np.int64).view(np.uint64))
+
+
+def word_ids(h: np.ndarray, vocab: np.ndarray) -> np.ndarray:
+    """1.. for words of the vocabulary, 0 for all others."""
+    if not len(vocab):
+        return np.zeros(len(h), np.int64)
+    at = np.minimum(np.searchsorted(vocab, h), len(vocab) - 1)
+    return np.where(vocab[at] == h, at + 1, 0)
+
+
+def bigrams(ids: np.ndarray, woff: np.ndarray, n_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """(context, bucket) of each word; the context of a row's first word is a start mark, n_words + 1."""
+    before = np.empty_like(ids)
+    before[1:] = ids[:-1]
+    first = woff[:-1][woff[:-1] < woff[1:]]
+    before[first] = n_words + 1
+    key = before.astype(np.uint64) * np.uint64(n_words + 2) + ids.astype(np.uint64)
+    return before, (mix64(key) & np.uint64(BUCKETS - 1)).astype(np.int64)
+
+
+def train(docs: DataFrame, vocab: np.ndarray) -> dict:
+    """Counts of the target (docs.target is true) and of all of docs(text, target): words, contexts, bigram buckets."""
+    n = len(vocab)
+    shared = docs.sparkSession.sparkContext.broadcast(vocab)
+    size = (n + 1) + (n + 2) + BUCKETS
+
+    def count(batches):
+        total = np.zeros((2, size), np.int64)
+        for batch in batches:
+            target = batch.column(1).to_numpy(zero_copy_only=False).astype(bool)
+            for i, h, woff in word_rows(batch.column(0)):
+                ids = word_ids(h, shared.value)
+                context, bucket = bigrams(ids, woff, n)
+                flag = np.repeat(target[i : i + len(woff) - 1], np.diff(woff))
+                at = np.concatenate([ids, n + 1 + context, 2 * n + 3 + bucket])
+                total[0] += np.bincount(at, minlength=size)
+                total[1] += np.bincount(at[np.concatenate([flag] * 3)], minlength=size)
+        at = np.flatnonzero(total[0])
+        for i in range(0, len(at), 1 << 16):
+            part = at[i : i + (1 << 16)]
+            yield pa.record_batch([pa.array(part), pa.array(total[0, part]), pa.array(total[1, part])], names=["k", "b", "t"])
+
+    got = docs.select(F.col("text").cast("string"), "target").mapInArrow(count, "k long, b long, t long").groupBy("k").agg(F.sum("b").alias("b"), F.sum("t").alias("t")).toPandas()
+    out = np.zeros((2, size))
+    out[0, got["k"]], out[1, got["k"]] = got["b"], got["t"]
+    return {"vocab": vocab, "counts": out.astype(np.float32) if out.max() < 1 << 24 else out}
+
+
+def own_counts(rows: np.ndarray, keys: np.ndarray, size: int) -> np.ndarray:
+    """How often each (row, key) occurs, for each of its occurrences."""
+    _, at, count = np.unique(rows * size + keys, return_inverse=True, return_counts=True)
+    return count[at]
+
+
+def entropies(h: np.ndarray, woff: np.ndarray, target: np.ndarray, model: dict) -> tuple[np.ndarray, np.ndarray]:
+    """Summed negative log2 probabilities of each row under the target and the background model, its own counts left out."""
+    n, counts = len(model["vocab"]), model["counts"]
+    rows = np.repeat(np.arange(len(woff) - 1), np.diff(woff))
+    ids = word_ids(h, model["vocab"])
+    context, bucket = bigrams(ids, woff, n)
+    own = [own_counts(rows, ids, n + 1), own_counts(rows, context, n + 2), own_counts(rows, bucket, BUCKETS)]
+    length = np.diff(woff)[rows]
+    out = []
+    for m, mine in ((1, target[rows].astype(float)), (0, np.ones(len(rows)))):
+        c = counts[m]
+        total = float(c[: n + 1].sum())
+        w = np.maximum(c[ids] - mine * own[0], 0)
+        ctx = np.maximum(c[n + 1 + context] - mine * own[1], 0)
+        pair = np.minimum(np.minimum(np.maximum(c[2 * n + 3 + bucket] - mine * own[2], 0), w), ctx)
+        unigram = (w + 0.5) / (total - mine * length + 0.5 * (n + 1))
+        out.append(np.bincount(rows, weights=-np.log2((pair + MASS * unigram) / (ctx + MASS)), minlength=len(woff) - 1))
+    return out[0], out[1]
+
+
+def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """doc_id, n_tokens, h_target, h_background, score of every row of docs(doc_id, text).
+
+    score is h_target - h_background in bits per word: the lower, the more like documents of label 1. A null or
+    blank text has no words, null entropies and score 0; without any label 1 the target is a uniform model.
+    A doc_id labelled twice is a target if any of its labels is 1; a null doc_id is none. Repeated rows count and
+    score each. An empty table gives no rows. Columns other than doc_id and text are not read.
+    """
+    spark = docs.sparkSession
+    small_batches(spark)
+    ids = materialize(labels.where("quality = 1 and doc_id is not null").select(F.col("doc_id").cast("long").alias("__id")).distinct(), "targets")
+    few = ids.limit(1_000_001).count() <= 1_000_000  # of eight bytes
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = rows.join(F.broadcast(ids) if few else ids, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", F.col("__id").isNotNull().alias("target"))
+    model = spark.sparkContext.broadcast(train(rows, vocabulary(docs)))
+
+    def run(batches):
+        for batch in batches:
+            target = batch.column(2).to_numpy(zero_copy_only=False).astype(bool)
+            for i, h, woff in word_rows(batch.column(1)):
+                size = np.diff(woff)
+                t, b = entropies(h, woff, target[i : i + len(size)], model.value)
+                full = size > 0
+                t, b = (np.round(x / np.maximum(size, 1), 6) for x in (t, b))
+                yield pa.record_batch([batch.column(0).slice(i, len(size)), pa.array(size), pa.array(t, mask=~full), pa.array(b, mask=~full), pa.array(np.where(full, np.round(t - b, 6), 0.0))], names=["doc_id", "n_tokens", "h_target", "h_background", "score"])
+
+    return rows.mapInArrow(run, "doc_id long, n_tokens long, h_target double, h_background double, score double")
