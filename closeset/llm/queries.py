@@ -11,6 +11,13 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset.llm.ann import nearest
+
+    table = _table(spark, sf_dir, "embeddings")
+    return nearest(table, table.where("vec_id % 100 = 0"), k=10)
+
+
 def op2_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
     from closeset.llm.lm_score import score
 
@@ -67,5 +74,5 @@ def op10_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op2_cross_entropy_difference, op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
+QUERIES = {f.__name__: f for f in (op1_learned_partitions, op2_cross_entropy_difference, op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
 ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
