@@ -19,7 +19,8 @@ from closeset.llm.common import materialize, small_batches
 
 #: Rows of the sample at most (about), neighbours in its graph, rows a part is meant to hold, parts at most,
 #: probability that a query's parts must cover, rows of a block.
-SAMPLE, DEGREE, PART, PARTS, COVER, BLOCK = 12_000, 10, 1_500, 256, 0.995, 8_192
+WARMTH = 2.0  # the classifier is surer of itself than it should be off its sample
+SAMPLE, DEGREE, PART, PARTS, COVER, BLOCK = 12_000, 10, 1_500, 256, 0.97, 8_192
 
 
 def neighbour_graph(x: np.ndarray, k: int) -> np.ndarray:
@@ -75,7 +76,7 @@ def partition(x: np.ndarray, parts: int) -> np.ndarray:
 
 
 def probabilities(x: np.ndarray, model: dict) -> np.ndarray:
-    z = ((x - model["mean"]) @ model["w"] + model["b"]).astype(np.float64)
+    z = ((x - model["mean"]) @ model["w"] + model["b"]).astype(np.float64) / WARMTH
     z -= z.max(axis=1, keepdims=True)
     p = np.exp(z)
     return p / p.sum(axis=1, keepdims=True)
