@@ -62,6 +62,14 @@ def op7_link_graph_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filter_urls(_table(spark, sf_dir, "pages"))
 
 
+def op8_sentencepiece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from closeset import _tokenizer_assets
+
+    from closeset.llm.sp_codec import encode
+
+    return encode(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"), ids=False)
+
+
 def op9_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     from closeset.llm.warc import round_trip
 
@@ -74,5 +82,5 @@ def op10_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_learned_partitions, op2_cross_entropy_difference, op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op9_warc_round_trip, op10_neighbour_quality)}
+QUERIES = {f.__name__: f for f in (op1_learned_partitions, op2_cross_entropy_difference, op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op8_sentencepiece_codec, op9_warc_round_trip, op10_neighbour_quality)}
 ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
