@@ -286,7 +286,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 
 
 def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """docs without the rows whose near duplicate of a smaller doc_id stays; one row stays of a repeated doc_id
-    with one text. Columns are those of docs."""
+    """docs without the rows whose near duplicate of a smaller doc_id stays. Rows that repeat a doc_id are one
+    document and stay or go together. Columns are those of docs."""
     bad = near_duplicates(docs, k, percent).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
     return docs.join(bad, docs["doc_id"] == bad["__gone"], "left_anti")
