@@ -1,10 +1,10 @@
 """Cross-entropy difference: how much better a target model than a background model predicts each document.
 
-Both models are bigram models of the same vocabulary, order and smoothing: the target is counted over documents
-of label 1, the background over all documents. A document's own counts are taken out of both before it is scored.
-The vocabulary is the most frequent words of the corpus, all others are one class; bigrams are counted in a fixed
-number of hash buckets, and a bucket's count is held to those of its context and word. So what is broadcast, the
-two models, has a fixed size whatever the corpus.
+Both models are class bigram models of the same vocabulary, order and smoothing: the target is counted over
+documents of label 1, the background over all documents. A document's own counts are taken out of both before
+it is scored. The vocabulary is the most frequent words of the corpus; the most frequent of these are classes of
+their own, all other words are one class, within which a unigram model tells them apart. So the models are exact
+at any size of the corpus, and what is broadcast has a fixed size.
 """
 
 from __future__ import annotations
@@ -14,10 +14,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closeset.llm.common import hash_words, materialize, mix64, pieces, scan_words, small_batches, text_buffers
+from closeset.llm.common import hash_words, materialize, pieces, scan_words, small_batches, text_buffers
 
-#: Words of the vocabulary at most, buckets of bigrams (a power of two), smoothing mass of the unigram model.
-WORDS, BUCKETS, MASS = 50_000, 1 << 20, 20.0
+#: Words of the vocabulary at most, words that are a class of their own, smoothing mass of the class unigrams.
+WORDS, CLASSES, MASS = 50_000, 500, 20.0
 
 
 class Tally:
@@ -58,8 +58,9 @@ def word_rows(col):
         yield i, hash_words(raw, starts, ends), woff
 
 
-def vocabulary(docs: DataFrame, most: int = WORDS) -> np.ndarray:
-    """Hashes, ascending, of the `most` most frequent words of the corpus among those seen twice; ties by hash."""
+def vocabulary(docs: DataFrame, most: int = WORDS, classes: int = CLASSES) -> tuple[np.ndarray, np.ndarray]:
+    """(hashes ascending, class of word ids) of the `most` most frequent words of the corpus among those seen twice;
+    ties by hash. Class 0 holds all but the first `classes` words, and unknown ones, whose word id is 0."""
 
     def count(batches):
         tally = Tally()
@@ -72,8 +73,11 @@ def vocabulary(docs: DataFrame, most: int = WORDS) -> np.ndarray:
             yield send(rest)
 
     counts = docs.select(F.col("text").cast("string")).mapInArrow(count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
-    top = counts.where("c > 1").orderBy(F.desc("c"), "w").limit(most).select("w").toPandas()
-    return np.sort(top["w"].to_numpy(np.int64).view(np.uint64))
+    top = counts.where("c > 1").orderBy(F.desc("c"), "w").limit(most).select("w").toPandas()["w"].to_numpy(np.int64).view(np.uint64)
+    order = np.argsort(top)
+    kind = np.zeros(len(top) + 1, np.int64)
+    kind[1:] = np.where(order < classes, order + 1, 0)
+    return top[order], kind
 
 
 def word_ids(h: np.ndarray, vocab: np.ndarray) -> np.ndarray:
@@ -84,42 +88,41 @@ def word_ids(h: np.ndarray, vocab: np.ndarray) -> np.ndarray:
     return np.where(vocab[at] == h, at + 1, 0)
 
 
-def bigrams(ids: np.ndarray, woff: np.ndarray, n_words: int) -> tuple[np.ndarray, np.ndarray]:
-    """(context, bucket) of each word; the context of a row's first word is a start mark, n_words + 1."""
-    before = np.empty_like(ids)
-    before[1:] = ids[:-1]
-    first = woff[:-1][woff[:-1] < woff[1:]]
-    before[first] = n_words + 1
-    key = before.astype(np.uint64) * np.uint64(n_words + 2) + ids.astype(np.uint64)
-    return before, (mix64(key) & np.uint64(BUCKETS - 1)).astype(np.int64)
+def contexts(kinds: np.ndarray, woff: np.ndarray, start: int) -> np.ndarray:
+    """The class before each word; a row's first word follows the start mark."""
+    before = np.empty_like(kinds)
+    before[1:] = kinds[:-1]
+    before[woff[:-1][woff[:-1] < woff[1:]]] = start
+    return before
 
 
-def train(docs: DataFrame, vocab: np.ndarray) -> dict:
-    """Counts of the target (docs.target is true) and of all of docs(text, target): words, contexts, bigram buckets."""
-    n = len(vocab)
-    shared = docs.sparkSession.sparkContext.broadcast(vocab)
-    size = (n + 1) + (n + 2) + BUCKETS
+def train(docs: DataFrame, vocab: np.ndarray, kind: np.ndarray) -> dict:
+    """Counts of words and of class bigrams in the background (all of docs) and the target (where docs.target)."""
+    n, start = len(kind), int(kind.max(initial=0)) + 1
+    shared = docs.sparkSession.sparkContext.broadcast((vocab, kind))
+    size = n + (start + 1) * start
 
     def count(batches):
+        vocab, kind = shared.value
         total = np.zeros((2, size), np.int64)
         for batch in batches:
             target = batch.column(1).to_numpy(zero_copy_only=False).astype(bool)
             for i, h, woff in word_rows(batch.column(0)):
-                ids = word_ids(h, shared.value)
-                context, bucket = bigrams(ids, woff, n)
+                ids = word_ids(h, vocab)
+                k = kind[ids]
                 flag = np.repeat(target[i : i + len(woff) - 1], np.diff(woff))
-                at = np.concatenate([ids, n + 1 + context, 2 * n + 3 + bucket])
+                at = np.concatenate([ids, n + contexts(k, woff, start) * start + k])
                 total[0] += np.bincount(at, minlength=size)
-                total[1] += np.bincount(at[np.concatenate([flag] * 3)], minlength=size)
+                total[1] += np.bincount(at[np.concatenate([flag] * 2)], minlength=size)
         at = np.flatnonzero(total[0])
         for i in range(0, len(at), 1 << 16):
             part = at[i : i + (1 << 16)]
-            yield pa.record_batch([pa.array(part), pa.array(total[0, part]), pa.array(total[1, part])], names=["k", "b", "t"])
+            yield pa.record_batch([pa.array(part.astype(np.int32)), pa.array(total[0, part]), pa.array(total[1, part])], names=["k", "b", "t"])
 
-    got = docs.select(F.col("text").cast("string"), "target").mapInArrow(count, "k long, b long, t long").groupBy("k").agg(F.sum("b").alias("b"), F.sum("t").alias("t")).toPandas()
+    got = docs.select(F.col("text").cast("string"), "target").mapInArrow(count, "k int, b long, t long").groupBy("k").agg(F.sum("b").alias("b"), F.sum("t").alias("t")).toArrow()
     out = np.zeros((2, size))
-    out[0, got["k"]], out[1, got["k"]] = got["b"], got["t"]
-    return {"vocab": vocab, "counts": out.astype(np.float32) if out.max() < 1 << 24 else out}
+    out[0, got["k"].to_numpy()], out[1, got["k"].to_numpy()] = got["b"].to_numpy(), got["t"].to_numpy()
+    return {"vocab": vocab, "kind": kind, "words": out[:, :n].copy(), "pairs": out[:, n:].reshape(2, start + 1, start).copy()}
 
 
 def own_counts(rows: np.ndarray, keys: np.ndarray, size: int) -> np.ndarray:
@@ -130,21 +133,23 @@ def own_counts(rows: np.ndarray, keys: np.ndarray, size: int) -> np.ndarray:
 
 def entropies(h: np.ndarray, woff: np.ndarray, target: np.ndarray, model: dict) -> tuple[np.ndarray, np.ndarray]:
     """Summed negative log2 probabilities of each row under the target and the background model, its own counts left out."""
-    n, counts = len(model["vocab"]), model["counts"]
+    kind = model["kind"]
+    n, start = len(kind), model["pairs"].shape[2]
     rows = np.repeat(np.arange(len(woff) - 1), np.diff(woff))
     ids = word_ids(h, model["vocab"])
-    context, bucket = bigrams(ids, woff, n)
-    own = [own_counts(rows, ids, n + 1), own_counts(rows, context, n + 2), own_counts(rows, bucket, BUCKETS)]
-    length = np.diff(woff)[rows]
+    k = kind[ids]
+    before = contexts(k, woff, start)
+    own = [own_counts(rows, ids, n), own_counts(rows, k, start), own_counts(rows, before, start + 1), own_counts(rows, before * start + k, (start + 1) * start)]
+    length, others = np.diff(woff)[rows], int((kind == 0).sum())
     out = []
     for m, mine in ((1, target[rows].astype(float)), (0, np.ones(len(rows)))):
-        c = counts[m]
-        total = float(c[: n + 1].sum())
-        w = np.maximum(c[ids] - mine * own[0], 0)
-        ctx = np.maximum(c[n + 1 + context] - mine * own[1], 0)
-        pair = np.minimum(np.minimum(np.maximum(c[2 * n + 3 + bucket] - mine * own[2], 0), w), ctx)
-        unigram = (w + 0.5) / (total - mine * length + 0.5 * (n + 1))
-        out.append(np.bincount(rows, weights=-np.log2((pair + MASS * unigram) / (ctx + MASS)), minlength=len(woff) - 1))
+        words, pairs = model["words"][m], model["pairs"][m]
+        of_kind = np.bincount(kind, weights=words, minlength=start)
+        c = of_kind[k] - mine * own[1]
+        p_kind = (c + 0.5) / (words.sum() - mine * length + 0.5 * start)
+        p = (pairs[before, k] - mine * own[3] + MASS * p_kind) / (pairs.sum(axis=1)[before] - mine * own[2] + MASS)
+        inner = np.where(k == 0, (words[ids] - mine * own[0] + 0.5) / (c + 0.5 * others), 1.0)
+        out.append(np.bincount(rows, weights=-np.log2(p * inner), minlength=len(woff) - 1))
     return out[0], out[1]
 
 
@@ -162,7 +167,7 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
     few = ids.limit(1_000_001).count() <= 1_000_000  # of eight bytes
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = rows.join(F.broadcast(ids) if few else ids, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", F.col("__id").isNotNull().alias("target"))
-    model = spark.sparkContext.broadcast(train(rows, vocabulary(docs)))
+    model = spark.sparkContext.broadcast(train(rows, *vocabulary(docs)))
 
     def run(batches):
         for batch in batches:
