@@ -56,6 +56,17 @@ class Automaton:
                 order.append(t)
                 keys[s * width + c] = t
         self.width = width
+        uses = np.bincount(np.array([k % width for k in keys]), minlength=width)
+        often = np.argsort(-uses, kind="stable")[:255]
+        self.column = np.zeros(width, np.int64)  # characters of most transitions have a column of the dense table
+        self.column[often] = np.arange(1, len(often) + 1)
+        self.dense = np.zeros((len(goto), 256), np.int32)
+        for s in order:  # a state's row is its failure state's, but for its own transitions
+            if s:
+                self.dense[s] = self.dense[fail[s]]
+            for c, t in goto[s].items():
+                if self.column[c]:
+                    self.dense[s, self.column[c]] = t
         at = np.array(sorted(keys), np.int64)
         self.edge, self.target = at, np.array([keys[k] for k in at.tolist()], np.int64)
         self.fail, self.link, self.depth = (np.array(x, np.int64) for x in (fail, link, depth))
@@ -64,8 +75,9 @@ class Automaton:
 
     def step(self, state: np.ndarray, char: np.ndarray) -> np.ndarray:
         """The next state of each word; failures are followed until a character can be read or the root is left."""
-        out = np.zeros_like(state)
-        live = np.flatnonzero(char > 0)
+        column = self.column[char]
+        out = self.dense[state, column].astype(np.int64)
+        live = np.flatnonzero((column == 0) & (char > 0))
         now = state[live]
         while len(live):
             key = now * self.width + char[live]
@@ -76,10 +88,10 @@ class Automaton:
             live, now = live[stay], self.fail[now[stay]]
         return out
 
-    def segment(self, words: list[str], byte_ids: np.ndarray, byte_scores: np.ndarray) -> list[np.ndarray]:
-        """The best segmentation of each word as ids; of equal scores the longer last piece wins."""
+    def segment(self, words: list[str], byte_ids: np.ndarray, byte_scores: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, offsets) of the best segmentation of each word; of equal scores the longer last piece wins."""
         if not words:
-            return []
+            return np.zeros(0, np.int64), np.zeros(1, np.int64)
         size = np.array([len(w) for w in words])
         order = np.argsort(-size, kind="stable")
         size = size[order]
@@ -113,17 +125,36 @@ class Automaton:
                 code = text[head[:n] + p - 1][best[here] == -np.inf]
                 cost = np.array([sum(byte_scores[b] for b in chr(c).encode("utf-8", "surrogatepass")) for c in code.tolist()])
                 best[lost], back[lost], piece[lost] = best[lost - 1] + cost, 1, -1 - code.astype(np.int64)
-        out: list = [None] * len(words)
-        back, piece = back.tolist(), piece.tolist()
-        ids = self.ids.tolist()
-        for i, w in enumerate(order.tolist()):
-            got, p, b = [], int(size[i]), int(base[i])
-            while p > 0:
-                k = piece[b + p]
-                got += [ids[k]] if k >= 0 else [int(byte_ids[x]) for x in reversed(chr(-1 - k).encode("utf-8", "surrogatepass"))]
-                p -= back[b + p]
-            out[w] = np.array(got[::-1], np.uint32)
-        return out
+        ends = []  # from the last piece of every word to its first, side by side
+        live, pos = np.arange(len(words)), size.copy()
+        while len(live := live[pos[live] > 0]):
+            at = base[live] + pos[live]
+            ends.append((live, piece[at]))
+            pos[live] -= back[at]
+        many = lambda k: np.where(k >= 0, 1, 1 + (k < -0x80) + (k < -0x800) + (k < -0x10000))  # noqa: E731  ids of a piece or of a character's bytes
+        count = np.zeros(len(words), np.int64)
+        for live, k in ends:
+            count[live] += many(k)
+        rank = np.empty(len(words), np.int64)
+        rank[order] = np.arange(len(words))
+        offsets = np.concatenate([[0], np.cumsum(count[rank])])
+        fill = offsets[1:][order].copy()
+        ids = np.zeros(offsets[-1], np.int64)
+        for live, k in ends:
+            fill[live] -= many(k)
+            whole = k >= 0
+            ids[fill[live[whole]]] = self.ids[k[whole]]
+            for w, c in zip(live[~whole].tolist(), (-1 - k[~whole]).tolist()):
+                code = list(chr(c).encode("utf-8", "surrogatepass"))
+                ids[fill[w] : fill[w] + len(code)] = byte_ids[code]
+        return ids, offsets
+
+
+def gather(flat: np.ndarray, offsets: np.ndarray, pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(values, lengths) of the picked runs of flat, one after the other."""
+    size = offsets[pick + 1] - offsets[pick]
+    shift = offsets[pick] - (np.cumsum(size) - size)
+    return flat[np.repeat(shift, size) + np.arange(int(size.sum()))], size
 
 
 class Codec:
@@ -146,26 +177,39 @@ class Codec:
         self.control = {i for i in range(n) if sp.is_control(i)}
         self.crossing = [self.pieces[i] for i in normal if SPACE in self.pieces[i].lstrip(SPACE)]
         self.automaton = Automaton([self.pieces[i] for i in normal], [sp.get_score(i) for i in normal], normal)
-        self.raw = [b"" if i in self.control else bytes([int(p[3:-1], 16)]) if self.is_byte[i] else p.replace(SPACE, " ").encode() for i, p in enumerate(self.pieces)]
-        self.raw[sp.unk_id()] = " ⁇ ".encode()
+        raw = [b"" if i in self.control else bytes([int(p[3:-1], 16)]) if self.is_byte[i] else p.replace(SPACE, " ").encode() for i, p in enumerate(self.pieces)]
+        raw[sp.unk_id()] = " ⁇ ".encode()
+        self.raw, self.raw_at = np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in raw])])
 
-    def encode_batch(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of each text: a space mark is put in front and stands for each space; no other normalisation."""
+    def encode_flat(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, offsets by text): a space mark is put in front and stands for each space; no other normalisation."""
         import re
 
         split = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+") if not self.crossing else re.compile("(?s).+")
-        words = [split.findall(SPACE + t.replace(" ", SPACE)) if t else [] for t in texts]
         known: dict[str, int] = {}
-        for w in words:
-            for x in w:
-                known.setdefault(x, len(known))
-        found = self.automaton.segment(list(known), self.byte_ids, self.byte_scores)
-        return [np.concatenate([found[known[x]] for x in w]) if w else np.zeros(0, np.uint32) for w in words]
+        pick, words = [], []
+        for t in texts:
+            w = [known.setdefault(x, len(known)) for x in split.findall(SPACE + t.replace(" ", SPACE))] if t else []
+            pick += w
+            words.append(len(w))
+        flat, at = self.automaton.segment(list(known), self.byte_ids, self.byte_scores)
+        ids, size = gather(flat, at, np.array(pick, np.int64))
+        return ids, np.concatenate([[0], np.cumsum(size)])[np.concatenate([[0], np.cumsum(words)])]
+
+    def encode_batch(self, texts: list[str]) -> list[np.ndarray]:
+        ids, at = self.encode_flat(texts)
+        return [ids[p:q].astype(np.uint32) for p, q in zip(at[:-1], at[1:])]
+
+    def decode_flat(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The bytes of each text; the space that encoding puts in front is taken off."""
+        raw, size = gather(self.raw, self.raw_at, ids)
+        ends = np.concatenate([[0], np.cumsum(size)])[at]
+        body = raw.tobytes()
+        return [body[p:q].removeprefix(b" ") for p, q in zip(ends[:-1], ends[1:])]
 
     def decode(self, ids) -> str:
-        """The text; the space that encoding puts in front is taken off."""
-        out = b"".join([self.raw[i] for i in ids])
-        return out.removeprefix(b" ").decode("utf-8", "replace")
+        ids = np.asarray(ids, np.int64)
+        return self.decode_flat(ids, np.array([0, len(ids)]))[0].decode("utf-8", "replace")
 
 
 def codec(path: str) -> Codec:
@@ -201,16 +245,18 @@ def encode(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
         for batch in batches:
             texts = batch.column(1).to_pylist()
             for i, j in slices(texts):
-                found = c.encode_batch([t or "" for t in texts[i:j]])
+                part = [t or "" for t in texts[i:j]]
+                found, at = c.encode_flat(part)
+                small = found.astype("<u4")
                 cols = [
                     batch.column(0).slice(i, j - i),
-                    pa.array([len(x) for x in found], pa.int64()),
-                    pa.array([int(c.is_byte[x].sum()) for x in found], pa.int64()),
-                    pa.array([zlib.crc32(x.astype("<u4").tobytes()) for x in found], pa.int64()),
-                    pa.array([c.decode(x.tolist()) == (t or "") for x, t in zip(found, texts[i:j])]),
+                    pa.array(np.diff(at)),
+                    pa.array(np.diff(np.concatenate([[0], np.cumsum(c.is_byte[found])])[at])),
+                    pa.array([zlib.crc32(small[p:q].tobytes()) for p, q in zip(at[:-1], at[1:])], pa.int64()),
+                    pa.array([x == t.encode("utf-8", "surrogatepass") for x, t in zip(c.decode_flat(found, at), part)]),
                 ]
                 if ids:
-                    cols.append(pa.array([x.astype(np.int32) for x in found], pa.list_(pa.int32())))
+                    cols.append(pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(found.astype(np.int32))))
                 yield pa.record_batch(cols, names=["doc_id", "n_pieces", "n_bytes", "ids_crc32", "exact", "ids"][: len(cols)])
 
     schema = "doc_id long, n_pieces long, n_bytes long, ids_crc32 long, exact boolean" + (", ids array<int>" if ids else "")
