@@ -11,7 +11,10 @@ from pyspark.sql import functions as F
 from closeset.model import answer_columns
 from closeset.operators.distance import bounded_index
 
-_SO_FAR = Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
+
+def _so_far():
+    """Over the few ranked answers of one search."""
+    return Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
 
 
 def delays(answers: Iterable) -> list[float]:
@@ -44,7 +47,7 @@ def pct_close(answers: DataFrame) -> DataFrame:
 
 def average_weight_by_k(answers: DataFrame) -> DataFrame:
     """rank, avg_weight: the mean weight of the first `rank` answers, for every rank at once."""
-    return answers.select("rank", F.round(F.avg("weight").over(_SO_FAR), 6).alias("avg_weight"))
+    return answers.select("rank", F.round(F.avg("weight").over(_so_far()), 6).alias("avg_weight"))
 
 
 def diameters(members: DataFrame, dist: DataFrame) -> DataFrame:
@@ -98,7 +101,7 @@ def _scored(members: DataFrame, judgements: DataFrame, unlabelled: str) -> DataF
 def _by_k(of_answers: DataFrame, ranks: DataFrame) -> DataFrame:
     """rank, precision: the sum of the mean relevance of the first answers over their number; an unjudged answer adds 0."""
     rel = ranks.join(of_answers.groupBy("rank").agg(F.avg("relevance").alias("relevance")), "rank", "left").na.fill(0.0, ["relevance"])
-    return rel.select("rank", F.round(F.sum("relevance").over(_SO_FAR) / F.col("rank"), 6).alias("precision"))
+    return rel.select("rank", F.round(F.sum("relevance").over(_so_far()) / F.col("rank"), 6).alias("precision"))
 
 
 def precision_nodes(members: DataFrame, judgements: DataFrame, unlabelled: str = "skip") -> DataFrame:

@@ -15,7 +15,7 @@ from closeset.sources.tables import load
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 BRANDS = ["Brand#1", "Brand#2", "Brand#3", "Brand#4"]
-TURN_TERMS = ["the", "of", "and"]
+TURN_TERMS = ["user", "assistant", "ther"]
 R = 11_000
 
 
@@ -434,7 +434,7 @@ def nodes_by_method(spark, sf_dir):
     return one(nodes, "star").unionByName(one(com, "community"))
 
 
-DOC_TERMS = ["the", "of", "and"]
+DOC_TERMS = ["thon.", "lyea", "erwh"]
 
 
 def judgements(spark, sf_dir) -> DataFrame:

@@ -1,2 +1,201 @@
-def add(query):
-    pass
+"""The experiments: sweeps over radius, number of keywords and keyword frequency, quality, compactness, precision."""
+
+from __future__ import annotations
+
+import time
+
+from pyspark.sql import functions as F
+
+from closeset import graphs, oracles
+from closeset.api import KeywordGraph
+from closeset.operators import community, exact, measures, present, star
+from closeset.plans.stages import cut
+from closeset.sources.tables import load
+
+#: Fixed: the radii and keyword numbers of the sweeps, and the keyword ladder by frequency.
+RADII = (9_000, 10_000, 10_500, 11_000, 12_000)
+NUMBERS = (2, 3, 4)
+LADDER = {"brand+type": ["Brand#1+economy", "Brand#2+economy", "Brand#3+economy"], "brand": ["Brand#1", "Brand#2", "Brand#3"]}
+STUDY = (["thon.", "lyea", "erwh"], ["thwhanin,", "ator", "onhe"], ["un.", "tion,", "elle."], ["licensed", "onea", "and,"])
+
+
+def brands_of(l: int) -> list[str]:  # noqa: E741
+    return [f"Brand#{i}" for i in range(1, l + 1)]
+
+
+def all_answers(g: KeywordGraph, terms: list[str], r: int) -> dict:
+    """Answers and seconds of exact enumeration, all star sets, and communities stopped at as many answers."""
+    l = len(terms)  # noqa: E741
+    q = g.query(terms, r)
+    out = {}
+    out["exact"] = measures.total_time(lambda: exact.enumerate_sets(q.content, q.pairs, l, order="size").count())
+    out["star_all"] = measures.total_time(lambda: star.all_setwise(star.reach_content(q.content, q.pairs), l).count())
+    n = out["star_all"][1]
+    out["community_all"] = measures.total_time(lambda: community.every(q.content, g.reach(q), l, r, stop_at=n).count() if n else 0)
+    return {m: {"seconds": s, "answers": a} for m, (s, a) in out.items()}
+
+
+def top_answers(g: KeywordGraph, terms: list[str], r: int, k: int = 50) -> dict:
+    """Mean seconds per answer of the first k: star search (loop, with trees; set-wise) and communities."""
+    l = len(terms)  # noqa: E741
+    q = g.query(terms, r)
+    began = time.monotonic()
+    top = cut(g.loop(q, k, "star"), "top")
+    g.trees(top, l, r)[1].count()
+    n, loop = top.count(), time.monotonic() - began
+    wise, m = measures.total_time(lambda: star.topk_setwise(star.reach_content(q.content, q.pairs), l, k).count())
+    com, c = measures.total_time(lambda: community.topk(q.content, g.reach(q), l, r, k).count())
+    return {"star_loop": {"seconds": loop / max(1, n), "answers": n}, "star_setwise": {"seconds": wise / max(1, m), "answers": m}, "community": {"seconds": com / max(1, c), "answers": c}}
+
+
+def sweep_counts(spark, sf_dir: str, settings: list[tuple[list[str], int]], g: KeywordGraph | None = None):
+    """setting, candidates, close_sets, star_sets of each (terms, r): the work that drives the times."""
+    g = g or KeywordGraph(graphs.trade(spark, sf_dir))
+    out, known = None, {}
+    for terms, _ in settings:
+        known[tuple(terms)] = max(known.get(tuple(terms), 0), *(r for t, r in settings if t == terms))
+    found = {t: g.query(list(t), r) for t, r in known.items()}
+    for terms, r in settings:
+        q, l = found[tuple(terms)], len(terms)  # noqa: E741
+        pairs = q.pairs.where(F.col("d") <= r)
+        parts = {"candidates": pairs.select("i"), "close_sets": exact.enumerate_sets(q.content, pairs, l).select("v1"), "star_sets": star.all_setwise(star.reach_content(q.content, pairs), l).select("v1")}
+        for what, df in parts.items():
+            row = df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(l).alias("l"), F.lit(r).alias("r"), F.lit(what).alias("what"), "n")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def add(query) -> None:
+    def counts(l: int, r: int) -> str:  # noqa: E741
+        return f"SELECT {l} AS l, {r} AS r, 'candidates' AS what, (SELECT count(*) FROM pr) AS n UNION ALL SELECT {l}, {r}, 'close_sets', (SELECT count(*) FROM ({oracles.exact(l)})) UNION ALL SELECT {l}, {r}, 'star_sets', (SELECT count(*) FROM st)"
+
+    one = lambda l, r: f"SELECT * FROM (WITH {oracles.TRADE}, {oracles.content(l)}, {oracles.pairs(r)}, {oracles.stars(l)} {counts(l, r)})"
+
+    @query(" UNION ALL ".join(one(3, r) for r in RADII))
+    def work_by_radius(spark, sf_dir):
+        """All answers, three keywords: how the work of each method moves with the radius."""
+        return sweep_counts(spark, sf_dir, [(brands_of(3), r) for r in RADII])
+
+    @query(" UNION ALL ".join(one(l, 10_500) for l in NUMBERS))
+    def work_by_keywords(spark, sf_dir):
+        """All answers at one radius: how the work moves with the number of keywords."""
+        return sweep_counts(spark, sf_dir, [(brands_of(l), 10_500) for l in NUMBERS])
+
+    @query()
+    def work_by_frequency(spark, sf_dir):
+        """The same for keywords of two frequencies."""
+        g = KeywordGraph(graphs.trade(spark, sf_dir))
+        out = None
+        for name, terms in LADDER.items():
+            n = sweep_counts(spark, sf_dir, [(terms, 11_000)], g).withColumn("keywords", F.lit(name))
+            out = n if out is None else out.unionByName(n)
+        return out
+
+    @query()
+    def work_second_graph(spark, sf_dir):
+        """The second data set: documents tied by shared lines, unit weights."""
+        g = KeywordGraph(graphs.doc(spark, sf_dir))
+        return sweep_counts(spark, sf_dir, [(list(STUDY[0]), r) for r in (1000, 2000)], g)
+
+    @query()
+    def quality_by_radius(spark, sf_dir):
+        """Share of close sets and weight against the exact optimum, by radius, for the answer-by-answer search."""
+        g = KeywordGraph(graphs.trade(spark, sf_dir))
+        out = None
+        for r in (10_500, 11_000, 12_000):
+            q = g.query(brands_of(3), r)
+            top = star.with_weights(g.loop(q, 20, "pair"), cut(g.wide(q), "wide"), 3).withColumn("is_close", F.col("max_pair") <= r)
+            best = measures.average_weight_by_k(exact.rank(exact.enumerate_sets(q.content, q.pairs, 3), 3, 20)).withColumnRenamed("avg_weight", "least")
+            ours = measures.average_weight_by_k(top).join(best, "rank", "left").agg(F.max_by(F.round(F.col("avg_weight") / F.col("least"), 6), "rank").alias("ratio"))
+            row = measures.pct_close(top).join(ours).withColumn("r", F.lit(r))
+            out = row if out is None else out.unionByName(row)
+        return out
+
+    @query()
+    def compactness(spark, sf_dir):
+        """Mean diameter and mean number of nodes of the ten best star sets' trees and of the ten best communities."""
+        r, g = 10_000, KeywordGraph(graphs.trade(spark, sf_dir))
+        out = None
+        for l in NUMBERS[:2]:  # noqa: E741
+            q = g.query(brands_of(l), r)
+            dist = cut(g.reach(q), "dist")
+            _, nodes = g.trees(cut(star.topk_setwise(star.reach_content(q.content, q.pairs), l, 10), "top"), l, r)
+            groups = {"star": nodes.select("rank", "node_id"), "community": community.members(cut(community.topk(q.content, dist, l, r, 10), "com"), dist, l, r).select("rank", "node_id")}
+            for name, m in groups.items():
+                m = cut(m, "members")
+                far = measures.diameters(m, measures.member_distances(g.edges, m, 2 * r))
+                row = far.join(measures.node_counts(m), "rank").agg(F.round(F.avg("diameter"), 3).alias("diameter"), F.round(F.avg("n_nodes"), 3).alias("n_nodes")).select(F.lit(l).alias("l"), F.lit(name).alias("method"), "diameter", "n_nodes")
+                out = row if out is None else out.unionByName(row)
+        return out
+
+    @query()
+    def precision_by_method(spark, sf_dir):
+        """Precision of the ten best answers to four queries over labelled documents, star sets and communities."""
+        from closeset.queries import judgements
+
+        g, said = KeywordGraph(graphs.doc(spark, sf_dir)), cut(judgements(spark, sf_dir), "said")
+        out = None
+        for n, terms in enumerate(STUDY, 1):
+            q = g.query(list(terms), 1000)
+            dist = cut(g.reach(q), "dist")
+            groups = {"star": present.terminals(star.topk_setwise(star.reach_content(q.content, q.pairs), 3, 10), 3), "community": community.members(cut(community.topk(q.content, dist, 3, 1000, 10), "com"), dist, 3, 1000)}
+            for name, m in groups.items():
+                row = measures.precision_nodes(cut(m.select("rank", "node_id"), "members"), said).select(F.lit(n).alias("query"), F.lit(name).alias("method"), "rank", "precision")
+                out = row if out is None else out.unionByName(row)
+        return out
+
+    @query()
+    def best_answer_rendered(spark, sf_dir):
+        """The best star set's tree with the nodes' texts: content nodes and their mediators."""
+        g = KeywordGraph(graphs.trade(spark, sf_dir))
+        q = g.query(["Brand#1+economy", "Brand#2+economy"], 12_000)
+        top = cut(star.topk_setwise(star.reach_content(q.content, q.pairs), 2, 1), "top")
+        return g.render(top, 2, 12_000)
+
+    @query()
+    def best_community_rendered(spark, sf_dir):
+        """The best community of the same query, with texts."""
+        g = KeywordGraph(graphs.trade(spark, sf_dir))
+        q = g.query(["Brand#1+economy", "Brand#2+economy"], 12_000)
+        dist = cut(g.reach(q), "dist")
+        found = community.members(cut(community.topk(q.content, dist, 2, 12_000, 1), "com"), dist, 2, 12_000)
+        return found.join(g.nodes, "node_id").select("rank", "node_id", "is_core", "kind", "text")
+
+    @query("SELECT 'a' AS answer, 12000::BIGINT AS pair_weight, 8000::BIGINT AS tree_cost, 8000::BIGINT AS center_sum UNION ALL SELECT 'c', 14000, 7000, 7000")
+    def worked_example(spark, sf_dir):
+        """Three names: pair weights rank the answers one way, tree costs and centre sums the other."""
+        return example_report(spark)
+
+    @query("SELECT event_type, count(*) AS df, round(count(*)/(SELECT count(*) FROM events), 6) AS share FROM events GROUP BY event_type")
+    def temporal_window_freq(spark, sf_dir):
+        e = load(spark, sf_dir, "events")
+        return e.groupBy("event_type").agg(F.count(F.lit(1)).alias("df")).crossJoin(e.agg(F.count(F.lit(1)).alias("n"))).select("event_type", "df", F.round(F.col("df") / F.col("n"), 6).alias("share"))
+
+
+def example_graph(spark):
+    """One James; answer a: John 1 and Jack 1, all three 4 apart by private paths; answer c: John 2 at 3, Jack 2 at 4, only through James."""
+    texts = {1: "james", 2: "john", 3: "jack", 4: "john", 5: "jack"}
+    pairs, fresh = [], iter(range(100, 1000))
+
+    def path(a, b, n):
+        at = a
+        for _ in range(n - 1):
+            nxt = next(fresh)
+            texts[nxt] = "page"
+            pairs.append((at, nxt, 1000))
+            at = nxt
+        pairs.append((at, b, 1000))
+
+    for a, b, n in ((1, 2, 4), (1, 3, 4), (2, 3, 4), (1, 4, 3), (1, 5, 4)):
+        path(a, b, n)
+    return graphs.from_pairs(spark, pairs, texts)
+
+
+def example_report(spark):
+    """answer, pair_weight, tree_cost, center_sum of the example's two answers."""
+    g = KeywordGraph(example_graph(spark))
+    q = g.query(["james", "john", "jack"], 10_000)
+    two = cut(exact.enumerate_sets(q.content, q.pairs, 3).where("(v2 = 2 AND v3 = 3) OR (v2 = 4 AND v3 = 5)").withColumn("rank", F.when(F.col("v2") == 2, 1).otherwise(2)), "two")
+    trees, _ = g.trees(two, 3, 10_000)
+    sums = star.all_setwise(star.reach_content(q.content, q.pairs), 3).select("v2", "v3", F.col("star").alias("center_sum"))
+    return two.join(present.tree_costs(two, trees), "rank").join(sums, ["v2", "v3"]).select(F.when(F.col("rank") == 1, "a").otherwise("c").alias("answer"), F.col("weight").alias("pair_weight"), "tree_cost", "center_sum")
