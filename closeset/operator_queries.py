@@ -125,11 +125,11 @@ def add(query) -> None:
         b = e.where("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase"), F.col("ts").alias("tb"))
         return a.join(b, "user_id").where("tb >= ta AND tb <= ta + INTERVAL 1 HOUR").select("user_id", "error", "purchase")
 
-    @q("SELECT event_id, max(CASE WHEN event_type = 'error' THEN epoch_us(ts) END) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS last_error FROM events QUALIFY event_type = 'purchase'")
+    @q("SELECT event_id, coalesce(max(CASE WHEN event_type = 'error' THEN epoch_us(ts) END) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), -1) AS last_error FROM events QUALIFY event_type = 'purchase'")
     def asof_last_error(spark, sf_dir):
         before = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
         e = load(spark, sf_dir, "events").where(F.col("event_type").isin("error", "purchase"))
-        return e.withColumn("last_error", F.max(F.when(F.col("event_type") == "error", F.unix_micros("ts"))).over(before)).where("event_type = 'purchase'").select("event_id", "last_error")
+        return e.withColumn("last_error", F.coalesce(F.max(F.when(F.col("event_type") == "error", F.unix_micros("ts"))).over(before), F.lit(-1))).where("event_type = 'purchase'").select("event_id", "last_error")
 
     @q("SELECT r_name, event_type FROM region, (SELECT DISTINCT event_type FROM events)")
     def cross_small(spark, sf_dir):
@@ -251,7 +251,7 @@ def add(query) -> None:
 
     # Scalar functions
 
-    @q("SELECT doc_id, len(list_filter(string_split_regex(lower(text), '\\s+'), x -> x <> '')) AS n, concat_ws('-', substring(text, 1, 3), length(text)) AS tag FROM documents")
+    @q("SELECT doc_id, len([x for x in string_split_regex(lower(text), '\\s+') if x <> '']) AS n, concat_ws('-', substring(text, 1, 3), length(text)) AS tag FROM documents")
     def str_tokens(spark, sf_dir):
         return load(spark, sf_dir, "documents").select("doc_id", F.size(F.filter(F.split(F.lower("text"), "\\s+"), lambda x: x != "")).cast("long").alias("n"), F.concat_ws("-", F.substring("text", 1, 3), F.char_length("text").cast("string")).alias("tag"))
 
@@ -345,7 +345,7 @@ def add(query) -> None:
 
     # User-defined functions
 
-    @q("SELECT conv_id, turn, list_sort(list_distinct(list_filter(string_split_regex(lower(text), '\\s+'), x -> x <> ''))) AS words FROM conversations")
+    @q("SELECT conv_id, turn, list_sort(list_distinct([x for x in string_split_regex(lower(text), '\\s+') if x <> ''])) AS words FROM conversations")
     def udf_tokenize(spark, sf_dir):
         return load(spark, sf_dir, "conversations").select("conv_id", "turn", columns.tokenize_udf()("text").alias("words"))
 

@@ -33,7 +33,12 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     missing = set(COLUMNS.get(name, ())) - set(df.columns)
     if missing:
         raise ValueError(f"{name} lacks {sorted(missing)}")
-    return df
+    return event_time(df) if name == "events" else df
+
+
+def event_time(events: DataFrame) -> DataFrame:
+    """events with ts as an instant: watermarks do not take times without a zone."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def register(spark: SparkSession, sf_dir: str) -> None:

@@ -11,13 +11,15 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from closeset.plans.stages import stage_dir
-from closeset.sources.tables import load
+from closeset.sources.tables import event_time
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The events table as a stream of files."""
-    schema = load(spark, sf_dir, "events").schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(sf_dir) if _flat(spark, sf_dir) else spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parquet")
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
+    reader = spark.readStream.schema(schema)
+    files = reader.option("pathGlobFilter", "events*.parquet").parquet(sf_dir) if _flat(spark, sf_dir) else reader.parquet(f"{sf_dir}/events.parquet")
+    return event_time(files)
 
 
 def _flat(spark: SparkSession, sf_dir: str) -> bool:
