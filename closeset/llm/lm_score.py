@@ -59,8 +59,8 @@ def word_rows(col):
 
 
 def vocabulary(docs: DataFrame, most: int = WORDS, classes: int = CLASSES) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes ascending, class of word ids) of the `most` most frequent words of the corpus among those seen twice;
-    ties by hash. Class 0 holds all but the first `classes` words, and unknown ones, whose word id is 0."""
+    """(hashes ascending, class of word ids) of at most the `most` most frequent words of the corpus among those seen
+    twice; words of about equal counts stay or go together. Class 0 holds all but the first `classes` words, and unknown ones, whose word id is 0."""
 
     def count(batches):
         tally = Tally()
@@ -72,8 +72,19 @@ def vocabulary(docs: DataFrame, most: int = WORDS, classes: int = CLASSES) -> tu
         if (rest := tally.take()) is not None:
             yield send(rest)
 
-    counts = docs.select(F.col("text").cast("string")).mapInArrow(count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c"))
-    top = counts.where("c > 1").orderBy(F.desc("c"), "w").limit(most).select("w").toPandas()["w"].to_numpy(np.int64).view(np.uint64)
+    counts = docs.select(F.col("text").cast("string")).mapInArrow(count, "w long, c long").groupBy("w").agg(F.sum("c").alias("c")).where("c > 1")
+    # Levels of counts: one each below 4096, 64 to a doubling above. A level stays whole or goes, so few rows, whatever
+    # the number of partitions, come to the driver.
+    level = F.when(F.col("c") < 4096, F.col("c")).otherwise(F.lit(4096 - 64 * 12) + F.floor(F.log2("c") * 64)).cast("int")
+    counts = materialize(counts.select("w", "c", level.alias("level")), "words")
+    held, least = 0, 1 << 30
+    for row in counts.groupBy("level").count().orderBy(F.desc("level")).collect():
+        held += row["count"]
+        if held > most:
+            break
+        least = row["level"]
+    found = counts.where(F.col("level") >= least).toArrow().sort_by([("c", "descending"), ("w", "ascending")])
+    top = found["w"].to_numpy().astype(np.int64).view(np.uint64)
     order = np.argsort(top)
     kind = np.zeros(len(top) + 1, np.int64)
     kind[1:] = np.where(order < classes, order + 1, 0)
