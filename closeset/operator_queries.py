@@ -362,7 +362,7 @@ def add(query) -> None:
         pairs.groupBy().agg(F.collect_list(F.struct("i", "u", "j", "v", "d")).alias("p")).createOrReplaceTempView("closeset_pairs")  # a small search by design
         return spark.sql("SELECT t.* FROM closeset_pairs, LATERAL close_sets_3(p, 10500) t")
 
-    @q("SELECT i::INTEGER AS space_id, p::INTEGER AS pos, CASE WHEN p < i + 1 THEN 10 * p END AS fixed, CASE WHEN p = i + 1 THEN [10 * p] ELSE [] END AS banned FROM range(3) s(i), range(1, 4) t(p)")
+    @q("SELECT i::INTEGER AS space_id, p::INTEGER AS pos, CASE WHEN p < i + 1 THEN 10 * p ELSE -1 END AS fixed, CASE WHEN p = i + 1 THEN (10 * p)::VARCHAR ELSE '' END AS banned FROM range(3) s(i), range(1, 4) t(p)")
     def udtf_split_space(spark, sf_dir):
         columns.register(spark)
-        return spark.sql("SELECT * FROM split_space(array(10, 20, 30))")
+        return spark.sql("SELECT space_id, pos, coalesce(fixed, -1L) AS fixed, array_join(cast(banned AS array<string>), ',') AS banned FROM split_space(array(10, 20, 30))")
