@@ -95,17 +95,43 @@ def open_file(uri: str):
     return system.open_input_file(inner)
 
 
-def members(f, size: int, start: int, end: int, step: int = 1 << 18):
+class Window:
+    """Bytes of a file by place, through one buffer that moves forward."""
+
+    def __init__(self, f, size: int, step: int):
+        self.f, self.size, self.step, self.at, self.held = f, size, step, 0, b""
+
+    def get(self, at: int, n: int) -> memoryview:
+        n = min(n, self.size - at)
+        if at < self.at or at + n > self.at + len(self.held):
+            self.f.seek(at)
+            self.at, self.held = at, self.f.read(min(max(n, self.step), self.size - at))
+        return memoryview(self.held)[at - self.at : at - self.at + n]
+
+    def find(self, what: bytes, at: int, end: int) -> int:
+        """The first place in [at, end) where `what` begins, or -1."""
+        while at < end:
+            self.get(at, len(what))
+            stop = min(end + len(what) - 1 - self.at, len(self.held))
+            hit = self.held.find(what, at - self.at, stop)
+            if hit >= 0:
+                return self.at + hit
+            at = max(at + 1, self.at + len(self.held) - len(what) + 1)
+        return -1
+
+
+def members(f, size: int, start: int, end: int, step: int = 1 << 18, bite: int = 1 << 13):
     """Yields (offset, decompressed bytes) of the members that start in [start, end) and hold a WARC record."""
     import zlib
 
+    window = Window(f, size, step)
+
     def decompress(at: int):
         """(bytes, end of the member), or None if there is none of a WARC record at this place."""
         z, got, pos = zlib.decompressobj(31), [], at
         try:
             while not z.eof and pos < size:
-                f.seek(pos)
-                data = f.read(min(step, size - pos))
+                data = window.get(pos, bite)
                 pos += len(data)
                 got.append(z.decompress(data))
                 if len(got) == 1 and not b"WARC/".startswith(got[0][:5]) and not z.eof:
@@ -115,19 +141,13 @@ def members(f, size: int, start: int, end: int, step: int = 1 << 18):
         return (b"".join(got), pos - len(z.unused_data)) if z.eof else None
 
     at = start
-    while at < end:
-        f.seek(at)
-        data = f.read(min(step, end - at) + len(MAGIC) - 1)
-        hit = data.find(MAGIC)
-        if hit < 0:
-            at += min(step, end - at)
-            continue
-        found = decompress(at + hit)
+    while (at := window.find(MAGIC, at, end)) >= 0:
+        found = decompress(at)
         if found is None:
-            at += hit + 1
+            at += 1
             continue
         if found[0].startswith(b"WARC/"):
-            yield at + hit, found[0]
+            yield at, found[0]
         at = found[1]
 
 
