@@ -150,7 +150,7 @@ def identify(rows: DataFrame, model: dict, text: str, declared: str | None = Non
     """
     small_batches(rows.sparkSession)
     langs, n = model["langs"], len(model["langs"])
-    lid, ev, h, s, p = fresh(rows, "__lid", "__ev", "__h", "__s", "__p")
+    lid, ev, h, s, p, ph, ps = fresh(rows, "__lid", "__ev", "__h", "__s", "__p", "__ph", "__ps")
     if not n:
         return rows.withColumn(lid, F.struct(F.lit("und").alias("language"), F.lit(0.0).alias("posterior"), F.lit(0).cast("long").alias("letters"), F.lit(False).alias("accepted")))
     at = F.create_map(*[x for i, l in enumerate(langs) for x in (F.lit(l), F.lit(i))])
@@ -159,9 +159,9 @@ def identify(rows: DataFrame, model: dict, text: str, declared: str | None = Non
     evidence = text_evidence(model, rows.sparkSession)
     known = rows.withColumns({h: host, s: suffix}).withColumn(ev, evidence(F.col(text).cast("string")))
     priors = host_priors(known.where(F.col(ev)[0] >= LEAST_LETTERS).select(F.col(h).alias("h"), F.col(s).alias("s"), _normal(_softmax(F.slice(ev, 2, n))).alias("p")), n)
-    priors = materialize(priors.select(F.col("h").alias("__ph"), F.col("s").alias("__ps"), F.col("prior").alias(p)), "priors")
+    priors = materialize(priors.select(F.col("h").alias(ph), F.col("s").alias(ps), F.col("prior").alias(p)), "priors")
     few = priors.limit(20_001).count() <= 20_000  # of at most 64 numbers each: ten megabytes
-    known = known.join(F.broadcast(priors) if few else priors, (F.col(h) == F.col("__ph")) & (F.col(s) == F.col("__ps")), "left").drop("__ph", "__ps")
+    known = known.join(F.broadcast(priors) if few else priors, (F.col(h) == F.col(ph)) & (F.col(s) == F.col(ps)), "left").drop(ph, ps)
     hit, miss = float(np.log(DECLARED)), float(np.log((1 - DECLARED) / max(1, n - 1)))
     said = lambda k, what: F.when(what.isNull(), 0.0).when(what == k, hit).otherwise(miss)
     told = at[F.lower(F.split(F.col(declared).cast("string"), "[-_]")[0])] if declared else F.lit(None).cast("int")

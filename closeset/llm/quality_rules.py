@@ -151,8 +151,8 @@ def _with_small(table: DataFrame, small: DataFrame, on: Column, most_rows: int =
     return table.join(F.broadcast(small) if small.limit(most_rows + 1).count() <= most_rows else small, on, "left")
 
 
-def judge(docs: DataFrame, columns: list[str]) -> DataFrame:
-    """`columns` of docs, then a struct `__c` of counts, `__failed`, `__far` (Mahalanobis distance) and `__kept`."""
+def judge(docs: DataFrame, columns: list[str]) -> tuple[DataFrame, str]:
+    """(`columns` of docs and a struct, its name): the struct has counts, failed, far (Mahalanobis distance) and kept."""
     c, failed, v, gl, gs = fresh(docs, "__c", "__failed", "__v", "__gl", "__gs")
     part = lambda name: F.coalesce(F.col(name).cast("string"), F.lit("")) if name in docs.columns else F.lit("")
     lang = F.concat(F.lit("l:"), part("lang"))
@@ -168,12 +168,14 @@ def judge(docs: DataFrame, columns: list[str]) -> DataFrame:
     need = place.select("g").distinct()
     base = usable.select(F.explode(F.array("gs", "gl", F.lit(""))).alias("g"), *[f"q{j}" for j in range(P)])
     found = estimate(materialize(_with_small(base, need.withColumnRenamed("g", "need"), F.col("g") == F.col("need")).where("need is not null").drop("need"), "vectors"))
-    params = materialize(place.select(F.col("gs").alias("__of"), "g").join(found, "g").drop("g"), "params")
+    params = materialize(place.select(F.col("gs").alias("of"), "g").join(found, "g").drop("g"), "params")
 
-    names = [x for x in params.columns if x != "__of"]
-    joined = _with_small(table, params.select("__of", F.struct(*names).alias("__p")), F.col(gs) == F.col("__of"))
-    distance = _distance(F.col(v), F.col("__p"))
-    return joined.select(*columns, F.col(c).alias("__c"), F.col(failed).alias("__failed"), F.when(~F.col(failed), F.sqrt(distance)).alias("__far")).withColumn("__kept", ~F.col("__failed") & (F.coalesce(F.col("__far"), F.lit(0.0)) <= CUT))
+    of, p, verdict = fresh(table, "__of", "__p", "__verdict")
+    names = [x for x in params.columns if x != "of"]
+    joined = _with_small(table, params.select(F.col("of").alias(of), F.struct(*names).alias(p)), F.col(gs) == F.col(of))
+    far = F.when(~F.col(failed), F.sqrt(_distance(F.col(v), F.col(p))))
+    kept = ~F.col(failed) & (F.coalesce(far, F.lit(0.0)) <= CUT)
+    return joined.select(*[F.col(f"`{x}`") for x in columns], F.struct(F.col(c).alias("counts"), F.col(failed).alias("failed"), far.alias("far"), kept.alias("kept")).alias(verdict)), verdict
 
 
 def quality(docs: DataFrame) -> DataFrame:
@@ -183,10 +185,11 @@ def quality(docs: DataFrame) -> DataFrame:
     repeated rows are judged alike; an empty table gives no rows; columns other than doc_id, text, lang and source
     are not read. distance is null where the base rules failed.
     """
-    out = judge(docs.select("doc_id", "text", *[x for x in ("lang", "source") if x in docs.columns]), ["doc_id"])
-    return out.select("doc_id", *[F.col(f"__c.{x}").alias(x) for x in COUNTS], F.col("__failed").alias("base_failed"), F.col("__kept").alias("kept"), F.round("__far", 6).alias("distance"))
+    out, v = judge(docs.select("doc_id", "text", *[x for x in ("lang", "source") if x in docs.columns]), ["doc_id"])
+    return out.select("doc_id", *[F.col(f"{v}.counts.{x}").alias(x) for x in COUNTS], F.col(f"{v}.failed").alias("base_failed"), F.col(f"{v}.kept").alias("kept"), F.round(f"{v}.far", 6).alias("distance"))
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
     """The rows of docs that quality() keeps, with the columns of docs."""
-    return judge(docs, docs.columns).where("__kept").select(*docs.columns)
+    out, v = judge(docs, docs.columns)
+    return out.where(F.col(v)["kept"]).select(*[F.col(f"`{x}`") for x in docs.columns])
