@@ -19,7 +19,7 @@ H, STEPS = 0.75, 4
 #: Least spread (standard deviation) of each statistic, in thousandths: finer differences are not evidence.
 FLOORS = (120, 120, 150, 500, 550)
 #: A document is rejected beyond this Mahalanobis distance (of estimates over the nearest three quarters).
-CUT = 6.0
+CUT = 6.6
 #: Groups of fewer documents take the estimate of their language; languages of fewer, that of all.
 LEAST_GROUP = 200
 MOST_GROUPS = 50_000

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closeset.llm import url_filter
+from closeset.llm import oracles, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -83,4 +83,9 @@ def op10_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_learned_partitions, op2_cross_entropy_difference, op3_minhash_near_dedup, op4_robust_outliers, op5_fused_language_id, language_of_pages, op6_best_fit_packing, op7_link_graph_urls, op8_sentencepiece_codec, op9_warc_round_trip, op10_neighbour_quality)}
-ORACLES: dict[str, str] = {"op7_link_graph_urls": url_filter.oracle_sql()}
+ORACLES: dict[str, str] = {
+    "op3_minhash_near_dedup": oracles.near_duplicates(3, 85),
+    "op4_robust_outliers": oracles.robust_outliers(),
+    "op7_link_graph_urls": url_filter.oracle_sql(),
+    "op9_warc_round_trip": oracles.warc_round_trip(),
+}
