@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from closeset.model import answer_columns
 from closeset.operators.keywords import set_sizes
-from closeset.plans.stages import order_terms
+from closeset.plans.stages import cut, order_terms
 
 
 def _v(p: int) -> str:
@@ -35,11 +35,17 @@ def enumerate_sets(content: DataFrame, pairs: DataFrame, l: int, order: str = "g
 
 
 def rank(answers: DataFrame, l: int, k: int | None = None) -> DataFrame:  # noqa: E741
-    """answers with rank by (weight, v1..vl); the first k through a top-k, all through a global sort."""
+    """answers with rank by (weight, v1..vl): the first k through a top-k; all through a range partitioning, whose
+    parts are numbered by themselves and shifted by the sizes of the parts before, so no task sees all rows."""
     keys = ["weight", *answer_columns(l)]
     if k is not None:
-        answers = answers.orderBy(*keys).limit(k)
-    return answers.withColumn("rank", F.row_number().over(Window.orderBy(*keys)).cast("int")).select("rank", *answers.columns)
+        top = answers.orderBy(*keys).limit(k)
+        return top.withColumn("rank", F.row_number().over(Window.orderBy(*keys)).cast("int")).select("rank", *answers.columns)
+    parts = cut(answers.repartitionByRange(*keys).withColumn("__part", F.spark_partition_id()), "ranges")
+    before = parts.groupBy("__part").agg(F.count(F.lit(1)).alias("__n"))
+    before = before.select("__part", (F.sum("__n").over(Window.orderBy("__part")) - F.col("__n")).alias("__before"))  # a row for each part
+    own = F.row_number().over(Window.partitionBy("__part").orderBy(*keys))
+    return parts.join(F.broadcast(before), "__part").withColumn("rank", (own + F.col("__before")).cast("int")).select("rank", *answers.columns)
 
 
 def best(content: DataFrame, pairs: DataFrame, l: int) -> DataFrame:  # noqa: E741

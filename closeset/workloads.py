@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from closeset import graphs, oracles
@@ -65,6 +66,21 @@ def sweep_counts(spark, sf_dir: str, settings: list[tuple[list[str], int]], g: K
     return out
 
 
+def quality(g: KeywordGraph, terms: list[str], radii, k: int):
+    """r, rank, avg_weight, least (the exact average), ratio, pct_close of the first `rank` answers in pair order."""
+    l, out = len(terms), None  # noqa: E741
+    for r in radii:
+        q = g.query(terms, r)
+        wide = cut(g.wide(q), "wide")
+        top = cut(star.with_weights(g.loop(q, k, "pair"), wide, l).withColumn("is_close", F.col("max_pair") <= r), "answers")
+        so_far = Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)  # over at most k rows
+        ours = top.select("rank", F.round(F.avg("weight").over(so_far), 6).alias("avg_weight"), F.round(100 * F.avg(F.col("is_close").cast("int")).over(so_far), 6).alias("pct_close"))
+        best = measures.average_weight_by_k(exact.rank(exact.enumerate_sets(q.content, q.pairs, l, order="size"), l, k)).withColumnRenamed("avg_weight", "least")
+        row = ours.join(best, "rank", "left").select(F.lit(r).alias("r"), "rank", "avg_weight", "least", F.round(F.col("avg_weight") / F.col("least"), 6).alias("ratio"), "pct_close")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def add(query) -> None:
     def counts(l: int, r: int) -> str:  # noqa: E741
         return f"SELECT {l} AS l, {r} AS r, 'candidates' AS what, (SELECT count(*) FROM pr) AS n UNION ALL SELECT {l}, {r}, 'close_sets', (SELECT count(*) FROM ({oracles.exact(l)})) UNION ALL SELECT {l}, {r}, 'star_sets', (SELECT count(*) FROM st)"
@@ -99,17 +115,13 @@ def add(query) -> None:
 
     @query()
     def quality_by_radius(spark, sf_dir):
-        """Share of close sets and weight against the exact optimum, by radius, for the answer-by-answer search."""
-        g = KeywordGraph(graphs.trade(spark, sf_dir))
-        out = None
-        for r in (10_500, 11_000, 12_000):
-            q = g.query(brands_of(3), r)
-            top = star.with_weights(g.loop(q, 20, "pair"), cut(g.wide(q), "wide"), 3).withColumn("is_close", F.col("max_pair") <= r)
-            best = measures.average_weight_by_k(exact.rank(exact.enumerate_sets(q.content, q.pairs, 3), 3, 20)).withColumnRenamed("avg_weight", "least")
-            ours = measures.average_weight_by_k(top).join(best, "rank", "left").agg(F.max_by(F.round(F.col("avg_weight") / F.col("least"), 6), "rank").alias("ratio"))
-            row = measures.pct_close(top).join(ours).withColumn("r", F.lit(r))
-            out = row if out is None else out.unionByName(row)
-        return out
+        """Share of close sets and weight against the exact optimum, by radius, for the answer-by-answer search: two-hop radii, where close sets are rare."""
+        return quality(KeywordGraph(graphs.trade(spark, sf_dir)), brands_of(3), (10_500, 11_000, 12_000), 20)
+
+    @query()
+    def quality_dense(spark, sf_dir):
+        """The same over four rarer keywords at four-hop radii, where the share of close sets sweeps up."""
+        return quality(KeywordGraph(graphs.trade(spark, sf_dir)), [f"{b}+economy" for b in brands_of(4)], (18_000, 19_000, 20_000), 50)
 
     @query()
     def compactness(spark, sf_dir):
