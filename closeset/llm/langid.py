@@ -32,7 +32,7 @@ def features(col):
     fold[65:91] = np.arange(97, 123)
     fold[97:123] = np.arange(97, 123)
     fold[128:] = np.arange(128, 256)
-    for i, j in pieces(col):
+    for i, j in pieces(col, 1 << 17):
         off = off_all[i : j + 1] - off_all[i]
         raw = fold[raw_all[off_all[i] : off_all[j]]]
         letters = np.add.reduceat(np.append(raw != 32, False).astype(np.int64), off[:-1]) * (np.diff(off) > 0) if len(raw) else np.zeros(j - i, np.int64)
