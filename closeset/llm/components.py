@@ -8,17 +8,23 @@ from pyspark.sql import functions as F
 from closeset.llm.common import drop_table, materialize
 
 
+def _written(least: DataFrame) -> DataFrame:
+    """The least neighbours as a table: the join with them then has a plain exchange on either side, which Spark splits
+    where a node has very many edges; over an aggregate it could not."""
+    return materialize(least, "least")
+
+
 def _large(e: DataFrame) -> DataFrame:
     """Every larger neighbour of a node is tied to the least of the node and its neighbours."""
     both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+    least = _written(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
     return both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
 
 
 def _small(e: DataFrame) -> DataFrame:
     """A node and its smaller neighbours are tied to the least of them."""
     down = e.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
+    least = _written(down.groupBy("u").agg(F.min("v").alias("m")))
     tied = down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
     return tied.unionByName(least.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
 
