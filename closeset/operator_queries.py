@@ -165,6 +165,14 @@ def add(query) -> None:
 
         return build_postings(graphs.trade(spark, sf_dir).nodes).groupBy("keyword").agg(F.approx_count_distinct("node_id", 0.02).alias("df"))
 
+    @q()
+    def approx_degree_stats(spark, sf_dir):
+        """Degree quantiles of each kind of edge, from a sketch, and from a tenth of the nodes: what a planner looks at."""
+        e = graphs.trade(spark, sf_dir, "unit").edges
+        deg = e.groupBy("etype", "src").agg(F.count(F.lit(1)).alias("deg"))
+        at = lambda df, name: df.groupBy("etype").agg(F.percentile_approx("deg", F.array(F.lit(0.5), F.lit(0.9), F.lit(1.0)), 1000).alias("q")).select(F.lit(name).alias("over"), "etype", "q")
+        return at(deg, "all").unionByName(at(deg.sample(0.1, seed=1), "sample"))
+
     @q("SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY ROLLUP (p_brand, p_type)")
     def rollup_frequency(spark, sf_dir):
         return load(spark, sf_dir, "part").rollup("p_brand", "p_type").agg(F.count(F.lit(1)).alias("n"))
