@@ -18,11 +18,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closeset.llm.common import binary_rows, drop_table, hash_words, materialize, mix64, pieces, scan_words, shingle_hashes, small_batches, text_buffers
+from closeset.llm.common import binary_rows, drop_table, fresh, hash_words, materialize, mix64, pieces, scan_words, shingle_hashes, small_batches, text_buffers
 from closeset.llm.components import components
 
 #: Members of a block of a family; members of a bucket up to which its pairs are listed.
 BLOCK, FEW = 512, 16
+#: Ids up to which the rejected ones are broadcast.
+MOST_IDS = 1_000_000
 SKETCH = "doc_id long, n_shingles long, d1 long, d2 long, sig binary, keys array<long>"
 
 
@@ -288,5 +290,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """docs without the rows whose near duplicate of a smaller doc_id stays. Rows that repeat a doc_id are one
     document and stay or go together. Columns are those of docs."""
-    bad = near_duplicates(docs, k, percent).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(bad, docs["doc_id"] == bad["__gone"], "left_anti")
+    gone = fresh(docs, "__gone")[0]
+    bad = materialize(near_duplicates(docs, k, percent).where("not kept").select(F.col("doc_id").alias(gone)).distinct(), "gone")
+    few = bad.limit(MOST_IDS + 1).count() <= MOST_IDS  # of eight bytes: then texts need not be shuffled
+    return docs.join(F.broadcast(bad) if few else bad, F.col("doc_id") == F.col(gone), "left_anti")
