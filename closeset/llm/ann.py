@@ -157,8 +157,8 @@ def nearest(table: DataFrame, queries: DataFrame, k: int = 10, vector: str = "em
     """query_id, rank, vec_id, score: the k nearest found of table to each row of queries, the row's own id left out.
 
     score is the Euclidean distance of the original vectors in double precision; ties go to the smaller vec_id.
-    Vectors that are null, zero or hold a null or non-finite component take no part. All vectors must have one
-    length (others raise). Rows that repeat an id count once for each different vector, an id's smallest distance
+    Vectors that are null, zero or hold a null or non-finite component take no part, nor do those of another length
+    than most have. Rows that repeat an id count once for each different vector, an id's smallest distance
     wins. Fewer candidates than k give all that there are; an empty table or no queries gives no rows. Columns
     other than vec_id and the vector are not read.
     """
@@ -168,16 +168,16 @@ def nearest(table: DataFrame, queries: DataFrame, k: int = 10, vector: str = "em
     place = Window.partitionBy("v").orderBy("id")
     kept = usable(table, vector).distinct().withColumn("n", F.row_number().over(place)).where(F.col("n") <= k + 1).drop("n")
     kept = materialize(kept, "vectors")
-    wide = kept.agg(F.min(F.size("v")), F.max(F.size("v")), F.count(F.lit(1))).first()
-    if wide[0] != wide[1]:
-        raise ValueError(f"vectors of {wide[0]} to {wide[1]} components")
-    model = fit(kept, wide[2])
+    usual = kept.groupBy(F.size("v").alias("w")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "w").first()
+    width, total = (usual["w"], usual["n"]) if usual else (0, 0)
+    kept = kept.where(F.size("v") == width)
+    model = fit(kept, total)
     shared = spark.sparkContext.broadcast(model)
     indexed = materialize(_by_part(kept, shared, None), "index")
     sizes = np.zeros(model["parts"], np.int64)
     for part, n in indexed.groupBy("part").count().collect():  # at most PARTS rows
         sizes[part] = n
-    asked = usable(queries, vector).distinct()
+    asked = usable(queries, vector).where(F.size("v") == width).distinct()
     sent = _by_part(asked, shared, cover, sizes, 2 * k + 2)
 
     blocks = F.array(*[F.lit(int(max(1, -(-n // BLOCK)))) for n in sizes])

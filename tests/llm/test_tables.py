@@ -34,7 +34,7 @@ def test_ann_recall_over_parts(spark, monkeypatch):
 
 
 def test_ann_odd(spark):
-    rows = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [1.0, 0.0]), (4, [0.0, 0.0]), (5, None), (6, [float("nan"), 1.0]), (7, [None, 1.0]), (8, [float("inf"), 1.0]), (9, [0.0, 1.0]), (9, [0.0, 1.0]), (None, [1.0, 1.0])]
+    rows = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [1.0, 0.0]), (4, [0.0, 0.0]), (5, None), (6, [float("nan"), 1.0]), (7, [None, 1.0]), (8, [float("inf"), 1.0]), (9, [0.0, 1.0]), (9, [0.0, 1.0]), (None, [1.0, 1.0]), (10, [1.0]), (11, [1.0, 2.0, 3.0])]
     table = spark.createDataFrame([(*r, 5) for r in rows], "vec_id long, embedding array<float>, rank int")
     got = [(r["query_id"], r["rank"], r["vec_id"]) for r in ann.nearest(table, table, k=2).orderBy("query_id", "rank").collect()]
     assert got == [(1, 1, 2), (1, 2, 3), (2, 1, 1), (2, 2, 3), (3, 1, 1), (3, 2, 2), (9, 1, 1), (9, 2, 2)]
