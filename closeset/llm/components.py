@@ -18,7 +18,7 @@ def _large(e: DataFrame) -> DataFrame:
     """Every larger neighbour of a node is tied to the least of the node and its neighbours."""
     both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = _written(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
-    return both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+    return both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")  # repeats go in the small-star that follows
 
 
 def _small(e: DataFrame) -> DataFrame:
