@@ -29,23 +29,27 @@ def _small(e: DataFrame) -> DataFrame:
     return tied.unionByName(least.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
 
 
+def _unsettled(e: DataFrame) -> DataFrame:
+    """Nodes that keep edges(u > v) from being stars around least nodes: with two edges upwards, or edges both ways."""
+    ends = e.select(F.col("u").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(e.select(F.col("v").alias("node"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    return ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down")).where("up > 1 or (up = 1 and down = 1)")
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """edges(u long, v long) -> (node long, label long): the least node that each node reaches.
 
     Nodes without an edge are not listed; loops, repeats and null ends are ignored; no edges give no rows.
     Each round's edges are written to the shared folder, so lineage stays short. The rounds end when the
-    edges are a forest of stars whose centres are their least nodes, which a count and a checksum tell.
+    edges are a forest of stars whose centres are their least nodes.
     """
     e = materialize(edges.select("u", "v").where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
-    seen = None
     for _ in range(most_rounds):
-        told = e.agg(F.count(F.lit(1)), F.coalesce(F.bit_xor(F.xxhash64("u", "v")), F.lit(0)), F.coalesce(F.sum(F.xxhash64("v", "u").cast("decimal(38,0)")), F.lit(0))).first()
-        if told[0] == 0 or tuple(told) == seen:
+        if _unsettled(e).isEmpty():
             break
-        seen = tuple(told)
-        step = materialize(_small(_large(e)), "edges")
+        large = materialize(_large(e), "edges")
         drop_table(e)
-        e = step
+        e = materialize(_small(large), "edges")
+        drop_table(large)
     else:
         raise RuntimeError("components did not settle")
     return e.select(F.col("u").alias("node"), F.col("v").alias("label")).unionByName(e.select(F.col("v").alias("node"), F.col("v").alias("label")).distinct())

@@ -255,7 +255,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     fame = mem.groupBy("rep").agg(F.sum("n").alias("fame"))
     famed = mem.join(fame, "rep")
     hubs = famed.groupBy("key").agg(F.max(F.struct("fame", -F.col("rep"))).alias("h")).select("key", (-F.col("h")["col2"]).alias("a"))
-    first = mem.join(hubs, "key").where("rep <> a").select("a", F.col("rep").alias("b")).distinct()
+    first = materialize(mem.join(hubs, "key").where("rep <> a").select("a", F.col("rep").alias("b")).distinct(), "first")
     tried = materialize(_close(first, reps, least), "tried")
     ids = lambda e: e.select(F.col("a").alias("doc_id")).unionByName(e.select(F.col("b").alias("doc_id"))).distinct()
     ends = lambda e: e.select(F.col("a").alias("u"), F.col("b").alias("v"))
