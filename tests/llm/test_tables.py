@@ -4,6 +4,7 @@ import hashlib
 
 import duckdb
 import numpy as np
+import pandas as pd
 import pytest
 
 from closeset.llm import ann, queries, url_filter, warc
@@ -55,7 +56,14 @@ def duck(sf):
 def test_oracles(spark, sf, name):
     got, want = queries.QUERIES[name](spark, sf).toPandas(), duck(sf).execute(queries.ORACLES[name]).df()
     assert sorted(got.columns) == sorted(want.columns)
-    none = lambda x: None if x is None or x != x else round(x, 6) if isinstance(x, float) else x
+
+    def none(x):
+        if x is None or x is pd.NA or x != x:
+            return None
+        if isinstance(x, float):  # pandas turns whole numbers with nulls into floats
+            return int(x) if x == int(x) else round(x, 6)
+        return x
+
     flat = lambda df: sorted(repr([none(x) for x in r]) for r in df[sorted(df.columns)].astype(object).itertuples(index=False))
     assert flat(got) == flat(want)
 
