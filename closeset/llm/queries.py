@@ -19,7 +19,7 @@ def op1_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from closeset.llm.lm_score import score
+    from closeset.llm.word_lm import score
 
     return score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
