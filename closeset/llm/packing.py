@@ -34,12 +34,13 @@ def byte_alphabet() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
-def load_encoder(path: str):
-    """text -> uint32 ids of a byte-level BPE file of `tokenizers`, without special tokens.
+def load_encoder(path: str, added_tokens: bool = False):
+    """text -> uint32 ids of a byte-level BPE file of `tokenizers`, as its encode() gives with add_special_tokens=False.
 
-    The same merges run in tiktoken, which is several times faster; a text that its splitter refuses goes to tokenizers.
+    The string of an added token is its id with added_tokens, else ordinary text. The same merges run in tiktoken,
+    which is several times faster; a text that holds such a string, or that the splitter refuses, goes to tokenizers.
     """
-    key = f"closeset encoder {path}"
+    key = f"closeset encoder {added_tokens} {path}"
     if key in sys.modules:
         return sys.modules[key]
     import json
@@ -54,16 +55,26 @@ def load_encoder(path: str):
     ranks = {bytes(alphabet[c] for c in token): i for token, i in spec["model"]["vocab"].items() if token not in special}
     fast = tiktoken.Encoding("pieces", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
+    # Added tokens that meet normalised text are found by tokenizers alone, in any text.
+    plain = not added_tokens or not any(t.get("normalized") for t in spec.get("added_tokens", []))
+    slow = []
+
+    def exact(text: str) -> np.ndarray:
+        from tokenizers import Tokenizer
+
+        if not slow:
+            slow.append(Tokenizer.from_file(path))
+            slow[0].encode_special_tokens = not added_tokens
+        return np.array(slow[0].encode(text, add_special_tokens=False).ids, np.uint32)
+
     def encode(text: str) -> np.ndarray:
+        if not plain or (added_tokens and any(t in text for t in special)):
+            return exact(text)
         try:
             return fast.encode_to_numpy(text, disallowed_special=())
         except Exception as refused:
-            from tokenizers import Tokenizer
-
-            slow = Tokenizer.from_file(path)
-            slow.encode_special_tokens = True
             try:
-                return np.array(slow.encode(text, add_special_tokens=False).ids, np.uint32)
+                return exact(text)
             except Exception:
                 raise refused from None
 
@@ -77,13 +88,13 @@ def cut(n: int, capacity: int) -> list[tuple[int, int]]:
     return ([(0, head)] if head else []) + [(s, capacity) for s in range(head, n, capacity)]
 
 
-def piece_table(docs: DataFrame, tokenizer: str, capacity: int) -> DataFrame:
+def piece_table(docs: DataFrame, tokenizer: str, capacity: int, added_tokens: bool = False) -> DataFrame:
     """A row for each piece of each document: ids of the text, then one id 0; null text counts as empty."""
 
     def run(batches):
         import zlib
 
-        encode = load_encoder(tokenizer)
+        encode = load_encoder(tokenizer, added_tokens)
         uid = TaskContext.get().partitionId() << 33
         for batch in batches:
             rows = []
@@ -260,15 +271,16 @@ def pack_lengths(items: DataFrame, capacity: int = CAPACITY, epochs: int = 2, sh
     return rest.unionByName(moved)
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, added_tokens: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of each piece of docs(doc_id, text).
 
     A null or empty text is one id 0. Rows that repeat a doc_id are packed each; a null doc_id stays null. Ties
     between bins go by number. An empty table gives no rows; other columns are not read. Sequences are gapless
-    and hold at most `capacity` ids; a piece of exactly `capacity` ids is a sequence by itself.
+    and hold at most `capacity` ids; a piece of exactly `capacity` ids is a sequence by itself. The string of an added
+    token in a text is its id with added_tokens, as the tokenizer's file says, else ordinary text.
     """
     small_batches(docs.sparkSession)
-    table = materialize(piece_table(docs, tokenizer, capacity), "pieces")
+    table = materialize(piece_table(docs, tokenizer, capacity, added_tokens), "pieces")
     placed = pack_lengths(table.where(F.col("length") < capacity).select("uid", "length"), capacity)
     out = table.join(placed, "uid", "left")
     sequence = F.when(F.col("shard").isNull(), -1 - F.col("uid")).otherwise(F.col("shard") * F.lit(1 << 32) + F.col("bin"))

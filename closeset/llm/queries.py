@@ -53,7 +53,7 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     from closeset.llm.packing import pack
 
-    return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+    return pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), added_tokens=True)
 
 
 def op7_link_graph_urls(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,7 +33,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sequences of at most 2048 tokens."""
-    return pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+    return pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"), added_tokens=True)
 
 
 STAGES = [("language_id", language), ("quality_rules", quality), ("near_dedup", near_duplicates), ("packing", packing)]
