@@ -9,6 +9,8 @@ not hang on the order of rows and no group is ever gathered: aggregates combine
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -16,14 +18,40 @@ from closeset.llm.common import WORD_GAP, fresh, let, materialize
 
 #: Share of a group that a concentration step keeps, and how many steps are taken.
 H, STEPS = 0.75, 4
-#: Least spread (standard deviation) of each statistic, in thousandths: finer differences are not evidence.
+#: Spread (standard deviation) that is added to each statistic's own, in thousandths: finer differences are not evidence.
 FLOORS = (120, 120, 150, 500, 550)
-#: A document is rejected beyond this Mahalanobis distance (of estimates over the nearest three quarters).
-CUT = 6.6
 #: Groups of fewer documents take the estimate of their language; languages of fewer, that of all.
 LEAST_GROUP = 200
 MOST_GROUPS = 50_000
 P = len(FLOORS)
+#: Share of normal rows within the cut.
+INSIDE = 0.975
+
+
+def chi_square(x: float, odd: int) -> float:
+    """Distribution function of the chi-square law of an odd number of degrees of freedom."""
+    p, term = math.erf(math.sqrt(x / 2)), math.sqrt(2 * x / math.pi) * math.exp(-x / 2)
+    for k in range(3, odd + 1, 2):
+        p, term = p - term, term * x / k
+    return p
+
+
+def quantile(share: float, odd: int) -> float:
+    low, high = 0.0, 1000.0
+    for _ in range(200):
+        mid = (low + high) / 2
+        low, high = (mid, high) if chi_square(mid, odd) < share else (low, mid)
+    return high
+
+
+def cut(inside: float = INSIDE, kept: float = H, p: int = P) -> float:
+    """The distance that `inside` of normal rows keep to: a covariance over the nearest `kept` is too small by the
+    factor P(chi2(p + 2) <= quantile of kept) / kept."""
+    return math.sqrt(quantile(inside, p) * kept / chi_square(quantile(kept, p), p + 2))
+
+
+#: A document is rejected beyond this Mahalanobis distance (of estimates over the nearest three quarters).
+CUT = round(cut(), 6)
 BLANKS = " \t\n\x0b\x0c\r"
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
