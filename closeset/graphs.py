@@ -11,6 +11,8 @@ from closeset.model import SPAN, Graph, node_id
 from closeset.sources.tables import load
 
 UNIT = 1000
+#: Ids of all kinds of node lie below this.
+WIDE = 20 * SPAN
 
 
 def _nodes(df: DataFrame, kind: str, key: str, *words) -> DataFrame:
@@ -18,6 +20,12 @@ def _nodes(df: DataFrame, kind: str, key: str, *words) -> DataFrame:
     return df.select(node_id(kind, key).alias("node_id"), F.lit(kind).alias("kind"), F.col(key).cast("long").alias("key"), text.alias("text"))
 
 
+def member_key(group: Column, member: Column) -> Column:
+    """A key of a member of a group: group * 1000 + member up to member 999; each further thousand lies beyond all ids below
+    it, so that no two members ever share a key (an id over 64 bits is an error)."""
+    return group.cast("long") * 1000 + F.pmod(member.cast("long"), F.lit(1000)) + F.floor(member / 1000).cast("long") * F.lit(WIDE)
+
+
 def _union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
@@ -64,7 +72,7 @@ def _trade_tables(spark: SparkSession, sf_dir: str, lineitems: bool) -> tuple[li
     line = t["lineitem"]
     if lineitems:  # a line has no key of its own: its key is the first of a numbering by content
         content = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_shipdate")
-        line = line.withColumn("key", F.col("l_orderkey") * 1000 + F.row_number().over(content))
+        line = line.withColumn("key", member_key(F.col("l_orderkey"), F.row_number().over(content)))
         nodes.append(_nodes(line, "lineitem", "key"))
         pairs += [tie(line, "lineitem", "key", "order", "l_orderkey", "line_order"), tie(line, "lineitem", "key", "part", "l_partkey", "line_part"), tie(line, "lineitem", "key", "supplier", "l_suppkey", "line_supplier")]
     else:
@@ -94,7 +102,7 @@ def web(spark: SparkSession, sf_dir: str, weight: str = "unit") -> Graph:
     host = F.regexp_extract("url", "://([^/?#]*)", 1)
     p = pages.select("page_id", host.alias("host"), F.regexp_extract("html", "<title>([^<]*)", 1).alias("title"), F.posexplode_outer(F.regexp_extract_all("html", F.lit('href="([^"]*)"'))).alias("pos", "href"))
     hosts = pages.select("page_id", host.alias("host")).groupBy("host").agg(F.min("page_id").alias("key"))
-    links = p.where("href is not null").groupBy("host", "href").agg(F.min(F.col("page_id") * 1000 + F.col("pos")).alias("key"))
+    links = p.where("href is not null").groupBy("host", "href").agg(F.min(member_key(F.col("page_id"), F.col("pos"))).alias("key"))
     page_host = pages.select("page_id", host.alias("host")).join(hosts, "host").select(node_id("page", "page_id").alias("a"), node_id("host", "key").alias("b"), F.lit("page_host").alias("etype"))
     page_link = p.join(links, ["host", "href"]).select(node_id("page", "page_id").alias("a"), node_id("link", "key").alias("b"), F.lit("page_link").alias("etype")).distinct()
     nodes = _union([_nodes(pages.select("page_id", F.regexp_extract("html", "<title>([^<]*)", 1).alias("title")), "page", "page_id", "title"), _nodes(hosts, "host", "key", "host"), _nodes(links, "link", "key", "href")])
@@ -117,7 +125,7 @@ def doc(spark: SparkSession, sf_dir: str, weight: str = "unit") -> Graph:
 
 
 def turn_key(conv: Column, turn: Column) -> Column:
-    return conv * 1000 + turn
+    return member_key(conv, turn)
 
 
 def turn(spark: SparkSession, sf_dir: str) -> Graph:
