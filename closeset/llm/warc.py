@@ -6,7 +6,7 @@ to byte 0 and each row is a member without its last byte, which is 0: it is the
 below 16 MiB, and a member of 16 MiB or more is followed by an empty one.
 
 Reading deals out byte ranges. A task looks for gzip magic in its range, takes a place for a member only if
-decompression from there gives a WARC header, owns the records that start inside the range, and reads past its
+decompression from there gives a whole WARC record, owns the records that start inside the range, and reads past its
 end to finish the last one.
 """
 
@@ -16,12 +16,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closeset.llm.common import new_path, small_batches
+from closeset.llm.common import materialize, new_path, small_batches
 
 MAGIC = b"\x1f\x8b\x08"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 DATE = "2000-01-01T00:00:00Z"
 LEAST_REVISIT = 100
+#: Repeated digests that are broadcast at most (about a hundred bytes each).
+FEW = 1 << 17
 RECORD = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary"
 
 
@@ -40,13 +42,22 @@ def record_bytes(page_id, url, payload: bytes, digest: str, refers_to) -> bytes:
     return "\r\n".join([*head, f"Content-Length: {len(block)}"]).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
-def parse_record(raw: bytes) -> dict:
-    head, _, rest = raw.partition(b"\r\n\r\n")
-    fields = dict(line.split(": ", 1) for line in head.decode("utf-8").split("\r\n")[1:])
-    block = rest[: int(fields["Content-Length"])]
-    body = block.partition(b"\r\n\r\n")[2]
-    number = lambda x: int(x[len("<urn:page:") : -1]) if x and x != "<urn:page:>" else None
-    return {"page_id": number(fields["WARC-Record-ID"]), "url": fields.get("WARC-Target-URI"), "type": fields["WARC-Type"], "digest": fields["WARC-Payload-Digest"].partition(":")[2], "length": int(fields["X-Payload-Length"]), "refers_to": number(fields.get("WARC-Refers-To")), "payload": body}
+def parse_record(raw: bytes) -> dict | None:
+    """The record of a member, or None if it is not a whole response or revisit as record_bytes() writes it."""
+    head, gap, rest = raw.partition(b"\r\n\r\n")
+    first, *lines = head.split(b"\r\n")
+    if not gap or first not in (b"WARC/1.0", b"WARC/1.1"):
+        return None
+    try:
+        fields = dict(line.decode("utf-8").split(": ", 1) for line in lines)
+        size, kind = int(fields["Content-Length"]), fields["WARC-Type"]
+        if kind not in ("response", "revisit") or size < 0 or rest[size:] != b"\r\n\r\n":
+            return None
+        number = lambda x: int(x[len("<urn:page:") : -1]) if x and x != "<urn:page:>" else None
+        body = rest[:size].partition(b"\r\n\r\n")[2]
+        return {"page_id": number(fields["WARC-Record-ID"]), "url": fields.get("WARC-Target-URI"), "type": kind, "digest": fields["WARC-Payload-Digest"].partition(":")[2], "length": int(fields["X-Payload-Length"]), "refers_to": number(fields.get("WARC-Refers-To")), "payload": body}
+    except (KeyError, ValueError):
+        return None
 
 
 def gzip_member(raw: bytes, level: int = 6) -> bytes:
@@ -65,6 +76,27 @@ def _payload(html: Column) -> Column:
     return F.encode(F.coalesce(html.cast("string"), F.lit("")), "UTF-8")
 
 
+def _refers(p: DataFrame) -> DataFrame:
+    """p(page_id, url, payload, digest) with refers_to: null for responses.
+
+    Payloads never move: repeated digests are found on (digest, page_id) alone and broadcast if there are few. Beyond
+    that, digests of over `least` rows, of which at most FEW can exist, are broadcast, and all others are joined, where
+    no digest has more rows than that.
+    """
+    again = (F.octet_length("payload") >= LEAST_REVISIT) & F.col("digest").isNotNull()
+    keyed = p.where(again).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    keyed = materialize(keyed.select(F.col("digest").alias("__digest"), "first", "n"), "digests")
+    total = keyed.agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("n")).first()
+    of = F.when(F.col("first").isNotNull() & ~F.col("first").eqNullSafe(F.col("page_id")), F.col("first")).alias("refers_to")
+    on, columns = F.col("digest") == F.col("__digest"), ["page_id", "url", "payload", "digest"]
+    if total["k"] <= FEW:
+        return p.join(F.broadcast(keyed.drop("n")), on, "left").select(*columns, of)
+    least = -(-total["n"] // FEW)
+    hot = p.join(F.broadcast(keyed.where(F.col("n") > least).drop("n")), on, "left").withColumnRenamed("first", "hot").drop("__digest")
+    both = hot.join(keyed.where(F.col("n") <= least).drop("n"), on & F.col("hot").isNull(), "left")
+    return both.withColumn("first", F.coalesce("hot", "first")).select(*columns, of)
+
+
 def write_warc(pages: DataFrame, path: str, level: int = 6) -> None:
     """A record for every row of pages(page_id, url, html) into files under path.
 
@@ -72,15 +104,22 @@ def write_warc(pages: DataFrame, path: str, level: int = 6) -> None:
     revisit it (a row that repeats this page_id is a response too); all smaller ones are responses. Null html is
     an empty payload; a null page_id or url is left out of the record. An empty table gives no record.
     """
-    small_batches(pages.sparkSession)
+    small_batches(pages.sparkSession, 100)
     p = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), _payload(F.col("html")).alias("payload")).withColumn("digest", F.sha2("payload", 256))
-    keyed = p.where(F.octet_length("payload") >= LEAST_REVISIT).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    rows = p.join(keyed, "digest", "left").select("page_id", "url", "payload", "digest", F.when(F.col("first").isNotNull() & ~F.col("first").eqNullSafe(F.col("page_id")), F.col("first")).alias("refers_to"))
+    rows = _refers(p)
 
     def run(batches):
         for batch in batches:
-            out = [gzip_member(record_bytes(*r), level)[:-1] for r in zip(*(batch.column(i).to_pylist() for i in range(5)))]
-            yield pa.record_batch([pa.array(out, pa.binary())], names=["member"])
+            out, held = [], 0
+            for i in range(batch.num_rows):  # one payload at a time
+                page_id, url, payload, digest, refers_to = (batch.column(c)[i].as_py() for c in range(5))
+                out.append(gzip_member(record_bytes(page_id, url, payload, digest, refers_to), level)[:-1])
+                held += len(out[-1])
+                if held > 1 << 21:
+                    yield pa.record_batch([pa.array(out, pa.binary())], names=["member"])
+                    out, held = [], 0
+            if out:
+                yield pa.record_batch([pa.array(out, pa.binary())], names=["member"])
 
     rows.mapInArrow(run, "member binary").select(F.col("member").cast("string").alias("value")).write.option("lineSep", "\0").text(path)
 
@@ -155,7 +194,9 @@ def read_warc(spark: SparkSession, path: str, split: int = 1 << 22, payload: boo
     """A row for each record of the archives under path; payload is null unless asked for, and for revisits.
 
     payload_bytes and payload_digest are those of the full payload: computed from it for a response (a digest
-    that differs from the header's raises), as recorded for a revisit.
+    that differs from the header's raises), as recorded for a revisit. Members that are no record of a response or
+    revisit, or whose header or length does not hold, give no row; neither do empty files or an empty folder of
+    archives. Repeated records give a row each; a record without page_id or url has nulls there.
     """
 
     def run(batches):
@@ -167,6 +208,8 @@ def read_warc(spark: SparkSession, path: str, split: int = 1 << 22, payload: boo
                 with open_file(uri) as f:
                     for _, raw in members(f, size, start, min(size, start + split)):
                         r = parse_record(raw)
+                        if r is None:  # another kind of record, or a broken header
+                            continue
                         if r["type"] == "response":
                             r["length"] = len(r["payload"])
                             if hashlib.sha256(r["payload"]).hexdigest() != r["digest"]:
@@ -191,7 +234,10 @@ def _batch(rows):
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
-    """Write pages as archives into the shared folder and read them back."""
+    """Write pages(page_id, url, html) as archives into the shared folder and read them back: a row for every row.
+
+    Nulls, repeats and empty tables are as write_warc() says; other columns are not read. The archives stay.
+    """
     spark = pages.sparkSession
     path = new_path(spark, "warc")
     write_warc(pages, path)

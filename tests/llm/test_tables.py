@@ -118,6 +118,28 @@ def test_warc_is_a_stream_of_gzip_members(spark, tmp_path):
     assert raw.count(b"WARC/1.1\r\n") == 2 and raw.count(b"WARC-Type: response") == 2
 
 
+def test_warc_many_repeated_digests(spark, tmp_path, monkeypatch):
+    """More repeated digests than are broadcast, one of them of half of all rows."""
+    monkeypatch.setattr(warc, "FEW", 3)
+    rows = [(i, "u", "h" * 150) for i in range(60, 120)] + [(i, None, f"{i % 20:03d}" * 50) for i in range(60)] + [(i, "v", "short") for i in (500, 501)]
+    path = f"file://{tmp_path}/w"
+    warc.write_warc(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3), path)
+    got = {r["page_id"]: (r["record_type"], r["refers_to"]) for r in warc.read_warc(spark, path).collect()}
+    want = {i: ("response", None) if i in (60, 500, 501) or i < 20 else ("revisit", 60 if i >= 60 else i % 20) for i, _, _ in rows}
+    assert got == want
+
+
+def test_warc_broken_records(spark, tmp_path):
+    """Members with a broken or foreign header give no row and end no task."""
+    import gzip
+
+    good = warc.record_bytes(7, "u", b"payload", hashlib.sha256(b"payload").hexdigest(), None)
+    broken = [good.replace(b"WARC-Type: response\r\n", b""), good.replace(b"WARC-Type: response", b"WARC-Type: warcinfo"), good.replace(b"WARC/1.1", b"WARC/nine"), good[:-6], b"WARC/1.1\r\nno colon\r\n\r\n", b"WARC/1.1", b"WARC/1.1\r\nWARC-Type: \xff\xfe\r\n\r\n", good.replace(b"<urn:page:7>", b"<urn:page:x>")]
+    (tmp_path / "a").mkdir()
+    (tmp_path / "a" / "x.warc.gz").write_bytes(b"".join(map(gzip.compress, [*broken, good, b"other", *broken])) + b"\x1f\x8b\x08 not a member")
+    assert [r["page_id"] for r in warc.read_warc(spark, f"file://{tmp_path}/a").collect()] == [7]
+
+
 def test_pipeline(spark, sf):
     """Each stage against a plain form of its rule, on what the stage before it kept."""
     import corpus_pipeline
