@@ -1,11 +1,12 @@
 """URL filter: path rules first, then trust and distrust that run over the graph of hosts. DataFrame functions only.
 
 Host edges are the absolute links of pages, and an edge from each domain to its subdomains: a domain vouches for
-them and answers for them, while they do not touch each other. Trust starts at pages that rules allow and runs along edges; distrust starts at pages that rules block and at hosts
-whose name holds a blocked word, and runs against them. Masses are integers (millionths of a page), so sums are
-the same in any order. A round moves a share DAMPING of a host's mass, and what started at a host is never lost
-(the series form of personalised PageRank without its common factor). A host is blocked if its distrust is over
-SHARE of its pages plus its trust.
+them and answers for them, while they do not touch each other. Seeds come from the rules alone: trust starts at pages
+that rules allow and runs along edges, distrust at pages that rules block and runs against them. Masses are integers
+(UNIT is a page), so sums are the same in any order; they stay within 64 bits up to 46 billion pages, and a host of one
+page with fifty million links still passes something on. A round moves half of a host's mass, and what started at a
+host is never lost (the series form of personalised PageRank without its common factor). A host is blocked if its
+distrust is over SHARE of its pages plus its trust.
 """
 
 from __future__ import annotations
@@ -16,8 +17,8 @@ from pyspark.sql import functions as F
 from closeset.llm.common import materialize
 
 RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/"))
-BLOCKED_WORDS = ("ads", "adult", "bets", "casino", "pills", "spam")
-ROUNDS, UNIT = 8, 1_000_000
+#: Rounds, the mass of one page, and the share beyond which distrust blocks.
+ROUNDS, UNIT, SHARE = 8, 100_000_000, 0.5
 URL = "://([^/?#]*)([^?#]*)"
 LINK = "href\\s*=\\s*[\"']?(?:https?:)?//([^/?#\\s\"'<>]+)"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -64,8 +65,12 @@ def _spread(seeds: DataFrame, edges: DataFrame, rounds: int) -> DataFrame:
     return now
 
 
-def judge_hosts(pages: DataFrame, rules=RULES, words=BLOCKED_WORDS, share: float = 0.5) -> DataFrame:
-    """host, n_pages, trust, distrust, blocked of each host with a page."""
+def judge_hosts(pages: DataFrame, rules=RULES, share: float = SHARE) -> DataFrame:
+    """host, n_pages, trust, distrust, blocked of each host with a page of pages(page_id, url, html).
+
+    Pages without a host have none. A link found often on a page counts once, one to the page's own host not at all;
+    null html has no links. Repeated rows count each. An empty table gives no rows; other columns are not read.
+    """
     host, path = host_of(F.col("url")), path_of(F.col("url"))
     verdict = rule_for(host, path, rules)["verdict"]
     hosts = pages.select(host.alias("host"), verdict.alias("v")).where("host <> ''").groupBy("host")
@@ -80,22 +85,20 @@ def judge_hosts(pages: DataFrame, rules=RULES, words=BLOCKED_WORDS, share: float
     back = edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
     into = back.join(back.groupBy("src").agg(F.sum("w").alias("total")), "src").select("src", "dst", "w", "total")
 
-    named = F.when(F.col("host").rlike("(^|[.-])(" + "|".join(words) + ")([.-]|$)"), F.col("n_pages")).otherwise(F.col("n_block"))
-    good = hosts.where("n_allow > 0").select("host", (F.col("n_allow") * UNIT).alias("mass"))
-    bad = hosts.select("host", (named * UNIT).alias("mass")).where("mass > 0")
+    good, bad = (hosts.where(f"{n} > 0").select("host", (F.col(n) * UNIT).alias("mass")) for n in ("n_allow", "n_block"))
     trust, distrust = _spread(good, out_of, ROUNDS).withColumnRenamed("mass", "trust"), _spread(bad, into, ROUNDS).withColumnRenamed("mass", "distrust")
     out = hosts.select("host", "n_pages").join(trust, "host", "left").join(distrust, "host", "left").na.fill(0, ["trust", "distrust"])
-    percent = round(100 * share)
-    return out.withColumn("blocked", 100 * F.col("distrust") > percent * (F.col("n_pages") * UNIT + F.col("trust")))
+    percent, big = round(100 * share), lambda x: F.col(x).cast("decimal(20,0)")
+    return out.withColumn("blocked", big("distrust") * 100 > percent * (big("n_pages") * UNIT + big("trust")))
 
 
-def filter_urls(pages: DataFrame, rules=RULES, words=BLOCKED_WORDS, share: float = 0.5) -> DataFrame:
+def filter_urls(pages: DataFrame, rules=RULES, share: float = SHARE) -> DataFrame:
     """page_id, host, path, rule, verdict of every row of pages(page_id, url, html).
 
     A null url, or one without ://, has an empty host and path, fits no rule and is allowed. Null html has no
     links. Repeated rows count each and are judged alike. An empty table gives no rows; other columns are not read.
     """
-    judged = materialize(judge_hosts(pages.select("page_id", "url", "html"), rules, words, share).where("blocked").select(F.col("host").alias("__host")), "blocked")
+    judged = materialize(judge_hosts(pages.select("page_id", "url", "html"), rules, share).where("blocked").select(F.col("host").alias("__host")), "blocked")
     rows = pages.select("page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
     rows = rows.withColumn("r", rule_for(F.col("host"), F.col("path"), rules))
     few = judged.limit(50_001).count() <= 50_000  # names of hosts: some megabytes at most
@@ -106,7 +109,6 @@ def filter_urls(pages: DataFrame, rules=RULES, words=BLOCKED_WORDS, share: float
 
 def oracle_sql() -> str:
     """The same in DuckDB SQL, its rounds written out."""
-    name = "|".join(BLOCKED_WORDS)
     fits = lambda r: f"(host = '{r.partition('/')[0]}' OR ends_with(host, '.{r.partition('/')[0]}')) AND starts_with(path, '/{r.partition('/')[2]}')"
     order = sorted(RULES, key=lambda r: (len(r[1]), r[0] == "block", r[1]), reverse=True)
     rule = "CASE " + " ".join(f"WHEN {fits(r)} THEN '{r}'" for _, r in order) + " END"
@@ -130,8 +132,8 @@ edges AS (SELECT src, dst, sum(w)::BIGINT AS w FROM (SELECT * FROM links UNION A
 out_of AS (SELECT src, dst, w, sum(w) OVER (PARTITION BY src)::BIGINT AS total FROM edges),
 into_ AS (SELECT dst AS src, src AS dst, w, sum(w) OVER (PARTITION BY dst)::BIGINT AS total FROM edges),
 good AS (SELECT host, n_allow * {UNIT} AS mass FROM hosts WHERE n_allow > 0),
-bad AS (SELECT host, CASE WHEN regexp_matches(host, '(^|[.-])({name})([.-]|$)') THEN n_pages ELSE n_block END * {UNIT} AS mass FROM hosts WHERE n_block > 0 OR regexp_matches(host, '(^|[.-])({name})([.-]|$)')),
+bad AS (SELECT host, n_block * {UNIT} AS mass FROM hosts WHERE n_block > 0),
 {", ".join(rounds)},
-judged AS (SELECT h.host, 100 * coalesce(b.mass, 0) > 50 * (h.n_pages * {UNIT} + coalesce(g.mass, 0)) AS blocked FROM hosts h LEFT JOIN good{ROUNDS} g USING (host) LEFT JOIN bad{ROUNDS} b USING (host))
+judged AS (SELECT h.host, 100 * coalesce(b.mass, 0)::HUGEINT > {round(100 * SHARE)} * (h.n_pages::HUGEINT * {UNIT} + coalesce(g.mass, 0)) AS blocked FROM hosts h LEFT JOIN good{ROUNDS} g USING (host) LEFT JOIN bad{ROUNDS} b USING (host))
 SELECT page_id, r.host, path, rule, coalesce(v, CASE WHEN blocked THEN 'block' ELSE 'allow' END) AS verdict FROM r LEFT JOIN judged USING (host)
 """

@@ -74,18 +74,79 @@ def test_url_rules(spark):
     got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filter.filter_urls(pages).collect()}
     assert got[0] == ("a.example.net", "/en/1", "example.net/en/", "allow") and got[1][2:] == ("net/", "block")
     assert got[2] == ("x.example.com", "/de/", "example.com/de/", "block") and got[3][2:] == ("org/fr/", "allow")
-    assert got[4][2:] == (None, "allow") and got[5][2:] == (None, "block") and got[6][2:] == (None, "allow")
+    assert got[4][2:] == got[5][2:] == (None, "allow") and got[6][2:] == (None, "allow")
     assert got[7] == got[8] == ("", "", None, "allow") and got[9][2:] == ("net/", "block") and got[10][:3] == ("net", "", None)
     assert got[11][2:] == ("net/", "block")
     assert url_filter.filter_urls(pages.limit(0)).collect() == []
 
 
+LINKED = [
+    *((i, f"http://pusher.test/{i}", '<a href="http://bad.net/">') for i in range(4)),
+    (10, "http://bad.net/", '<a href="//victim.test/a">'),
+    (11, "http://victim.test/", ""),
+    *((20 + i, f"http://bad.net/{i}", "") for i in range(10)),
+    (40, "http://ring.test/", '<a href="http://pusher.test/"><a href="http://PUSHER.test/x">'),
+    (50, "http://friend.test/", '<a href="http://bad.net/"><a href="http://good.org/fr/">'),
+    (51, "http://good.org/fr/", '<a href="http://friend.test/">'),
+    (52, "http://sub.pusher.test/", '<a href="/local">'),
+]
+
+
+def host_masses(rows):
+    """The rounds by hand, in whole numbers."""
+    import re
+    from collections import Counter, defaultdict
+
+    pages, edges = defaultdict(list), Counter()
+    for _, url, html in rows:
+        m = re.search("://([^/?#]*)([^?#]*)", url or "")
+        host, path = (m[1].lower(), m[2]) if m else ("", "")
+        if host:
+            fits = [(len(r), v) for v, r in url_filter.RULES if (host == r.partition("/")[0] or host.endswith("." + r.partition("/")[0])) and path.startswith("/" + r.partition("/")[2])]
+            pages[host].append(max(fits)[1] if fits else None)
+        for to in {x.lower() for x in re.findall("href=[\"']?(?:https?:)?//([^/?#\\s\"'<>]+)", html or "")}:
+            if host and to != host:
+                edges[host, to] += 1
+    for h in {*pages, *(x for _, x in edges)}:
+        if h.count(".") >= 2:
+            edges[h.partition(".")[2], h] += 1
+    out = []
+    for verdict, graph in (("allow", edges), ("block", Counter({(b, a): w for (a, b), w in edges.items()}))):
+        total = Counter()
+        for (a, _), w in graph.items():
+            total[a] += w
+        seeds = Counter({h: v.count(verdict) * url_filter.UNIT for h, v in pages.items()})
+        now = +seeds
+        for _ in range(url_filter.ROUNDS):
+            moved = Counter(seeds)
+            for (a, b), w in graph.items():
+                moved[b] += now[a] // (2 * total[a]) * w
+            now = +moved
+        out.append(now)
+    return {h: (len(v), out[0][h], out[1][h]) for h, v in pages.items()}
+
+
 def test_distrust_runs_against_links(spark):
-    """A host whose pages all link to a blocked host is blocked; one that blocked hosts link to is not."""
-    rows = [(i, f"http://pusher.test/{i}", '<a href="http://casino-x.test/">') for i in range(4)] + [(10, "http://casino-x.test/", '<a href="//victim.test/a">'), (11, "http://victim.test/", "")]
-    rows += [(20 + i, f"http://casino-x.test/{i}", "") for i in range(10)]
-    got = {r["host"]: r["blocked"] for r in url_filter.judge_hosts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
-    assert got == {"pusher.test": True, "casino-x.test": True, "victim.test": False}
+    """A host whose pages all link to a blocked host is blocked; one that blocked hosts link to is not; trust helps."""
+    rows = spark.createDataFrame(LINKED, "page_id long, url string, html string")
+    got = {r["host"]: r for r in url_filter.judge_hosts(rows).collect()}
+    assert {h: (r["n_pages"], r["trust"], r["distrust"]) for h, r in got.items()} == host_masses(LINKED)
+    assert {h for h, r in got.items() if r["blocked"]} == {h for h, (n, good, bad) in host_masses(LINKED).items() if 2 * bad > n * url_filter.UNIT + good} == {"bad.net", "pusher.test", "ring.test", "friend.test"}
+    assert got["victim.test"]["distrust"] == 0 and got["friend.test"]["trust"] > 0
+    verdicts = {r["page_id"]: (r["rule"], r["verdict"]) for r in url_filter.filter_urls(rows).collect()}
+    assert verdicts[0] == (None, "block") and verdicts[11] == (None, "allow") and verdicts[10] == ("net/", "block")
+    # without links only the rules block: propagation changes the pages that lead there
+    bare = {r["page_id"]: r["verdict"] for r in url_filter.filter_urls(spark.createDataFrame([(i, u, None) for i, u, _ in LINKED], "page_id long, url string, html string")).collect()}
+    assert {i for i in bare if bare[i] != verdicts[i][1]} == {0, 1, 2, 3, 40, 50}
+
+
+def test_masses_of_a_random_web(spark):
+    rng = np.random.default_rng(9)
+    hosts = [f"{a}{'.' if a else ''}h{i}.{t}" for i, t in enumerate(["net", "org", "com", "test"] * 6) for a in ("", "www")]
+    rows = [(i, f"http://{hosts[rng.integers(48)]}/{rng.choice(['fr/', 'x/'])}", "".join(f'<a href="//{hosts[j]}/">' for j in rng.integers(0, 48, 5))) for i in range(300)]
+    rows += [(900 + i, "http://hub.test/", "".join(f"<a href=//{h}>" for h in hosts)) for i in range(150)] + [(2, None, None), (3, "", "<a href=//h0.net>"), (4, "http://x.test/", "y" * 3_000_000 + "<a href=//h0.net>")] * 2
+    got = {r["host"]: (r["n_pages"], r["trust"], r["distrust"]) for r in url_filter.judge_hosts(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == host_masses(rows)
 
 
 def test_warc(spark, sf, tmp_path):
