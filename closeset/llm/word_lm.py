@@ -2,32 +2,42 @@
 
 A word follows a word with probability (c(v, w) + MASS * p(w)) / (c(v) + MASS), where p(w) = (c(w) + A) / (N + A * V)
 and V counts the words of the corpus; the end of a text takes the rest of c(v). The target counts documents of
-label 1, the background all; a document's own counts are left out of both before it is scored. So a word or pair that
-one document alone has counts 0 there, and only those of two documents or more are looked up.
+label 1, the background all; a document's own counts are left out of both before it is scored.
 
-Counts are a distributed table. Keys of so many documents that at most HEAVY such keys can exist are broadcast and
-scored where the text is; all other keys of a document meet the table in a join, in which no key has many rows.
-Logarithms of a pair's probability split into terms of the word, of the word before, and of the pair, so that each
-key gives its term alone, in whole billionths of a bit: sums are the same in any order.
+All words and pairs are counted, by hashes of 64 bits. Documents are dealt into chunks of bounded size. A chunk asks
+for each of its words and pairs once, with its own counts, in blobs of sorted keys, one for each range of keys; the
+range adds up what all chunks have and answers each in the order it asked in. So a word of all documents is one key a
+chunk, no key is hot, nothing is broadcast, and what is shuffled is some seven bytes for each word or pair that a
+chunk has, besides the texts themselves.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closeset.llm.common import materialize, mix64, small_batches
-from closeset.llm.lm_score import MASS, word_rows
+from closeset.llm.common import hash_words, materialize, mix64, pieces, scan_words, small_batches, text_buffers
 
-#: Pseudo-count of a word, unit of summed terms, keys that are broadcast at most (32 bytes each).
-A, UNIT, HEAVY = 0.5, 1e9, 1 << 18
+#: Smoothing mass of the word model in a pair's, pseudo-count of a word.
+MASS, A = 20.0, 0.5
+#: Bytes of text of a chunk, keys that a range is asked for, both about.
+CHUNK, RANGE = 1 << 22, 1 << 20
 START = np.uint64(0x5BD1E9955BD1E995)
-DOCS, WORD, PAIR = 0, 1, 2
-COUNTS = "kind int, key long, w long, b long, t long, d long"
-TERMS = "rid long, key long, kind int, target boolean, n long, m long, length long, doc_id long, ht long, hb long"
+DOCS, BYTES = 1, 2
+TEXTS = ["doc_id", "text", "target", "chunk"]
+BLOBS = "chunk long, range int, blob binary"
+SCORES = "doc_id long, n_tokens long, h_target double, h_background double, score double"
+
+
+def word_rows(col):
+    """Yields (first row, word hashes, row offsets) of a text column, A-Z lower-cased."""
+    raw_all, off_all = text_buffers(col)
+    for i, j in pieces(col):
+        off = off_all[i : j + 1]
+        raw, starts, ends, woff = scan_words(raw_all[off[0] : off[-1]], off - off[0], lower=True)
+        yield i, hash_words(raw, starts, ends), woff
 
 
 def pair_keys(h: np.ndarray, woff: np.ndarray) -> np.ndarray:
@@ -38,76 +48,72 @@ def pair_keys(h: np.ndarray, woff: np.ndarray) -> np.ndarray:
     return mix64(before * np.uint64(0x9E3779B97F4A7C15) + h)
 
 
-def by_row(rows: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(a place, all places, count) of each key of each row."""
-    _, first, at, n = np.unique(mix64(keys ^ mix64(rows.astype(np.uint64) + np.uint64(1))), return_index=True, return_inverse=True, return_counts=True)
-    return first, at, n
+def in_row(rows: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """How often each key occurs in its row."""
+    _, at, n = np.unique(mix64(keys ^ mix64(rows.astype(np.uint64) + np.uint64(1))), return_inverse=True, return_counts=True)
+    return n[at]
 
 
-class Counts:
-    """Columns (w, b, t, d) by key in bounded memory: add() gives back what has to be handed on."""
+def tally(keys: np.ndarray, target: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Keys ascending, how often each occurs, and how often where target holds."""
+    uniq, at, n = np.unique(keys, return_inverse=True, return_counts=True)
+    return uniq, n, np.bincount(at, weights=target, minlength=len(uniq)).astype(np.int64)
 
-    def __init__(self, most: int = 1 << 21):
-        self.parts, self.size, self.most = [], 0, most
 
-    def _merged(self):
-        key, w, *sums = (np.concatenate(x) for x in zip(*self.parts))
-        uniq, first, at = np.unique(key, return_index=True, return_inverse=True)
-        return uniq, w[first], *(np.bincount(at, weights=x, minlength=len(uniq)).astype(np.int64) for x in sums)
+def planes(x: np.ndarray) -> bytes:
+    """Numbers byte by byte, all lowest bytes first: small numbers leave runs of zeros, which shuffles compress away."""
+    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), x.itemsize).T).tobytes()
 
-    def add(self, *part):
-        self.parts.append(part)
-        self.size += len(part[0])
-        if self.size > self.most:
-            self.parts = [self._merged()]
-            self.size = len(self.parts[0][0])
-            if self.size > self.most // 2:
-                return self.take()
-        return None
 
-    def take(self):
-        out = self._merged() if self.parts else None
-        self.parts, self.size = [], 0
-        return out
+def from_planes(blob: bytes, n: int, kind, at: int = 0) -> np.ndarray:
+    width = np.dtype(kind).itemsize
+    return np.ascontiguousarray(np.frombuffer(blob, np.uint8, n * width, at).reshape(width, n).T).view(kind).reshape(n)
 
 
-def count(docs: DataFrame) -> DataFrame:
-    """kind, key, w (a pair's second word), counts in the background and the target, and documents: of docs(text,
-    target). All words, the pairs of two documents or more, and a row of the documents that have words."""
+def ask(keys: np.ndarray, b: np.ndarray, t: np.ndarray) -> bytes:
+    """Ascending keys, as differences, and their counts."""
+    return planes(np.diff(keys, prepend=np.uint64(0))) + planes(b.astype(np.uint32)) + planes(t.astype(np.uint32))
 
-    def run(batches):
-        words, pairs, full = Counts(), Counts(), np.zeros(2, np.int64)
 
-        def send(kind, got):
-            key, w, b, t, d = got
-            return pa.record_batch([pa.array(np.full(len(key), kind, np.int32)), pa.array(key.view(np.int64)), pa.array(w.view(np.int64)), pa.array(b), pa.array(t), pa.array(d)], names=["kind", "key", "w", "b", "t", "d"])
+def asked(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    n = len(blob) // 16
+    return np.cumsum(from_planes(blob, n, np.uint64), dtype=np.uint64), from_planes(blob, n, np.uint32, 8 * n), from_planes(blob, n, np.uint32, 12 * n)
+
+
+def totals(rows: DataFrame) -> dict:
+    """Words, distinct words, and documents that have words, of all and of the target; bytes of text. rows(text, target)."""
+
+    def run(batches):
+        def send(keys, b, t):
+            return pa.record_batch([pa.array(keys.view(np.int64)), pa.array(b), pa.array(t)], names=["key", "b", "t"])
 
+        full, size, held, n = np.zeros(2, np.int64), 0, [], 0
         for batch in batches:
             target = batch.column(1).to_numpy(zero_copy_only=False).astype(bool)
             for i, h, woff in word_rows(batch.column(0)):
-                size = np.diff(woff)
-                rows, mine = np.repeat(np.arange(len(size)), size), target[i : i + len(size)]
-                full += ((size > 0).sum(), ((size > 0) & mine).sum())
-                for kind, tally, keys in ((WORD, words, h), (PAIR, pairs, pair_keys(h, woff))):
-                    first, _, n = by_row(rows, keys)
-                    if got := tally.add(keys[first], h[first], n, n * mine[rows[first]], np.ones_like(n)):
-                        yield send(kind, got)
-        for kind, tally in ((WORD, words), (PAIR, pairs)):
-            if got := tally.take():
-                yield send(kind, got)
-        yield send(DOCS, (np.zeros(1, np.uint64), np.zeros(1, np.uint64), full[:1], full[1:], full[:1]))
-
-    sums = docs.select("text", "target").mapInArrow(run, COUNTS).groupBy("kind", "key").agg(F.min("w").alias("w"), *[F.sum(x).alias(x) for x in "btd"])
-    return materialize(sums.where(f"kind <> {PAIR} or d > 1"), "counts")
-
-
-def _of_words(pairs: DataFrame, words: DataFrame, least: int) -> DataFrame:
-    """pairs with the counts wb, wt of w; those of words of `least` documents or more are broadcast."""
-    words = words.select(F.col("key").alias("w"), F.col("b").alias("wb"), F.col("t").alias("wt"), "d")
-    often = pairs.drop("d").join(F.broadcast(words.where(F.col("d") >= least).drop("d")), "w", "left")
-    columns = ["key", "b", "t", "wb", "wt"]
-    seldom = often.where("wb is null").drop("wb", "wt").join(words.where(F.col("d") < least).drop("d"), "w")
-    return often.where("wb is not null").select(columns).unionByName(seldom.select(columns))
+                count, mine = np.diff(woff), target[i : i + len(woff) - 1]
+                full += ((count > 0).sum(), ((count > 0) & mine).sum())
+                held.append(tally(h, np.repeat(mine, count)))
+                n += len(held[-1][0])
+                if n > 1 << 20:
+                    yield send(*_added(held))
+                    held, n = [], 0
+            size += len(text_buffers(batch.column(0))[0])
+        if held:
+            yield send(*_added(held))
+        yield send(np.array([DOCS, BYTES], np.uint64), np.array([full[0], size]), np.array([full[1], 0]))
+
+    counts = rows.select("text", "target").mapInArrow(run, "key long, b long, t long").groupBy("key").agg(F.sum("b").alias("b"), F.sum("t").alias("t"))
+    word = F.when(~F.col("key").isin(DOCS, BYTES), F.lit(1))
+    of = lambda k, x: F.sum(F.when(F.col("key") == k, F.col(x)))
+    out = counts.agg(F.count(word).alias("v"), F.sum(word * F.col("b")).alias("b"), F.sum(word * F.col("t")).alias("t"), of(DOCS, "b").alias("docs_b"), of(DOCS, "t").alias("docs_t"), of(BYTES, "b").alias("bytes"))
+    return {k: x or 0 for k, x in out.first().asDict().items()}
+
+
+def _added(held):
+    keys, b, t = (np.concatenate(x) for x in zip(*held))
+    uniq, at = np.unique(keys, return_inverse=True)
+    return uniq, *(np.bincount(at, weights=x, minlength=len(uniq)).astype(np.int64) for x in (b, t))
 
 
 def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -122,68 +128,81 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
     small_batches(spark)
     ids = materialize(labels.where("quality = 1 and doc_id is not null").select(F.col("doc_id").cast("long").alias("__id")).distinct(), "targets")
     few = ids.limit(1_000_001).count() <= 1_000_000  # of eight bytes
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = rows.join(F.broadcast(ids) if few else ids, F.col("doc_id") == F.col("__id"), "left").select("doc_id", "text", F.col("__id").isNotNull().alias("target"))
 
-    counts = count(rows)
-    of = {r["kind"]: r for r in counts.groupBy("kind").agg(F.count(F.lit(1)).alias("v"), F.sum("b").alias("b"), F.sum("t").alias("t"), F.sum("d").alias("d")).collect()}
-    if WORD not in of:
-        return rows.select("doc_id", F.lit(0).cast("long").alias("n_tokens"), *[F.lit(None).cast("double").alias(x) for x in ("h_target", "h_background")], F.lit(0.0).alias("score"))
-    least = max(2, -(-sum(r["d"] for k, r in of.items() if k != DOCS) // HEAVY))
-    heavy = counts.where((F.col("kind") != DOCS) & (F.col("d") >= least)).select("key", "b", "t").toArrow()
-    order = np.argsort(keys := heavy["key"].to_numpy().astype(np.int64).view(np.uint64))
-    total, v = {"b": of[WORD]["b"], "t": of[WORD]["t"]}, of[WORD]["v"]
-    shared = spark.sparkContext.broadcast((keys[order], {x: heavy[x].to_numpy()[order].astype(float) for x in "bt"}, total, v, {x: of[DOCS][x] for x in "bt"}))
+    def marked(table: DataFrame) -> DataFrame:
+        return table.join(F.broadcast(ids) if few else ids, F.col("doc_id") == F.col("__id"), "left").withColumn("target", F.col("__id").isNotNull())
 
-    def run(batches):
-        keys, held, total, v, full = shared.value
-        rid = TaskContext.get().partitionId() << 33
-        find = lambda k: (at := np.minimum(np.searchsorted(keys, k), len(keys) - 1), keys[at] == k) if len(keys) else (np.zeros(len(k), np.int64), np.zeros(len(k), bool))
-        for batch in batches:
-            target = batch.column(2).to_numpy(zero_copy_only=False).astype(bool)
-            for i, h, woff in word_rows(batch.column(1)):
-                size, pairs = np.diff(woff), pair_keys(h, woff)
-                rows, mine = np.repeat(np.arange(len(size)), size), target[i : i + len(size)]
-                last = np.zeros(len(h), np.int64)
-                last[woff[1:][size > 0] - 1] = 1
-                one, at1, n1 = by_row(rows, h)
-                two, _, n2 = by_row(rows, pairs)
-                as_context = n1 - np.bincount(at1, weights=last, minlength=len(one)).astype(np.int64)
-                own_word = n1[at1[two]]
-                (p1, in1), (p2, in2), (pw, _) = find(h[one]), find(pairs[two]), find(h[two])
-                sums = {}
-                for x, left in (("b", np.ones(len(size))), ("t", mine.astype(float))):
-                    rest = total[x] - left * size + A * v
-                    r, r2 = rows[one][in1], rows[two][in2]
-                    c = held[x][p1[in1]] - left[r] * n1[in1]
-                    bits = np.bincount(r, weights=as_context[in1] * np.log2(c + MASS) - n1[in1] * np.log2(MASS * (c + A) / rest[r]), minlength=len(size))
-                    c, cw = held[x][p2[in2]] - left[r2] * n2[in2], held[x][pw[in2]] - left[r2] * own_word[in2]
-                    bits -= np.bincount(r2, weights=n2[in2] * np.log2(1 + c * rest[r2] / (MASS * (cw + A))), minlength=len(size))
-                    sums[x] = np.rint((bits + (size > 0) * np.log2(full[x] - left + MASS)) * UNIT).astype(np.int64) * (size > 0)
-                ids = rid + np.arange(len(size))
-                rid += len(size)
-                lone, ltwo, zero = ~in1, ~in2, np.zeros
-                lines = np.concatenate([rows[one][lone], rows[two][ltwo]])
-                k, none = len(lines), pa.nulls(len(lines), pa.int64())
-                names = [f.split()[0] for f in TERMS.split(", ")]
-                light = [ids[lines], np.concatenate([h[one][lone], pairs[two][ltwo]]).view(np.int64), np.repeat(np.array([WORD, PAIR], np.int32), [lone.sum(), ltwo.sum()]), mine[lines], np.concatenate([n1[lone], n2[ltwo]]), np.concatenate([as_context[lone], own_word[ltwo]]), size[lines]]
-                yield pa.record_batch([*map(pa.array, light), none, pa.array(zero(k, np.int64)), pa.array(zero(k, np.int64))], names=names)
-                whole = [ids, mix64(ids.astype(np.uint64)).view(np.int64), np.full(len(ids), DOCS, np.int32), mine, zero(len(ids), np.int64), zero(len(ids), np.int64), size]
-                yield pa.record_batch([*map(pa.array, whole), batch.column(0).slice(i, len(size)), pa.array(sums["t"]), pa.array(sums["b"])], names=names)
-
-    words = counts.where(f"kind = {WORD} and d > 1")
-    light = words.where(F.col("d") < least).select("key", "b", "t", *[F.lit(None).cast("long").alias(x) for x in ("wb", "wt")])
-    light = light.unionByName(_of_words(counts.where((F.col("kind") == PAIR) & (F.col("d") < least)).select("key", "w", "b", "t", "d"), words, least))
-    terms = rows.mapInArrow(run, TERMS).join(light.hint("shuffle_hash"), "key", "left")
-
-    def term(x: str) -> Column:
-        left = F.lit(1.0) if x == "b" else F.col("target").cast("double")
-        rest = F.lit(float(total[x])) - left * F.col("length") + A * v
-        c = F.coalesce(F.col(x) - left * F.col("n"), F.lit(0.0))
-        word = F.col("m") * F.log2(c + MASS) - F.col("n") * F.log2(MASS * (c + A) / rest)
-        pair = -F.col("n") * F.log2(1 + c * rest / (MASS * (F.coalesce(F.col(f"w{x}") - left * F.col("m"), F.lit(0.0)) + A)))
-        return F.when(F.col("kind") == DOCS, F.col(f"h{x}")).otherwise(F.round(F.when(F.col("kind") == WORD, word).otherwise(pair) * UNIT).cast("long"))
-
-    out = terms.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), F.max("length").alias("n_tokens"), F.sum(term("t")).alias("t"), F.sum(term("b")).alias("b"))
-    h = {x: F.when(F.col("n_tokens") > 0, F.round(F.col(x) / (F.col("n_tokens") * UNIT), 6)) for x in "tb"}
-    return out.select("doc_id", "n_tokens", h["t"].alias("h_target"), h["b"].alias("h_background"), F.coalesce(F.round(h["t"] - h["b"], 6), F.lit(0.0)).alias("score"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    total = totals(marked(rows))
+    if not total["v"]:
+        return rows.select("doc_id", F.lit(0).cast("long").alias("n_tokens"), *[F.lit(None).cast("double").alias(x) for x in ("h_target", "h_background")], F.lit(0.0).alias("score"))
+    chunks = max(1, -(-total["bytes"] // CHUNK))
+    bits = max(0, (2 * total["b"] // RANGE).bit_length())  # a range is the keys of so many equal top bits
+    # Dealt by place in the scan, not by content: copies of a text are spread.
+    dealt = marked(rows.withColumn("chunk", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(chunks)))).select(*TEXTS)
+
+    def keys_of(table: pa.Table):
+        """(word keys, counts, target counts), the same of pairs, of all texts of a chunk."""
+        target, parts = table["target"].to_numpy().astype(bool), []
+        for i, h, woff in word_rows(table["text"]):
+            parts.append((h, pair_keys(h, woff), np.repeat(target[i : i + len(woff) - 1], np.diff(woff))))
+        h, p, mine = (np.concatenate(x) for x in zip(*parts))
+        uniq, b, t = (np.concatenate(x) for x in zip(tally(h, mine), tally(p, mine)))
+        order = np.argsort(uniq, kind="stable")
+        return uniq[order], b[order], t[order]
+
+    def starts(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ranges that hold some of the ascending keys, places where they begin and end)."""
+        found, at = np.unique((keys >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(keys), np.int64), return_index=True)
+        return found, np.append(at, len(keys))
+
+    def send(key, table):
+        keys, b, t = keys_of(table)
+        found, at = starts(keys)
+        blobs = [ask(keys[i:j], b[i:j], t[i:j]) for i, j in zip(at[:-1], at[1:])]
+        return pa.table({"chunk": pa.array([key[0].as_py()] * len(blobs), pa.int64()), "range": pa.array(found.astype(np.int32)), "blob": pa.array(blobs, pa.binary())})
+
+    def answer(key, table):
+        all_keys, b, t = zip(*(asked(x.as_py()) for x in table["blob"]))
+        ends = np.cumsum([0, *map(len, all_keys)])
+        _, at = np.unique(np.concatenate(all_keys), return_inverse=True)
+        del all_keys
+        sums = [np.bincount(at, weights=np.concatenate(x)).astype(np.uint64) for x in (b, t)]
+        blobs = [b"".join(planes(x[at[i:j]]) for x in sums) for i, j in zip(ends[:-1], ends[1:])]
+        return pa.table({"chunk": table["chunk"], "range": table["range"], "blob": pa.array(blobs, pa.binary())})
+
+    def judge(key, table, answers):
+        names = ["doc_id", "n_tokens", "h_target", "h_background", "score"]
+        if not table.num_rows:
+            return pa.table([pa.array([], x) for x in (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64())], names=names)
+        keys, _, _ = keys_of(table)
+        _, at = starts(keys)
+        sums = np.zeros((2, len(keys)))
+        for i, (_, blob) in enumerate(sorted(zip(answers["range"].to_pylist(), answers["blob"]), key=lambda x: x[0])):
+            n, blob = at[i + 1] - at[i], blob.as_py()
+            sums[:, at[i] : at[i + 1]] = from_planes(blob, n, np.uint64), from_planes(blob, n, np.uint64, 8 * n)
+        target, out = table["target"].to_numpy().astype(bool), []
+        for i, h, woff in word_rows(table["text"]):
+            size = np.diff(woff)
+            rows, mine = np.repeat(np.arange(len(size)), size), target[i : i + len(size)].astype(float)
+            pairs = pair_keys(h, woff)
+            own, own_pair, word, pair = in_row(rows, h), in_row(rows, pairs), np.searchsorted(keys, h), np.searchsorted(keys, pairs)
+            first = np.zeros(len(h), bool)
+            first[woff[:-1][size > 0]] = True
+            bits = []
+            for x, name in enumerate("bt"):
+                left = mine if x else np.ones(len(size))
+                c = sums[x][word] - left[rows] * own
+                context = np.append(0, c[:-1])
+                context[first] = total[f"docs_{name}"] - left[size > 0]
+                p = (c + A) / (total[name] - left * size + A * total["v"])[rows]
+                p = (sums[x][pair] - left[rows] * own_pair + MASS * p) / (context + MASS)
+                bits.append(np.round(np.bincount(rows, weights=-np.log2(p), minlength=len(size)) / np.maximum(size, 1), 6))
+            b, t = bits
+            none = size == 0
+            out.append(pa.table([table["doc_id"].slice(i, len(size)).combine_chunks(), pa.array(size), pa.array(t, mask=none), pa.array(b, mask=none), pa.array(np.where(none, 0.0, np.round(t - b, 6)))], names=names))
+        return pa.concat_tables(out)
+
+    asks = dealt.groupBy("chunk").applyInArrow(send, BLOBS)
+    answers = asks.groupBy("range").applyInArrow(answer, BLOBS)
+    return dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(judge, SCORES)

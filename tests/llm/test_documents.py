@@ -9,7 +9,7 @@ import pandas as pd
 from closeset import _tokenizer_assets
 import pytest
 
-from closeset.llm import knn_quality, langid, lm_score, minhash, packing, quality_rules, sp_codec
+from closeset.llm import knn_quality, langid, minhash, packing, quality_rules, sp_codec
 
 BPE = _tokenizer_assets.path("byte_bpe_50k.json")
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -231,58 +231,6 @@ def test_crossover_keeps_every_item_once():
         a, b = child, a
 
 
-def test_cross_entropy(docs, labels, odd, empty, spark):
-    got = {r["doc_id"]: r for r in lm_score.score(docs, labels).collect()}
-    lab = {r["doc_id"]: r["quality"] for r in labels.collect()}
-    good, bad = ([got[i]["score"] for i in lab if lab[i] == q] for q in (1, 0))
-    assert np.median(good) < np.median(bad)
-    table = [(r["doc_id"], (r["text"] or "").encode().lower().split()) for r in docs.select("doc_id", "text").collect()]
-    vocab, kind = lm_score.vocabulary(docs)
-    count = collections.Counter(w for _, ws in table for w in ws)
-    assert len(vocab) == min(lm_score.WORDS, sum(c > 1 for c in count.values()))
-    top = [w for w, _ in count.most_common(lm_score.CLASSES)]
-    assert (kind > 0).sum() == lm_score.CLASSES
-    one = next(i for i, ws in table if len(ws) > 30 and lab.get(i) == 1)
-    own = dict(table)[one]
-    # brute force of one document: both models without it
-    least = count[top[-1]]
-    classes = {w for w, c in count.items() if c > least}
-    if len(classes) == lm_score.CLASSES or all(count[w] != least or w in top for w in own):
-        from closeset.llm.common import hash_words
-
-        def h(w):
-            raw = np.frombuffer(w, np.uint8)
-            return int(hash_words(raw, np.array([0]), np.array([len(w)]))[0])
-
-        ids = {int(v): n + 1 for n, v in enumerate(vocab.tolist())}
-        cls = lambda w: int(kind[ids.get(h(w), 0)])
-        cache = {w: (ids.get(h(w), 0), cls(w)) for w in count}
-        start = int(kind.max()) + 1
-        for name, members in (("h_background", [ws for i, ws in table if i != one]), ("h_target", [ws for i, ws in table if i != one and lab.get(i) == 1])):
-            word, pair, left = collections.Counter(), collections.Counter(), collections.Counter()
-            for ws in members:
-                before = start
-                for w in ws:
-                    n, c = cache[w]
-                    word[n] += 1
-                    pair[before, c] += 1
-                    left[before] += 1
-                    before = c
-            of = collections.Counter()
-            for n, c in word.items():
-                of[int(kind[n])] += c
-            total, before, bits = sum(word.values()), start, 0.0
-            for w in own:
-                n, c = cache[w]
-                p = (pair[before, c] + lm_score.MASS * (of[c] + 0.5) / (total + 0.5 * start)) / (left[before] + lm_score.MASS)
-                bits -= np.log2(p * ((word[n] + 0.5) / (of[c] + 0.5 * (kind == 0).sum()) if c == 0 else 1.0))
-                before = c
-            assert abs(bits / len(own) - got[one][name]) < 1e-5
-    rows = {r["doc_id"]: r for r in lm_score.score(odd, labels).collect()}
-    assert rows[1]["n_tokens"] == 0 and rows[1]["h_target"] is None and rows[1]["score"] == 0.0
-    assert lm_score.score(odd, labels.limit(0)).count() == odd.count() and lm_score.score(empty, labels).collect() == []
-
-
 def test_codec(docs, odd, empty):
     import sentencepiece
 
