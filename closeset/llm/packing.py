@@ -3,14 +3,17 @@
 Documents are tokenised once into a small table of pieces. Pieces shorter than a sequence are dealt by a hash
 to shards of bounded size; each shard is evolved on several islands, whose elites move along a ring between
 epochs. A chromosome is a grouping of pieces into sequences: crossover injects whole well-filled sequences of
-one parent into the other, removes the receiver's sequences that repeat a piece, and best-fits the displaced
-pieces. The least filled sequences of all shards then meet in a last round of the same evolution.
+one parent into the other, removes the receiver's sequences that repeat a piece, lets displaced pieces take the place
+of others where they fill a sequence better, and best-fits the rest. The least filled sequences of all shards then meet
+in a last round of the same evolution. Where plain best-fit already meets the bound, there is nothing to evolve;
+compare() tells how often that is.
 """
 
 from __future__ import annotations
 
 import random
 import sys
+from bisect import bisect_right
 
 import numpy as np
 import pandas as pd
@@ -24,6 +27,8 @@ from closeset.llm.common import materialize, small_batches
 CAPACITY = 2048
 SHARD = 8192
 ISLANDS = 2
+#: Least filled sequences of a shard that meet those of other shards in the last round.
+WEAK = 3
 PIECES = "uid long, doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -152,17 +157,58 @@ def crossover(giver, taker, size, capacity: int, rng: random.Random) -> list[lis
     return best_fit(loose, size, kept, capacity)
 
 
+def exchange(bins, loose, size, capacity: int, rng: random.Random, tries: int = 200) -> list[int]:
+    """Swap one or two items of a bin for one or two loose ones that fill it better; what is loose then. Changes bins."""
+    loose = sorted(loose, key=lambda i: (size[i], i))
+    sizes = [size[i] for i in loose]
+    for b in rng.sample(range(len(bins)), min(tries, len(bins))) if loose else []:
+        group = bins[b]
+        room = capacity - sum(size[i] for i in group)
+        some = group[:12]
+        outs = [(size[i], (i,)) for i in group] + [(size[i] + size[j], (i, j)) for x, i in enumerate(some) for j in some[x + 1 :]]
+        gain, leave, enter = 0, (), ()
+        for s, out in outs if room else []:
+            one = bisect_right(sizes, s + room) - 1
+            if one >= 0 and sizes[one] - s > gain:
+                gain, leave, enter = sizes[one] - s, out, (one,)
+            low, high = 0, len(sizes) - 1
+            while low < high and gain < room:
+                both = sizes[low] + sizes[high]
+                if both > s + room:
+                    high -= 1
+                    continue
+                if both - s > gain:
+                    gain, leave, enter = both - s, out, (low, high)
+                low += 1
+            if gain == room:
+                break
+        if gain:
+            new = [loose[k] for k in enter]
+            for k in reversed(enter):
+                del loose[k], sizes[k]
+            bins[b] = [i for i in group if i not in leave] + new
+            for i in leave:
+                k = bisect_right(sizes, size[i])
+                loose.insert(k, i)
+                sizes.insert(k, size[i])
+    return loose
+
+
 def mutate(bins, size, capacity: int, rng: random.Random) -> list[list[int]]:
-    """Empty the least filled bin and a few others, and best-fit their items in a perturbed order."""
+    """Empty the least filled bin and a few others; their items are exchanged for others, and the rest best-fitted."""
     order = sorted(range(len(bins)), key=lambda b: sum(size[i] for i in bins[b]))
     gone = {order[0], *rng.sample(range(len(bins)), min(len(bins), 1 + len(bins) // 50))}
-    return best_fit([i for b in gone for i in bins[b]], size, [list(g) for b, g in enumerate(bins) if b not in gone], capacity)
+    kept = [list(g) for b, g in enumerate(bins) if b not in gone]
+    return best_fit(exchange(kept, [i for b in gone for i in bins[b]], size, capacity, rng), size, kept, capacity)
 
 
-def evolve(size: list[int], capacity: int, seed: int, start: list[list[list[int]]], generations: int = 12, population: int = 4):
-    """Elites, best first. Ends at the bound ceil(sum / capacity), below which no packing exists."""
+def evolve(size: list[int], capacity: int, seed: int, start: list[list[list[int]]], generations: int | None = None, population: int = 4):
+    """Elites, best first. Ends at the bound ceil(sum / capacity), below which no packing exists, or after so many
+    generations (the fewer items, the more)."""
     rng = random.Random(seed)
     bound = -(-sum(size) // capacity)
+    if generations is None:
+        generations = max(12, min(200, 60_000 // max(1, len(size))))
     people = [[list(g) for g in p] for p in start]
     people.append(best_fit(range(len(size)), size, [], capacity))
     rank = lambda p: fitness(p, size, capacity)
@@ -213,7 +259,7 @@ def _epoch(items: DataFrame, elites: DataFrame | None, capacity: int, epoch: int
         if not size:
             return pd.DataFrame(columns=["shard", "island", "place", "n_bins", "bound", "groups"])
         start = [_as_bins(np.frombuffer(g, np.int32)) for g in old["groups"]] if old is not None else []
-        people = evolve(size, capacity, hash((shard, island, epoch)), start)
+        people = evolve(size, capacity, (shard * ISLANDS + island) * 64 + epoch, start)
         bound = -(-sum(size) // capacity)
         return pd.DataFrame([(shard, island, p, len(x), bound, _numbers(x, len(size)).tobytes()) for p, x in enumerate(people)], columns=["shard", "island", "place", "n_bins", "bound", "groups"])
 
@@ -239,11 +285,25 @@ def _placed(items: DataFrame, best: DataFrame, capacity: int) -> DataFrame:
     return items.groupBy("shard").cogroup(best.groupBy("shard")).applyInPandas(run, "uid long, shard long, bin int, offset long, fill long, length long")
 
 
+def deal(items: DataFrame, shard: int = SHARD) -> tuple[DataFrame, int]:
+    """items with the number of their shard, and how many shards there are."""
+    n_shards = max(1, -(-items.count() // shard))
+    return materialize(items.withColumn("shard", F.pmod(F.xxhash64("uid"), F.lit(n_shards))), "items"), n_shards
+
+
+def compare(items: DataFrame, capacity: int = CAPACITY, shard: int = SHARD) -> DataFrame:
+    """shard, n, bound, best_fit, evolved: sequences of each shard by best-fit of falling lengths alone and after an epoch on one island."""
+
+    def run(key, pdf):
+        size = pdf.sort_values("uid")["length"].tolist()
+        return pd.DataFrame([(int(key[0]), len(size), -(-sum(size) // capacity), len(best_fit(range(len(size)), size, [], capacity)), len(evolve(size, capacity, int(key[0]), [])[0]))], columns=["shard", "n", "bound", "best_fit", "evolved"])
+
+    return deal(items, shard)[0].groupBy("shard").applyInPandas(run, "shard long, n long, bound long, best_fit long, evolved long")
+
+
 def pack_lengths(items: DataFrame, capacity: int = CAPACITY, epochs: int = 2, shard: int = SHARD) -> DataFrame:
     """items(uid long, length long below capacity) -> uid, shard, bin, offset."""
-    total = items.count()
-    n_shards = max(1, -(-total // shard))
-    dealt = materialize(items.withColumn("shard", F.pmod(F.xxhash64("uid"), F.lit(n_shards))), "items")
+    dealt, n_shards = deal(items, shard)
     elites = materialize(_epoch(dealt, None, capacity, 0), "elites")
     for epoch in range(1, epochs):
         todo = elites.groupBy("shard").agg(F.min("n_bins").alias("n"), F.max("bound").alias("b")).where("n > b").select("shard")
@@ -253,9 +313,11 @@ def pack_lengths(items: DataFrame, capacity: int = CAPACITY, epochs: int = 2, sh
     placed = materialize(_placed(dealt, best, capacity), "placed")
     if n_shards == 1:
         return placed.select("uid", "shard", "bin", "offset")
-    weak_bins = placed.select("shard", "bin", "fill").distinct().where(F.col("fill") < capacity).groupBy("shard").agg(F.min_by("bin", F.struct("fill", "bin")).alias("bin"))
+    least = F.slice(F.array_sort(F.collect_set(F.struct("fill", "bin"))), 1, WEAK)  # a shard has at most as many bins as items
+    weak_bins = placed.where(F.col("fill") < capacity).groupBy("shard").agg(least.alias("b")).select("shard", F.explode("b.bin").alias("bin"))
+    weak_bins = materialize(weak_bins, "weak")
     weak = placed.join(weak_bins, ["shard", "bin"], "left_semi")
-    n_pools = max(1, -(-n_shards // 256))  # one bin holds at most `capacity` items
+    n_pools = max(1, -(-n_shards // 64))  # one bin holds at most `capacity` items
 
     def repack(key, pdf):
         pdf = pdf.sort_values("uid").reset_index(drop=True)
