@@ -1,9 +1,10 @@
 """Quality by nearest-neighbour voting over latent-semantic vectors.
 
-A bounded sample of labelled rows is embedded on the driver: hashed words and marks, weighted by inverse document
-frequency, reduced by a randomised singular value decomposition. The sample's vectors and labels are broadcast;
-every document is projected and compared with all of them by blocked exact cosine products, and the labels of
-its nearest are weighted by similarity.
+A text's terms are its words, pairs of words, and pairs of word shapes (runs of small letters, capitals and digits
+shrink to one each, other signs stay), hashed and weighted by inverse document frequencies that are counted over all
+documents. A bounded sample of labelled rows is embedded on the driver by a randomised singular value decomposition.
+The sample's vectors and labels are broadcast; every document is projected and compared with all of them by blocked
+exact cosine products, and the labels of its nearest are weighted by similarity.
 """
 
 from __future__ import annotations
@@ -13,45 +14,70 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closeset.llm.common import hash_words, pieces, scan_words, small_batches, text_buffers
+from closeset.llm.common import hash_words, mix64, pieces, scan_words, small_batches, text_buffers
 
-#: Hashed terms, latent dimensions, neighbours, bound of the labelled sample, similarity's power in a vote.
-TERMS, RANK, NEIGHBOURS, SAMPLE, SHARP = 4096, 48, 15, 6000, 8
+#: Buckets of hashed terms (words, pairs of words, pairs of shapes), latent dimensions, neighbours, bound of the labelled
+#: sample, similarity's power in a vote.
+KINDS, RANK, NEIGHBOURS, SAMPLE, SHARP = (1024, 1024, 2048), 48, 15, 6000, 8
+TERMS = sum(KINDS)
 THRESHOLD = 0.3
-#: Terms besides words: how words begin, end and repeat (fixed classes of bytes).
-CLASSES = 27
 
 
-def term_rows(col, terms: int = TERMS):
-    """Yields (first row, log-scaled term frequencies): words in [CLASSES, terms), classes of word forms below."""
+def shapes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A hash of each word's shape: a for small letters and bytes beyond ASCII, A for capitals, 0 for digits, a run of
+    one kind once; other signs stand for themselves."""
+    kind = np.arange(256, dtype=np.uint8)
+    kind[65:91], kind[97:123], kind[48:58], kind[128:] = 65, 97, 48, 97
+    c = kind[raw]
+    keep = np.ones(len(c), bool)
+    keep[1:] = c[1:] != c[:-1]
+    keep[starts] = True
+    step = np.zeros(len(c) + 1, np.int64)
+    step[starts] += 1
+    np.subtract.at(step, ends, 1)
+    keep &= np.cumsum(step)[:-1] > 0
+    at = np.concatenate([[0], np.cumsum(keep)])
+    return hash_words(c[keep], at[starts], at[ends])
+
+
+def term_rows(col, kinds=KINDS):
+    """Yields (first row, log-scaled term frequencies) of a text column; a kind of no buckets is left out."""
     raw_all, off_all = text_buffers(col)
+    lower = np.arange(256, dtype=np.uint8)
+    lower[65:91] += 32
+    width = sum(kinds)
     for i, j in pieces(col):
         off = off_all[i : j + 1]
         raw, starts, ends, woff = scan_words(raw_all[off[0] : off[-1]], off - off[0], lower=False)
         n = j - i
         rows = np.repeat(np.arange(n), np.diff(woff))
-        out = np.zeros((n, terms), np.float32)
-        if len(starts):
-            lower = np.arange(256, dtype=np.uint8)
-            lower[65:91] += 32
-            h = hash_words(lower[raw], starts, ends)
-            again = np.zeros(len(h), bool)
-            again[1:] = (h[1:] == h[:-1]) & (rows[1:] == rows[:-1])
-            place, count = np.unique(rows * terms + CLASSES + (h % np.uint64(terms - CLASSES)).astype(np.int64), return_counts=True)
-            out.reshape(-1)[place] = count
-            size = ends - starts
-            last, head = raw[ends - 1], raw[starts]
-            mark = lambda b: ((b > 32) & (b < 48)) | ((b > 57) & (b < 65)) | ((b > 90) & (b < 97)) | ((b > 122) & (b < 127))
-            upper = lambda b: (b >= 65) & (b <= 90)
-            usual = np.isin(last, np.frombuffer(b".,;:?'\")", np.uint8))
-            total = np.maximum(np.diff(woff), 1)
-            facts = [mark(last) & ~usual, mark(head), (size == 1) & mark(head), usual, upper(head), upper(head) & upper(raw[np.minimum(starts + 1, ends - 1)]) & (size > 1), (raw[starts] >= 48) & (raw[starts] <= 57), size > 12, again]
-            for c, f in enumerate(facts):
-                share = np.bincount(rows, weights=f, minlength=n) / total
-                for level in range(3):  # a share in three coarse steps
-                    out[:, 3 * c + level] = np.clip(share * (2, 6, 20)[level], 0, 1) * 8
-        np.log1p(out, out=out)
-        yield i, out
+        h = hash_words(lower[raw], starts, ends)
+        pair = lambda x: mix64(x[:-1] * np.uint64(0x9E3779B97F4A7C15) + x[1:])
+        inner = np.flatnonzero(rows[1:] == rows[:-1])
+        places, first = [], 0
+        for size, of, terms in zip(kinds, (rows, rows[1:][inner], rows[1:][inner]), (lambda: h, lambda: pair(h)[inner], lambda: pair(shapes(raw, starts, ends))[inner])):
+            if size and len(of):
+                places.append(of * width + first + (terms() % np.uint64(size)).astype(np.int64))
+            first += size
+        count = np.bincount(np.concatenate(places), minlength=n * width) if places else np.zeros(n * width)
+        yield i, np.log1p(count.astype(np.float32)).reshape(n, width)
+
+
+def frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
+    """How many documents hold each term, of all rows of docs(text), and how many rows there are."""
+
+    def run(batches):
+        held = np.zeros(TERMS + 1, np.int64)
+        for batch in batches:
+            for _, x in term_rows(batch.column(0)):
+                held[:TERMS] += (x > 0).sum(axis=0)
+                held[TERMS] += len(x)
+        yield pa.record_batch([pa.array(np.arange(TERMS + 1, dtype=np.int32)), pa.array(held)], names=["term", "n"])
+
+    got = docs.select(F.col("text").cast("string")).mapInArrow(run, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(TERMS + 1)
+    out[got["term"]] = got["n"]
+    return out[:TERMS], int(out[TERMS])
 
 
 def project(x: np.ndarray, model: dict) -> np.ndarray:
@@ -63,14 +89,14 @@ def project(x: np.ndarray, model: dict) -> np.ndarray:
     return z / np.where(norm > 0, norm, 1)
 
 
-def fit_rows(columns, values, labels, rank: int = RANK, seed: int = 5) -> dict:
-    """The model of a labelled sample, given as sparse term rows: term weights, basis, unit vectors, labels, prior."""
+def fit_rows(columns, values, labels, held: np.ndarray, total: int, rank: int = RANK, seed: int = 5) -> dict:
+    """The model of a labelled sample, given as sparse term rows, where `held` of `total` documents have each term:
+    term weights, basis, unit vectors, labels, prior."""
     x = np.zeros((len(columns), TERMS), np.float32)
     for r, (c, v) in enumerate(zip(columns, values)):
         x[r, c] = v
     labels = np.asarray(labels, np.float32)
-    weight = np.log((1 + len(x)) / (1 + (x > 0).sum(axis=0))).astype(np.float32) + 0.1
-    weight[:CLASSES] = 2.0
+    weight = np.log((1 + total) / (1 + held)).astype(np.float32)
     a = x * weight
     norm = np.linalg.norm(a, axis=1, keepdims=True)
     a /= np.where(norm > 0, norm, 1)
@@ -121,7 +147,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict:
 
     got = rows.select("doc_id", "text", "quality").mapInArrow(vectors, "doc_id long, quality int, c array<short>, v array<float>").toPandas().sort_values("doc_id")
     got = got.drop_duplicates("doc_id")
-    return fit_rows(got["c"].tolist(), got["v"].tolist(), got["quality"].to_numpy())
+    return fit_rows(got["c"].tolist(), got["v"].tolist(), got["quality"].to_numpy(), *frequencies(docs))
 
 
 def score(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:

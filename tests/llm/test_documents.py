@@ -217,6 +217,24 @@ def test_packing_over_shards(spark):
     assert got.groupby(["shard", "bin"])["length"].sum().max() <= 2048
 
 
+def test_evolution_beats_best_fit():
+    """Lengths for which best-fit of falling lengths needs one sequence more than the optimum."""
+    for size, capacity, optimum in (([6, 6, 5, 5, 5, 4, 4, 4, 3, 3, 3, 2], 10, 5), ([3, 3, 2, 2, 2, 2], 7, 2), ([44, 40, 30, 30, 26, 20, 10], 100, 2)):
+        assert sum(size) <= optimum * capacity and len(packing.best_fit(range(len(size)), size, [], capacity)) == optimum + 1
+        best = packing.evolve(size, capacity, 1, [])[0]
+        assert sorted(i for g in best for i in g) == list(range(len(size)))
+        assert len(best) == optimum and all(sum(size[i] for i in g) <= capacity for g in best)
+
+
+def test_evolution_of_shards(spark):
+    """Three of thirty shards and more keep fewer sequences by evolution than by best-fit; none keeps more."""
+    rng = np.random.default_rng(11)
+    items = spark.createDataFrame([(i, int(x)) for i, x in enumerate(rng.integers(200, 900, 900))], "uid long, length long")
+    rows = packing.compare(items, 2048, 30).collect()
+    assert sum(r["n"] for r in rows) == 900 and all(r["bound"] <= r["evolved"] <= r["best_fit"] for r in rows)
+    assert sum(r["evolved"] < r["best_fit"] for r in rows) >= 3
+
+
 def test_crossover_keeps_every_item_once():
     import random
 
@@ -276,7 +294,7 @@ def test_neighbour_votes(docs, labels, odd, empty):
     rows = knn_quality.score(docs, labels).join(labels, "doc_id").collect()
     for held in (True, False):
         part = [r for r in rows if r["held_out"] == held]
-        assert sum(r["predicted"] == r["quality"] for r in part) >= 0.85 * len(part)
+        assert sum(r["predicted"] == r["quality"] for r in part) >= 0.9 * len(part)
     for r in rows:
         assert r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) and 0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3)
     got = knn_quality.score(odd, labels).collect()
@@ -284,6 +302,45 @@ def test_neighbour_votes(docs, labels, odd, empty):
     assert knn_quality.score(odd, labels.limit(0)).count() == odd.count() and knn_quality.score(empty, labels).collect() == []
 
 
+def test_terms_by_hand(docs, odd):
+    """Words, pairs and shapes against plain counts of strings: as many distinct terms where buckets are many."""
+    import pyarrow as pa
+
+    def shape(w):
+        w = "".join("a" if "a" <= c <= "z" or c > "\x7f" else "A" if "A" <= c <= "Z" else "0" if "0" <= c <= "9" else c for c in w)
+        return "".join(c for c, before in zip(w, " " + w) if c != before)
+
+    texts = [r["text"] for r in docs.limit(30).collect()] + ["", "Ab1 ab1 AB-- x.", None, "one", "é É ## ###", "a  b\ta b"]
+    for kind in range(3):
+        kinds = tuple(1 << 16 if k == kind else 0 for k in range(3))
+        got = np.concatenate([x for _, x in knn_quality.term_rows(pa.array(texts, pa.string()), kinds)])
+        for row, t in zip(got, texts):
+            w = re.findall("[^\x20\x09-\x0d]+", t or "")
+            low = [re.sub("[A-Z]+", lambda m: m[0].lower(), x) for x in w]
+            forms = [shape(x) for x in w]
+            want = collections.Counter(low if kind == 0 else zip(low, low[1:]) if kind == 1 else zip(forms, forms[1:]))
+            found = sorted(np.rint(np.expm1(row[row > 0])).astype(int))
+            assert sum(found) == sum(want.values()) and len(want) * 0.97 - 1 <= len(found) <= len(want)
+    held, total = knn_quality.frequencies(odd)
+    rows = np.concatenate([x for _, x in knn_quality.term_rows(pa.array([r["text"] for r in odd.select("text").collect()], pa.string()))])
+    assert total == odd.count() and (held == (rows > 0).sum(axis=0)).all()
+
+
+def test_embedding_against_a_full_decomposition():
+    """Projections on the randomised basis have the lengths of those on the exact leading singular vectors."""
+    rng = np.random.default_rng(12)
+    centre = rng.random((6, knn_quality.TERMS)) < 0.02
+    x = np.stack([np.where(centre[i % 6], rng.integers(1, 4, knn_quality.TERMS), 0) + (rng.random(knn_quality.TERMS) < 0.005) for i in range(200)]).astype(np.float32)
+    at = [np.flatnonzero(r) for r in x]
+    held = (x > 0).sum(axis=0)
+    model = knn_quality.fit_rows(at, [r[a] for r, a in zip(x, at)], np.arange(200) % 2, held, 200, rank=6)
+    a = x * np.log(201 / (1 + held))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    exact = np.linalg.norm(a @ np.linalg.svd(a, full_matrices=False)[2][:6].T, axis=1)
+    assert np.allclose(np.linalg.norm(a @ model["basis"], axis=1), exact, atol=0.02)
+    assert np.allclose(np.linalg.norm(model["vectors"], axis=1), 1, atol=1e-5)
+
+
 def test_votes_against_brute_force():
     rng = np.random.default_rng(8)
     known = rng.normal(size=(300, 6))
