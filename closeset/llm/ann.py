@@ -1,9 +1,10 @@
 """Nearest neighbours by learned partitions.
 
-A bounded sample gives a neighbour graph, which is cut into balanced parts; a small softmax classifier learns
-the part of a vector. Every row is indexed under its most probable part. A query is routed to its most probable
-parts until enough probability is covered, and all rows there are reranked by exact distance in double precision.
-Parts are dealt out in blocks of bounded size, so no part, however full, is gathered by one task.
+A bounded sample gives a neighbour graph, which is cut into balanced parts; a small softmax classifier learns from it
+in which parts a vector's neighbours lie. Every row is indexed under its most probable part. A query is routed to its
+most probable parts until enough probability is covered, and all rows there are reranked by exact distance in double
+precision. A part's rows and the queries sent to it are dealt out in tiles of bounded size, so neither a full part nor
+a popular one is gathered by one task.
 """
 
 from __future__ import annotations
@@ -17,10 +18,9 @@ from pyspark.sql import Window
 
 from closeset.llm.common import materialize, small_batches
 
-#: Rows of the sample at most (about), neighbours in its graph, rows a part is meant to hold, parts at most,
-#: probability that a query's parts must cover, rows of a block.
-WARMTH = 2.0  # the classifier is surer of itself than it should be off its sample
-SAMPLE, DEGREE, PART, PARTS, COVER, BLOCK = 12_000, 10, 1_500, 256, 0.97, 8_192
+#: Rows of the sample at least (about) and for each part, neighbours in its graph, rows a part is meant to hold, parts at
+#: most, probability that a query's parts must cover, rows of a tile, queries of a tile.
+SAMPLE, FOR_PART, DEGREE, PART, PARTS, COVER, BLOCK, ASKS = 12_000, 12, 10, 300, 4_096, 0.94, 8_192, 8_192
 
 
 def neighbour_graph(x: np.ndarray, k: int) -> np.ndarray:
@@ -60,34 +60,34 @@ def bisect(x: np.ndarray, rows: np.ndarray, edges: np.ndarray, sweeps: int = 12)
     return side
 
 
-def partition(x: np.ndarray, parts: int) -> np.ndarray:
+def partition(x: np.ndarray, parts: int, edges: np.ndarray) -> np.ndarray:
     """A part of [0, parts) for each row: recursive balanced bisection of the neighbour graph; parts is a power of two."""
     label = np.zeros(len(x), np.int64)
     if parts == 1 or len(x) < 2 * parts:
         return label
-    edges = neighbour_graph(x, min(DEGREE, len(x) - 1))
     for _ in range(parts.bit_length() - 1):
         new = np.zeros(len(x), np.int64)
-        for p in np.unique(label):
-            rows = np.flatnonzero(label == p)
+        order = np.argsort(label, kind="stable")
+        for rows in np.split(order, np.flatnonzero(np.diff(label[order])) + 1):
             new[rows] = bisect(x, rows, edges)
         label = 2 * label + new
     return label
 
 
 def probabilities(x: np.ndarray, model: dict) -> np.ndarray:
-    z = ((x - model["mean"]) @ model["w"] + model["b"]).astype(np.float64) / WARMTH
+    z = ((x - model["mean"]) @ model["w"] + model["b"]).astype(np.float64)
     z -= z.max(axis=1, keepdims=True)
     p = np.exp(z)
     return p / p.sum(axis=1, keepdims=True)
 
 
-def classifier(x: np.ndarray, label: np.ndarray, parts: int, epochs: int = 40, seed: int = 3) -> dict:
-    """A linear softmax from vectors to parts, by mini-batch gradient steps with momentum."""
+def classifier(x: np.ndarray, label: np.ndarray, edges: np.ndarray, parts: int, epochs: int = 30, seed: int = 3) -> dict:
+    """A linear softmax from a vector to the parts of its neighbours and itself, by mini-batch gradient steps with momentum."""
     rng = np.random.default_rng(seed)
     mean = x.mean(axis=0) if len(x) else np.zeros(x.shape[1])
     scale = float(np.sqrt(((x - mean) ** 2).sum(axis=1).mean())) if len(x) else 1.0
     z = (x - mean) / (scale or 1.0)
+    around = np.concatenate([label[:, None], label[edges]], axis=1) if parts > 1 else label[:, None]
     w, b = np.zeros((x.shape[1], parts)), np.zeros(parts)
     mw, mb = np.zeros_like(w), np.zeros_like(b)
     for epoch in range(epochs if parts > 1 else 0):
@@ -98,7 +98,7 @@ def classifier(x: np.ndarray, label: np.ndarray, parts: int, epochs: int = 40, s
             p = z[at] @ w + b
             p = np.exp(p - p.max(axis=1, keepdims=True))
             p /= p.sum(axis=1, keepdims=True)
-            p[np.arange(len(at)), label[at]] -= 1
+            np.subtract.at(p, (np.arange(len(at))[:, None], around[at]), 1 / around.shape[1])
             mw = 0.9 * mw + z[at].T @ p / len(at)
             mb = 0.9 * mb + p.mean(axis=0)
             w -= rate * mw
@@ -118,16 +118,19 @@ def matrix(col: pa.Array) -> np.ndarray:
 
 
 def fit(rows: DataFrame, total: int) -> dict:
-    """The classifier, from about SAMPLE distinct vectors chosen by a hash of the vector."""
-    share = min(1.0, SAMPLE / max(total, 1))
-    some = rows.where(F.pmod(F.xxhash64("v"), F.lit(1 << 30)) < int(share * (1 << 30))).limit(2 * SAMPLE).toPandas()
-    x = np.array(some.sort_values("id")["v"].tolist(), np.float64)
+    """The classifier, from a sample of distinct vectors chosen by a hash of the vector; the more parts, the larger."""
     parts = 1 << max(0, min(PARTS, -(-total // PART)).bit_length() - 1)
+    size = max(SAMPLE, FOR_PART * parts)
+    share = min(1.0, size / max(total, 1))
+    some = rows.where(F.pmod(F.xxhash64("v"), F.lit(1 << 30)) < int(share * (1 << 30)))
+    some = some.orderBy(F.xxhash64("v"), "id").limit(2 * size).toPandas()  # a bound: share gives about half as many
+    x = np.array(some.sort_values("id")["v"].tolist(), np.float64)
     while parts > 1 and len(x) < 8 * parts:
         parts //= 2
     if not len(x):
         x = np.zeros((0, 1))
-    return {**classifier(x, partition(x, parts), parts), "parts": parts}
+    edges = neighbour_graph(x, min(DEGREE, len(x) - 1)) if parts > 1 else None
+    return {**classifier(x, partition(x, parts, edges), edges, parts), "parts": parts}
 
 
 def _by_part(rows: DataFrame, model, cover: float | None, sizes: np.ndarray | None = None, least: int = 0) -> DataFrame:
@@ -178,11 +181,16 @@ def nearest(table: DataFrame, queries: DataFrame, k: int = 10, vector: str = "em
     for part, n in indexed.groupBy("part").count().collect():  # at most PARTS rows
         sizes[part] = n
     asked = usable(queries, vector).where(F.size("v") == width).distinct()
-    sent = _by_part(asked, shared, cover, sizes, 2 * k + 2)
+    sent = materialize(_by_part(asked, shared, cover, sizes, 2 * k + 2), "asked")
+    asks = np.zeros(model["parts"], np.int64)
+    for part, n in sent.groupBy("part").count().collect():  # at most PARTS rows
+        asks[part] = n
 
-    blocks = F.array(*[F.lit(int(max(1, -(-n // BLOCK)))) for n in sizes])
-    rows = indexed.withColumn("block", F.pmod(F.xxhash64("id"), blocks[F.col("part")]).cast("int"))
-    sent = sent.withColumn("block", F.explode(F.sequence(F.lit(0), blocks[F.col("part")] - 1)))
+    # A tile is a block of a part's rows and a block of the queries sent to it.
+    blocks, turns = (F.array(*[F.lit(int(max(1, -(-n // most)))) for n in x])[F.col("part")] for x, most in ((sizes, BLOCK), (asks, ASKS)))
+    deal, every = lambda n: F.pmod(F.xxhash64("id"), n).cast("int"), lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    rows = indexed.withColumn("block", deal(blocks)).withColumn("turn", every(turns))
+    sent = sent.withColumn("turn", deal(turns)).withColumn("block", every(blocks))
 
     def rerank(q: pd.DataFrame, c: pd.DataFrame) -> pd.DataFrame:
         if not len(q) or not len(c):
@@ -204,7 +212,7 @@ def nearest(table: DataFrame, queries: DataFrame, k: int = 10, vector: str = "em
                 out += [(asks[i + r], ids[at[j]], exact[j]) for j in best]
         return pd.DataFrame(out, columns=["query_id", "vec_id", "score"])
 
-    found = sent.groupBy("part", "block").cogroup(rows.groupBy("part", "block")).applyInPandas(rerank, "query_id long, vec_id long, score double")
+    found = sent.groupBy("part", "block", "turn").cogroup(rows.groupBy("part", "block", "turn")).applyInPandas(rerank, "query_id long, vec_id long, score double")
     best = found.groupBy("query_id", "vec_id").agg(F.min("score").alias("score"))
     best = best.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))).where(F.col("rank") <= k)
     return best.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

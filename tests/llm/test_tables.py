@@ -22,6 +22,7 @@ def test_ann_recall(spark, sf):
 def test_ann_recall_over_parts(spark, monkeypatch):
     monkeypatch.setattr(ann, "PART", 100)
     monkeypatch.setattr(ann, "BLOCK", 64)
+    monkeypatch.setattr(ann, "ASKS", 8)
     rng = np.random.default_rng(1)
     centres = rng.normal(size=(20, 16))
     x = centres[rng.integers(0, 20, 3000)] + 0.4 * rng.normal(size=(3000, 16))
@@ -34,6 +35,19 @@ def test_ann_recall_over_parts(spark, monkeypatch):
     assert all(abs(score[q, v] - s) < 1e-12 for q, v, s in zip(got["query_id"], got["vec_id"], got["score"]) if (q, v) in score)
 
 
+def test_ann_tiles_lose_nothing(spark, monkeypatch):
+    """All parts probed, blocks of rows and of queries: the exact answer."""
+    monkeypatch.setattr(ann, "PART", 60)
+    monkeypatch.setattr(ann, "BLOCK", 16)
+    monkeypatch.setattr(ann, "ASKS", 5)
+    rng = np.random.default_rng(2)
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(rng.normal(size=(500, 8)))], "vec_id long, embedding array<float>")
+    asked = table.where("vec_id % 3 = 0")
+    got, want = ann.nearest(table, asked, cover=1.1).toPandas(), ann.exact_nearest(table, asked)
+    key = lambda df: sorted(zip(df["query_id"], df["rank"], df["vec_id"]))
+    assert key(got) == key(want)
+
+
 def test_ann_odd(spark):
     rows = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [1.0, 0.0]), (4, [0.0, 0.0]), (5, None), (6, [float("nan"), 1.0]), (7, [None, 1.0]), (8, [float("inf"), 1.0]), (9, [0.0, 1.0]), (9, [0.0, 1.0]), (None, [1.0, 1.0]), (10, [1.0]), (11, [1.0, 2.0, 3.0])]
     table = spark.createDataFrame([(*r, 5) for r in rows], "vec_id long, embedding array<float>, rank int")
