@@ -1,7 +1,7 @@
 """Language identification by Bayesian fusion of evidence.
 
-The text gives log likelihoods of hashed byte trigrams and words per language; a declared language, the suffix of
-an address and the host's prior are further, independent evidence. Host priors are smoothed towards the suffix's
+The text gives log likelihoods of hashed byte trigrams and words per language, and under noise (all features alike); a
+declared language, the suffix of an address and the host's prior are further, independent evidence. Host priors are smoothed towards the suffix's
 and those towards all rows', and come from one grouped aggregation of text posteriors over all rows.
 """
 
@@ -20,6 +20,8 @@ from closeset.llm.common import fresh, hash_words, materialize, pieces, scan_wor
 BUCKETS, SAMPLE, TEMPER, HOST_PSEUDO, SUFFIX_PSEUDO, DECLARED = 1 << 15, 1500, 0.05, 50.0, 50.0, 0.9
 #: A row is rejected under this posterior, and where its text gives fewer letters than this.
 LEAST_POSTERIOR, LEAST_LETTERS = 0.5, 2
+#: Languages with a class of their own, at most (a quarter of a megabyte each); the texts of all others train one class.
+LANGUAGES, OTHER = 256, "other"
 #: Fixed: address suffixes that speak for a language.
 SUFFIX_LANGUAGE = {"de": "de", "at": "de", "fr": "fr", "es": "es", "mx": "es", "ar": "es", "uk": "en", "us": "en", "au": "en", "ie": "en", "it": "it", "pt": "pt", "br": "pt", "nl": "nl", "pl": "pl"}
 
@@ -40,38 +42,42 @@ def features(col):
         rows = np.repeat(np.arange(j - i), np.diff(woff))
         words = BUCKETS + (hash_words(raw, starts, ends) % np.uint64(BUCKETS)).astype(np.int64)
         padded = np.concatenate([raw, np.full(2, 32, np.uint8)]).astype(np.uint32)
-        tri = (padded[:-2] << 16) | (padded[1:-1] << 8) | padded[2:]
         at = np.flatnonzero((padded[:-2] != 32) & (padded[1:-1] != 32))
         tri_rows = np.searchsorted(off, at, "right") - 1
-        tri_bucket = ((tri[at] * np.uint32(2654435761)) >> np.uint32(17)).astype(np.int64)
+        end = off[tri_rows + 1]
+        at, tri_rows, end = (x[at + 1 < end] for x in (at, tri_rows, end))  # none runs into the next row
+        tri = (padded[at] << 16) | (padded[at + 1] << 8) | np.where(at + 2 < end, padded[at + 2], 32).astype(np.uint32)
+        tri_bucket = ((tri * np.uint32(2654435761)) >> np.uint32(17)).astype(np.int64)
         yield i, np.concatenate([tri_rows, rows]), np.concatenate([tri_bucket, words]), letters
 
 
 def train(docs: DataFrame, text: str, language: str, sample: int = SAMPLE) -> dict:
-    """Languages (ascending) and log likelihoods by bucket, from a bounded sample of rows with a language.
+    """Languages (ascending, OTHER last if there are more than LANGUAGES) and log likelihoods by bucket, from a bounded
+    sample of rows with a language.
 
-    About `sample` rows of each language with equal chances by a hash of the text; repeats of a text count once in a task.
-    At most 64 languages, the most frequent: others are not told apart from 'other' text.
+    About `sample` different texts of each language with equal chances by a hash of the text; repeats of a text under one
+    language count once. Null or blank texts and languages train nothing; without any there are no languages.
     """
     rows = docs.select(F.col(text).cast("string").alias("t"), F.col(language).cast("string").alias("l")).where("t is not null and l is not null and l <> ''")
-    sizes = rows.groupBy("l").count().orderBy(F.desc("count"), "l").limit(64).toPandas()
-    langs = sorted(sizes["l"])
+    found = rows.groupBy("l").count().orderBy(F.desc("count"), "l").limit(LANGUAGES + 1).toPandas()
+    sizes = dict(zip(found["l"][:LANGUAGES], found["count"][:LANGUAGES]))
+    langs = sorted(sizes)
     if not langs:
-        return {"langs": [], "table": np.zeros((2 * BUCKETS, 0), np.float32)}
-    share = F.create_map(*[x for n, c in zip(sizes["l"], sizes["count"]) for x in (F.lit(n), F.lit(int(min(1.0, sample / c) * (1 << 30))))])
+        return {"langs": [], "table": np.zeros((2 * BUCKETS, 1), np.float32)}
+    if len(found) > LANGUAGES:
+        rows = rows.withColumn("l", F.when(F.col("l").isin(langs), F.col("l")).otherwise(OTHER))
+        sizes[OTHER] = rows.where(F.col("l") == OTHER).count()
+        langs = [x for x in langs if x != OTHER] + [OTHER]
+    share = F.create_map(*[x for n in langs for x in (F.lit(n), F.lit(int(min(1.0, sample / sizes[n]) * (1 << 30))))])
     number = F.create_map(*[x for i, n in enumerate(langs) for x in (F.lit(n), F.lit(i))])
-    some = rows.where(F.col("l").isin(langs) & (F.pmod(F.xxhash64("t"), F.lit(1 << 30)) <= share[F.col("l")])).select("t", number[F.col("l")].alias("n"))
+    some = rows.where(F.pmod(F.xxhash64("t"), F.lit(1 << 30)) <= share[F.col("l")]).select("t", number[F.col("l")].alias("n")).distinct()
 
     def count(batches):
         total = np.zeros((len(langs), 2 * BUCKETS), np.int64)
-        seen = set()
         for batch in batches:
             lang = batch.column(1).to_numpy(zero_copy_only=False)
-            for i, rows, bucket, letters in features(batch.column(0)):
-                digest = [hash(x.as_py()) for x in batch.column(0).slice(i, len(letters))]
-                new = np.array([d not in seen and not seen.add(d) for d in digest])
-                ok = new[rows]
-                np.add.at(total, (lang[i + rows[ok]], bucket[ok]), 1)
+            for i, rows, bucket, _ in features(batch.column(0)):
+                np.add.at(total, (lang[i + rows], bucket), 1)
         for n in range(len(langs)):
             at = np.flatnonzero(total[n])
             if len(at):
@@ -84,20 +90,21 @@ def train(docs: DataFrame, text: str, language: str, sample: int = SAMPLE) -> di
 
 
 def likelihoods(counts: np.ndarray) -> np.ndarray:
-    """Log probabilities (bucket, language) of both kinds of feature, smoothed by half a count and centred on the
-    mean of the languages, so that a feature unknown to all says nothing."""
-    out = np.empty(counts.shape)
+    """Log probabilities (bucket, language and at last noise) of both kinds of feature, smoothed by half a count and
+    centred on the mean of the languages, so that a feature unknown to all tells no language from another."""
+    out = np.empty((len(counts) + 1, counts.shape[1]))
     for part in (slice(0, BUCKETS), slice(BUCKETS, 2 * BUCKETS)):
         c = counts[:, part] + 0.5
-        out[:, part] = np.log(c / c.sum(axis=1, keepdims=True))
+        out[:-1, part] = np.log(c / c.sum(axis=1, keepdims=True))
         unknown = counts[:, part].sum(axis=0) == 0
-        out[:, part][:, unknown] = 0
-    out -= out.mean(axis=0, keepdims=True)
+        out[:-1, part][:, unknown] = out[:-1, part][:, unknown].mean(axis=0)
+    out[-1] = -np.log(BUCKETS)
+    out -= out[:-1].mean(axis=0, keepdims=True)
     return np.ascontiguousarray(out.T.astype(np.float32))
 
 
 def text_evidence(model: dict, spark):
-    """A pandas UDF: text -> [letters, log likelihood of each language, tempered]; rows keep their other columns in the JVM."""
+    """A pandas UDF: text -> [letters, log likelihood of each language and of noise, tempered]; rows keep their other columns in the JVM."""
     shared = spark.sparkContext.broadcast(model)
 
     @F.pandas_udf("array<double>")
@@ -106,7 +113,7 @@ def text_evidence(model: dict, spark):
         n = table.shape[1]
         out = []
         for _, rows, bucket, letters in features(pa.array(text, pa.string(), from_pandas=True)):
-            ll = np.stack([np.bincount(rows, weights=table[bucket, k], minlength=len(letters)) for k in range(n)], axis=1) if n else np.zeros((len(letters), 0))
+            ll = np.stack([np.bincount(rows, weights=table[bucket, k], minlength=len(letters)) for k in range(n)], axis=1)
             out += np.round(np.concatenate([letters[:, None], TEMPER * ll], axis=1), 6).tolist()
         return pd.Series(out, index=text.index)
 
@@ -143,8 +150,9 @@ def host_priors(rows: DataFrame, n: int) -> DataFrame:
 def identify(rows: DataFrame, model: dict, text: str, declared: str | None = None, suffix: Column | None = None, host: Column | None = None) -> DataFrame:
     """rows with a struct `__lid` of language, posterior, letters, accepted.
 
-    Null or blank text, or text of fewer than LEAST_LETTERS letters, has no language ('und') and is rejected, as
-    is a row whose best language has a posterior under LEAST_POSTERIOR. Ties go to the first language. A null or
+    Null or blank text, text of fewer than LEAST_LETTERS letters, and text that noise explains better than any language
+    have no language ('und') and are rejected; so is a row whose best language has a posterior under LEAST_POSTERIOR.
+    Ties go to the first language. A null or
     unknown declaration, suffix or host is no evidence (null hosts share the prior of a host ''). Repeated rows
     count each in the priors and are judged alike. Without any language to learn from, all rows are 'und'.
     """
@@ -158,9 +166,11 @@ def identify(rows: DataFrame, model: dict, text: str, declared: str | None = Non
     host = F.coalesce(host, F.lit("")) if host is not None else F.lit("")
     evidence = text_evidence(model, rows.sparkSession)
     known = rows.withColumns({h: host, s: suffix}).withColumn(ev, evidence(F.col(text).cast("string")))
-    priors = host_priors(known.where(F.col(ev)[0] >= LEAST_LETTERS).select(F.col(h).alias("h"), F.col(s).alias("s"), _normal(_softmax(F.slice(ev, 2, n))).alias("p")), n)
+    speaks = (F.col(ev)[0] >= LEAST_LETTERS) & (F.array_max(F.slice(ev, 2, n)) > F.col(ev)[n + 1])
+    priors = host_priors(known.where(speaks).select(F.col(h).alias("h"), F.col(s).alias("s"), _normal(_softmax(F.slice(ev, 2, n))).alias("p")), n)
     priors = materialize(priors.select(F.col("h").alias(ph), F.col("s").alias(ps), F.col("prior").alias(p)), "priors")
-    few = priors.limit(20_001).count() <= 20_000  # of at most 64 numbers each: ten megabytes
+    most = 1_000_000 // n  # of n numbers each: eight megabytes
+    few = priors.limit(most + 1).count() <= most
     known = known.join(F.broadcast(priors) if few else priors, (F.col(h) == F.col(ph)) & (F.col(s) == F.col(ps)), "left").drop(ph, ps)
     hit, miss = float(np.log(DECLARED)), float(np.log((1 - DECLARED) / max(1, n - 1)))
     said = lambda k, what: F.when(what.isNull(), 0.0).when(what == k, hit).otherwise(miss)
@@ -171,27 +181,34 @@ def identify(rows: DataFrame, model: dict, text: str, declared: str | None = Non
     post = fresh(known, "__post")[0]
     known = known.withColumn(post, _normal(_softmax(logs)))
     best = F.array_max(post)
-    language = F.when(F.col(ev)[0] < LEAST_LETTERS, "und").otherwise(F.array(*[F.lit(l) for l in langs])[F.array_position(F.col(post), best).cast("int") - 1])
-    known = known.withColumn(lid, F.struct(language.alias("language"), F.round(best, 6).alias("posterior"), F.col(ev)[0].cast("long").alias("letters"), ((F.col(ev)[0] >= LEAST_LETTERS) & (best >= LEAST_POSTERIOR)).alias("accepted")))
+    language = F.when(~speaks, "und").otherwise(F.array(*[F.lit(l) for l in langs])[F.array_position(F.col(post), best).cast("int") - 1])
+    known = known.withColumn(lid, F.struct(language.alias("language"), F.round(best, 6).alias("posterior"), F.col(ev)[0].cast("long").alias("letters"), (speaks & (best >= LEAST_POSTERIOR)).alias("accepted")))
     return known.select(*[F.col(f"`{c}`") for c in rows.columns], lid)
 
 
 def identify_documents(docs: DataFrame) -> DataFrame:
-    """doc_id, language, posterior, letters, kept of documents: text, declared language lang, host source."""
+    """doc_id, language, posterior, letters, kept of every row of documents: text, declared language lang, host source.
+
+    Nulls, empty texts, ties, repeats and tables without a language are as identify() and train() say; an empty table
+    gives no rows; other columns are not read.
+    """
     docs = docs.select("doc_id", "text", "lang", "source")
     out = identify(docs, train(docs, "text", "lang"), "text", "lang", None, F.col("source").cast("string"))
     return out.select("doc_id", "__lid.language", "__lid.posterior", "__lid.letters", F.col("__lid.accepted").alias("kept"))
 
 
 def keep_identified(docs: DataFrame) -> DataFrame:
-    """The rows of docs whose language is told; columns are those of docs."""
+    """The rows of docs(text, lang, source, ...) whose language is told, repeats each; columns are those of docs, whatever
+    their names. Nulls, empty and very long texts are as identify() says; an empty table stays empty."""
     model = train(docs, "text", "lang")
     out = identify(docs, model, "text", "lang", None, F.col("source").cast("string"))
     return out.where(F.col(out.columns[-1])["accepted"]).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def page_rows(pages: DataFrame) -> DataFrame:
-    """page_id, text (markup taken out), declared (the html tag's lang), host, suffix (the host's last label)."""
+    """page_id, text (markup taken out), declared (the html tag's lang), host, suffix (the host's last label) of every row
+    of pages(page_id, url, html). Null html has a null text; no html tag with a lang, a null declaration; a null url, or
+    one without ://, a null or empty host and suffix."""
     host = F.regexp_extract(F.lower("url"), "://([^/?#:]*)", 1)
     text = F.regexp_replace(F.regexp_replace(F.col("html"), "(?is)<(script|style)\\b.*?</\\1>|<!--.*?-->", " "), "<[^>]*>|&[a-zA-Z#0-9]+;", " ")
     declared = F.nullif(F.regexp_extract("html", "(?i)<html[^>]*\\slang=[\"']?([A-Za-z]+)", 1), F.lit(""))
@@ -199,7 +216,8 @@ def page_rows(pages: DataFrame) -> DataFrame:
 
 
 def identify_pages(pages: DataFrame) -> DataFrame:
-    """page_id, language, posterior, letters, kept of pages by text, markup language, address suffix and host."""
+    """page_id, language, posterior, letters, kept of every row of pages(page_id, url, html) by text, markup language,
+    address suffix and host. Nulls are as page_rows() and identify() say; an empty table gives no rows."""
     rows = page_rows(pages)
     out = identify(rows, train(rows, "text", "declared"), "text", "declared", F.col("suffix"), F.col("host"))
     return out.select("page_id", "__lid.language", "__lid.posterior", "__lid.letters", F.col("__lid.accepted").alias("kept"))

@@ -176,12 +176,106 @@ def test_language_priors_by_hand(spark):
     assert np.allclose(got["b.de"], (np.array([0, 1]) + langid.HOST_PSEUDO * mid) / (1 + langid.HOST_PSEUDO))
 
 
-def test_pages_language(spark, sf):
-    pages = spark.read.parquet(f"{sf}/pages.parquet")
-    got = langid.identify_pages(pages).collect()
-    assert len(got) == pages.count() and {r["language"] for r in got} <= {"de", "en", "es", "fr"}
-    odd = spark.createDataFrame([(1, None, None), (2, "http://x.de/a", "<html lang=de><p>ein wort"), (2, "nothing", "")], "page_id long, url string, html string")
-    assert langid.identify_pages(odd).count() == 3
+def test_posteriors_by_hand(docs, spark):
+    """Text, declaration and smoothed host priors, fused in plain numbers for every document."""
+    model = langid.train(docs, "text", "lang")
+    langs, n = model["langs"], len(model["langs"])
+    rows = docs.select("doc_id", "text", "lang", "source").collect()
+
+    def evidence(text):
+        text = (text or "").encode()
+        fold = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b > 127 else 32 for b in text)
+        ll, letters = np.zeros(n + 1), sum(b != 32 for b in fold)
+        for k in range(len(fold) - 2):
+            if fold[k] != 32 and fold[k + 1] != 32:
+                t = (fold[k] << 16) | (fold[k + 1] << 8) | fold[k + 2]
+                ll += model["table"][((t * 2654435761) & 0xFFFFFFFF) >> 17]
+        # the last two bytes of a text make trigrams with the spaces that follow it
+        for k in (len(fold) - 2, len(fold) - 1):
+            if 0 <= k and fold[k] != 32 and k + 1 < len(fold) and fold[k + 1] != 32:
+                t = (fold[k] << 16) | (fold[k + 1] << 8) | 32
+                ll += model["table"][((t * 2654435761) & 0xFFFFFFFF) >> 17]
+        return letters, fold, ll
+
+    from closeset.llm.common import hash_words
+
+    some = [r for r in rows if r["text"] and len(r["text"]) < 1500][:60]
+    seen = spark.createDataFrame([tuple(r) for r in some], "doc_id long, text string, lang string, source string")
+    lls = {}
+    for r in some:
+        letters, fold, ll = evidence(r["text"])
+        for w in fold.split():
+            raw = np.frombuffer(w, np.uint8)
+            ll = ll + model["table"][langid.BUCKETS + int(hash_words(raw, np.array([0]), np.array([len(w)]))[0]) % langid.BUCKETS]
+        lls[r["doc_id"]] = np.round(langid.TEMPER * ll.astype(float), 6)
+    soft = lambda x: np.exp(x - x.max()) / np.exp(x - x.max()).sum()
+    sums = collections.defaultdict(lambda: np.zeros(n))
+    for r in some:
+        p = np.round(soft(lls[r["doc_id"]][:n]) * 1e6) / 1e6
+        sums[r["source"] or ""] += p
+        sums[None] += p
+    base = (sums[None] + 1) / (sums[None] + 1).sum()
+    above = (sums[None] + langid.SUFFIX_PSEUDO * base) / (sums[None].sum() + langid.SUFFIX_PSEUDO)
+    out = langid.identify(seen, model, "text", "lang", None, seen["source"])
+    for r in out.collect():
+        got, mine = r["__lid"], lls[r["doc_id"]]
+        assert mine[:n].max() > mine[n]
+        own = sums[r["source"] or ""]
+        prior = (own + langid.HOST_PSEUDO * above) / (own.sum() + langid.HOST_PSEUDO)
+        said = np.where(np.array(langs) == r["lang"], np.log(langid.DECLARED), np.log((1 - langid.DECLARED) / (n - 1))) if r["lang"] in langs else np.zeros(n)
+        post = soft(mine[:n] + np.log(prior) + said)
+        assert got["language"] == langs[int(post.argmax())] and abs(got["posterior"] - post.max()) < 2e-4
+
+
+def test_many_languages_and_noise(spark, monkeypatch):
+    """Seventy languages are told apart; beyond the most that have a class, texts are of another language, not of one of
+    them; signs that no language has are noise, whatever was declared."""
+    rng = np.random.default_rng(6)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyz"))
+
+    def texts(lang, count):
+        own = np.random.default_rng(lang)
+        vocabulary = ["".join(own.choice(letters[own.permutation(26)[:9]], int(own.integers(2, 8)))) for _ in range(60)]
+        return [" ".join(rng.choice(vocabulary, 50)) for _ in range(count)]
+
+    rows = [(k, t, f"l{k:02d}", None) for k in range(70) for t in texts(k, 12 if k < 60 else 8)]
+    rows = [(i, t, lang, s) for i, (_, t, lang, s) in enumerate(rows)]
+    noise = ["".join(rng.choice([chr(c) for c in range(0x4E00, 0x4E00 + 20_000)], 400)) for _ in range(3)]
+    asked = [(10_000 + k, t, None, None) for k in range(70) for t in texts(k, 1)] + [(20_000 + i, t, "l01", None) for i, t in enumerate(noise)]
+    docs, new = (spark.createDataFrame(x, "doc_id long, text string, lang string, source string") for x in (rows, asked))
+    told = lambda model: {r["doc_id"]: r["__lid"] for r in langid.identify(new, model, "text", "lang").collect()}
+    got = told(langid.train(docs, "text", "lang"))
+    assert sum(got[10_000 + k]["language"] == f"l{k:02d}" for k in range(70)) >= 68
+    assert all(got[20_000 + i]["language"] == "und" and not got[20_000 + i]["accepted"] for i in range(3))
+    monkeypatch.setattr(langid, "LANGUAGES", 60)
+    model = langid.train(docs, "text", "lang")
+    assert model["langs"] == [f"l{k:02d}" for k in range(60)] + ["other"]
+    got = told(model)
+    assert sum(got[10_000 + k]["language"] == ("other" if k >= 60 else f"l{k:02d}") for k in range(70)) >= 66
+
+
+def test_training_does_not_hang_on_tasks(docs):
+    """The same model however rows are dealt out; repeats of a text count once."""
+    one, many = (langid.train(x, "text", "lang") for x in (docs.coalesce(1), docs.union(docs).repartition(7)))
+    assert one["langs"] == many["langs"] and np.array_equal(one["table"], many["table"])
+
+
+def test_pages_language(spark):
+    """Half of the pages without their markup language get the one that was taken away; odd pages are judged too."""
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    from pyspark.sql import functions as F
+
+    told = {r["page_id"]: r["declared"] for r in langid.page_rows(pages).collect()}
+    bare = F.when(F.col("page_id") % 2 == 0, F.regexp_replace("html", "<html[^>]*>", "<html>")).otherwise(F.col("html"))
+    got = {r["page_id"]: r for r in langid.identify_pages(pages.withColumn("html", bare)).collect()}
+    asked = [i for i in got if i % 2 == 0 and told[i]]
+    assert len(got) == pages.count() and len(asked) > 50
+    assert sum(got[i]["language"] == told[i] for i in asked) >= 0.95 * len(asked)
+    rows = [(1, None, None), (2, "http://x.de/a", "<html lang=de><p>ein wort"), (2, "nothing", ""), (None, "http://y.fr", "<html lang=fr>" + "un mot " * 100_000), (3, "http://x.de/a", "<html lang=de><p>ein wort")]
+    odd = spark.createDataFrame([(*r, "t", "d") for r in rows], "page_id long, url string, html string, text string, declared string")
+    got = langid.identify_pages(odd).collect()
+    assert len(got) == 5 and [r["language"] for r in got if r["page_id"] == 1] == ["und"] and not next(r["kept"] for r in got if r["page_id"] == 1)
+    assert langid.identify_pages(odd.limit(0)).collect() == []
 
 
 def test_packing(docs, odd, empty):
