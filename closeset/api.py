@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from closeset import index
+from closeset.index import SearchIndex
 from closeset.model import Graph, answer_columns
 from closeset.operators import community, distance, exact, keywords, present, star
-from closeset.plans.stages import covered, cut, route
+from closeset.plans.stages import LOCAL_PAIRS, cut, route
 
-METHODS = ("exact", "exact_topk", "star_all", "star_topk", "star_loop", "community_topk", "community_all")
+METHODS = ("exact", "exact_topk", "star_all", "star_topk", "star_loop", "community_topk", "community_all", "community_loop")
 
 
 @dataclass
@@ -29,34 +32,53 @@ class Query:
 
 
 class KeywordGraph:
-    """search(terms, r, k, method) over a graph's nodes and edges; edges and postings are written once."""
+    """search(terms, r, k, method) over a graph, or over a stored index, whose postings and distances all methods share.
 
-    def __init__(self, graph: Graph, directed: bool = False, dist: DataFrame | None = None, r_max: int | None = None):
-        self.nodes, self.edges, self.directed = graph.nodes, cut(graph.edges, "edges"), directed
-        self.dist, self.r_max = dist, r_max
+    Without an index, a query reads the nodes' texts and grows half balls around its own nodes; edges are written once.
+    """
+
+    def __init__(self, graph: Graph | SearchIndex, directed: bool = False):
+        self.index = graph if isinstance(graph, SearchIndex) else None
+        self.nodes, self.directed = graph.nodes, self.index.directed if self.index else directed
+        self.edges = graph.edges if self.index else cut(graph.edges, "edges")
 
     def query(self, terms: list[str], r: int) -> Query:
-        content = cut(keywords.search(self.nodes, terms), "content")
-        if self.dist is not None:  # a stored index of radius r_max answers every smaller r
-            covered(r, self.r_max)
-            near = self.dist
-        elif self.directed:
-            near = distance.directed_distances(self.edges, content, r)
+        content = cut(self.index.content(terms) if self.index else keywords.search(self.nodes, terms), "content")
+        if self.directed:
+            near = distance.both_directions(self._to_content(self._from(content, r), content), r)
+        elif self.index:
+            near = self._to_content(self._from(content, r), content)
         else:
             near = distance.content_distances(self.edges, content, r)
         return Query(terms, r, content, cut(distance.content_pairs(content, near, r), "pairs"))
 
-    def index(self, r_max: int, sources: DataFrame | None = None) -> DataFrame:
-        """Build and keep a distance index that later searches use."""
-        self.dist, self.r_max = distance.bounded_index(self.edges, sources, r_max), r_max
-        return self.dist
+    def _from(self, content: DataFrame, r: int) -> DataFrame:
+        """Distances up to r from content nodes to any node."""
+        if not self.index:
+            return distance.bounded_index(self.edges, content, r)
+        ends = content.select(F.col("node_id").alias("src")).distinct()
+        return self.index.within(r).join(ends, "src", "left_semi")
+
+    def _to_content(self, dist: DataFrame, content: DataFrame) -> DataFrame:
+        return dist.join(content.select(F.col("node_id").alias("dst")).distinct(), "dst", "left_semi")
+
+    def store(self, path: str, r_max: int, sources: DataFrame | None = None) -> "KeywordGraph":
+        """Write an index of this graph; searches of the graph that is returned use it."""
+        return KeywordGraph(index.build(Graph(self.nodes, self.edges), path, r_max, sources, self.directed))
 
     def wide(self, q: Query) -> DataFrame:
         """Distances between the query's nodes up to 2r."""
+        if self.index:
+            return distance.from_half_balls(self._from(q.content, q.r), self.edges, 2 * q.r)
         return distance.content_distances(self.edges, q.content, 2 * q.r)
 
     def reach(self, q: Query) -> DataFrame:
-        return distance.bounded_index(self.edges, q.content, q.r)
+        """Distances up to r from the query's nodes to any node of the graph."""
+        return self._from(q.content, q.r)
+
+    def centres(self, q: Query, every_node: bool = False) -> DataFrame:
+        """What centres reach: the query's own nodes, or every node of the graph."""
+        return star.reach_all(q.content, self.reach(q), q.r) if every_node else star.reach_content(q.content, q.pairs)
 
     def search(self, terms: list[str], r: int, k: int | None = 10, method: str = "star_topk", rank_by: str = "star", strict: bool = False, dedupe: bool = False, min_cover: int | None = None) -> DataFrame:
         """Ranked answers. min_cover asks for answers to every choice of so many of the terms (column cover tells which)."""
@@ -76,18 +98,30 @@ class KeywordGraph:
         if method == "star_all":
             out = star.all_setwise(star.reach_content(q.content, q.pairs), q.l)
             return star.close_only(out, q.pairs, q.l) if strict else out
-        way = route(rank_by, 0 if rank_by == "star" else q.pairs.count())
-        if method == "star_topk" and way.mode == "setwise":
+        if method == "star_topk" and rank_by == "star":
             out = star.topk_setwise(star.reach_content(q.content, q.pairs), q.l, k)
         else:
-            out = self.loop(q, k, rank_by, "local" if way.mode == "setwise" else way.mode)
+            out = self.loop(q, k, rank_by, every_node=method == "community_loop")
         out = star.close_only(out, q.pairs, q.l) if strict else out
         return star.dedupe(out, q.l) if dedupe else out
 
-    def loop(self, q: Query, k: int | None, rank_by: str = "pair", mode: str = "local", batch: int = 4) -> DataFrame:
+    def answers(self, q: Query, k: int | None, rank_by: str = "pair", mode: str | None = None, batch: int = 4, every_node: bool = False) -> Iterator[tuple]:
+        """(queue key, star, answer, center), one by one; every_node gives communities in place of star sets.
+
+        On the driver if what centres reach is small, else by batched jobs; likewise the distances behind pair weights.
+        """
+        reach, weights = self.centres(q, every_node), None
+        if mode is None:
+            reach = cut(reach, "reach")
+            mode = route(rank_by, reach.count(), ordered=True).mode
+        if rank_by == "pair":
+            wide = cut(self.wide(q), "wide")
+            weights = (star.LocalWeights if wide.count() <= LOCAL_PAIRS else star.WideWeights)(wide)
+        return star.enumerate_loop(reach, q.l, k, rank_by, weights, mode, batch if mode == "batched" else 1)
+
+    def loop(self, q: Query, k: int | None, rank_by: str = "pair", mode: str | None = None, batch: int = 4, every_node: bool = False) -> DataFrame:
         """rank, v1..vl, star, center, key as the answer-by-answer search gives them."""
-        weights = star.wide_distances(self.wide(q)) if rank_by == "pair" else None
-        found = star.enumerate_loop(q.content, q.pairs, q.l, k, rank_by, weights, mode, batch if mode == "batched" else 1)
+        found = self.answers(q, k, rank_by, mode, batch, every_node)
         rows = [(n, *answer, cost, center, key) for n, (key, cost, answer, center) in enumerate(found, 1)]
         schema = "rank int, " + ", ".join(f"{c} long" for c in answer_columns(q.l)) + ", star long, center long, key long"
         return self.edges.sparkSession.createDataFrame(rows, schema)

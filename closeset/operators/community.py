@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closeset.model import answer_columns
-from closeset.operators.star import all_setwise, reach_all, topk_setwise
+from closeset.operators.exact import rank
+from closeset.operators.star import all_setwise, cheapest, reach_all, topk_setwise
 
 
 def topk(content: DataFrame, dist: DataFrame, l: int, r: int, k: int) -> DataFrame:  # noqa: E741
@@ -15,9 +16,10 @@ def topk(content: DataFrame, dist: DataFrame, l: int, r: int, k: int) -> DataFra
 
 
 def every(content: DataFrame, dist: DataFrame, l: int, r: int, stop_at: int | None = None) -> DataFrame:  # noqa: E741
-    """v1..vl, cost, best_center of all cores, or of the best `stop_at`."""
-    out = all_setwise(reach_all(content, dist, r), l).withColumnsRenamed({"star": "cost", "center": "best_center"})
-    return out if stop_at is None else out.orderBy("cost", *answer_columns(l)).limit(stop_at)
+    """v1..vl, cost, best_center of all cores, or of the best `stop_at`: then no centre goes beyond as many partial answers."""
+    reach = reach_all(content, dist, r)
+    out = all_setwise(reach, l) if stop_at is None else cheapest(reach, l, stop_at)
+    return out.withColumnsRenamed({"star": "cost", "center": "best_center"})
 
 
 def members(cores: DataFrame, dist: DataFrame, l: int, r: int) -> DataFrame:  # noqa: E741
@@ -41,4 +43,4 @@ def rank_by_center(answers: DataFrame, content: DataFrame, dist: DataFrame, l: i
         out = named.join(side, p) if out is None else out.join(side, [p, "c"])
     cost = sum((F.col(f"d_{p}") for p in v), F.lit(0))
     out = out.withColumn("cost", cost).groupBy(*v).agg(F.min("cost").alias("cost"))
-    return out.withColumn("rank", F.row_number().over(Window.orderBy("cost", *v)).cast("int"))
+    return rank(out, l, by="cost")

@@ -12,27 +12,38 @@ def bounded_index(edges: DataFrame, sources: DataFrame | None = None, r_max: int
     """src, dst, d, pred, hops of all nodes within r_max of each source (column node_id; all nodes without one).
 
     Rounds of a frontier that grows by one edge: candidates are combined to the best of each (src, dst) before and
-    after the shuffle, and only strictly better ones go on. Each round is cut. pred is the node before dst.
+    after the shuffle, and only strictly better ones go on. A round writes its frontier alone; what is settled is the
+    best of all frontiers, which are put together once at the end. pred is the node before dst.
     """
     if sources is None:
         sources = edges.select(F.col("src").alias("node_id")).unionByName(edges.select(F.col("dst").alias("node_id")))
     start = sources.select("node_id").distinct()
     zero = start.select(F.col("node_id").alias("src"), F.col("node_id").alias("dst"), F.lit(0).cast("long").alias("d"), F.col("node_id").alias("pred"), F.lit(0).alias("hops"))
-    settled = frontier = cut(zero, "dist")
+    frontier = reached = cut(zero, "dist")
     step = edges.select(F.col("src").alias("at"), F.col("dst").alias("to"), "w")
     for _ in range(most_rounds):
         reach = frontier.join(step, frontier["dst"] == step["at"]).select("src", F.col("to").alias("dst"), (F.col("d") + F.col("w")).alias("d"), F.col("at").alias("pred"), (F.col("hops") + 1).alias("hops"))
         if r_max is not None:
             reach = reach.where(F.col("d") <= r_max)
-        best = reach.groupBy("src", "dst").agg(F.min(F.struct("d", "hops", "pred")).alias("b")).select("src", "dst", "b.d", "b.pred", "b.hops")
-        known = settled.select("src", "dst", F.col("d").alias("was"))
-        frontier = cut(best.join(known, ["src", "dst"], "left").where("was is null or d < was").drop("was"), "frontier")
+        frontier = cut(_better(reach, reached), "frontier")
         if frontier.isEmpty():
-            return settled
-        settled = cut(settled.join(frontier.select("src", "dst"), ["src", "dst"], "left_anti").unionByName(frontier), "dist")
+            return cut(_least(reached), "dist")
+        reached = reached.unionByName(frontier)
     raise RuntimeError("distances did not settle")
 
 
+def _least(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("src", "dst").agg(F.min(F.struct("d", "hops", "pred")).alias("b")).select("src", "dst", "b.d", "b.pred", "b.hops")
+
+
+def _better(reach: DataFrame, reached: DataFrame) -> DataFrame:
+    """The least of reach by (src, dst) where it is less than what is reached: one grouping of both, and no join."""
+    both = reach.withColumn("new", F.lit(True)).unionByName(reached.withColumn("new", F.lit(False)))
+    least = lambda flag: F.min(F.when(F.col("new") == flag, F.struct("d", "hops", "pred")))
+    out = both.groupBy("src", "dst").agg(least(True).alias("b"), least(False).alias("was"))
+    return out.where("b is not null and (was is null or b.d < was.d)").select("src", "dst", "b.d", "b.pred", "b.hops")
+
+
 def from_half_balls(half: DataFrame, edges: DataFrame, r: int) -> DataFrame:
     """src, dst, d of all pairs of half's sources within r, from an index of radius r / 2 (rounded up) of both.
 

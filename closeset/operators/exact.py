@@ -34,10 +34,10 @@ def enumerate_sets(content: DataFrame, pairs: DataFrame, l: int, order: str = "g
     return out.select(*answer_columns(l), "weight", "max_pair")
 
 
-def rank(answers: DataFrame, l: int, k: int | None = None) -> DataFrame:  # noqa: E741
-    """answers with rank by (weight, v1..vl): the first k through a top-k; all through a range partitioning, whose
+def rank(answers: DataFrame, l: int, k: int | None = None, by: str = "weight") -> DataFrame:  # noqa: E741
+    """answers with rank by (`by`, v1..vl): the first k through a top-k; all through a range partitioning, whose
     parts are numbered by themselves and shifted by the sizes of the parts before, so no task sees all rows."""
-    keys = ["weight", *answer_columns(l)]
+    keys = [by, *answer_columns(l)]
     if k is not None:
         top = answers.orderBy(*keys).limit(k)
         return top.withColumn("rank", F.row_number().over(Window.orderBy(*keys)).cast("int")).select("rank", *answers.columns)

@@ -5,11 +5,12 @@ from __future__ import annotations
 import heapq
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closeset.model import answer_columns
 from closeset.operators.distance import bounded_index, expand_paths
+from closeset.operators.exact import rank
 
 TREE = "rank int, src long, dst long, w long"
 
@@ -93,8 +94,8 @@ def tree_costs(answers: DataFrame, trees: DataFrame) -> DataFrame:
 
 def rank_by_tree(answers: DataFrame, trees: DataFrame, l: int) -> DataFrame:  # noqa: E741
     """answers with tree_cost and tree_rank: the order in which a tree method would give them."""
-    out = answers.join(tree_costs(answers, trees), "rank")
-    return out.withColumn("tree_rank", F.row_number().over(Window.orderBy("tree_cost", *answer_columns(l))).cast("int"))
+    out = answers.join(tree_costs(answers, trees), "rank").withColumnRenamed("rank", "__rank")
+    return rank(out, l, by="tree_cost").withColumnsRenamed({"rank": "tree_rank", "__rank": "rank"})
 
 
 def steiner_exact(edges: list[tuple[int, int, int]], groups: list[set]) -> int | None:

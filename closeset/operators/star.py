@@ -23,30 +23,28 @@ def with_own(content: DataFrame, pairs: DataFrame) -> DataFrame:
     return pairs.select("i", "u", "j", "v", "d").unionByName(own)
 
 
-def best_batch(content: DataFrame, pairs: DataFrame, spaces: list[Space], l: int) -> DataFrame:  # noqa: E741
+def best_batch(reach: DataFrame, spaces: list[Space], l: int) -> DataFrame:  # noqa: E741
     """space_id, star, v1..vl, center: the best star of each space, all in one job; spaces without one give no row.
 
-    For each allowed centre the nearest allowed node of each keyword by (distance, id); a centre must reach all.
+    reach(ci, c, pos, v, d) tells what centres reach. For each centre the nearest allowed node of each keyword by
+    (distance, id); a centre must reach all, and a content centre only itself at its own position.
     """
-    spark = pairs.sparkSession
-    rules = spark.createDataFrame([r for n, s in enumerate(spaces) for r in s.rows(n)], "space_id int, pos int, fixed long, banned array<long>")
-    ok = lambda v: F.when(F.col("fixed").isNotNull(), F.col("fixed") == F.col(v)).otherwise(~F.array_contains("banned", F.col(v)))
-    at = with_own(content, pairs).join(F.broadcast(rules.withColumnRenamed("pos", "i")), "i").where(ok("u")).drop("fixed", "banned")
-    at = at.join(F.broadcast(rules.withColumnRenamed("pos", "j")), ["space_id", "j"]).where(ok("v"))
-    near = at.groupBy("space_id", "i", "u", "j").agg(F.min(F.struct("d", "v")).alias("n"))
-    stars = near.groupBy("space_id", "i", "u").agg(F.sum("n.d").alias("star"), F.count(F.lit(1)).alias("reached"), *[F.max(F.when(F.col("j") == p, F.col("n.v"))).alias(f"v{p}") for p in range(1, l + 1)])
-    key = F.struct("star", *answer_columns(l), "u")
+    rules = reach.sparkSession.createDataFrame([r for n, s in enumerate(spaces) for r in s.rows(n)], "space_id int, pos int, fixed long, banned array<long>")
+    ok = F.when(F.col("fixed").isNotNull(), F.col("fixed") == F.col("v")).otherwise(~F.array_contains("banned", F.col("v")))
+    near = reach.join(F.broadcast(rules), "pos").where(ok).groupBy("space_id", "ci", "c", "pos").agg(F.min(F.struct("d", "v")).alias("n"))
+    stars = near.groupBy("space_id", "ci", "c").agg(F.sum("n.d").alias("star"), F.count(F.lit(1)).alias("reached"), *[F.max(F.when(F.col("pos") == p, F.col("n.v"))).alias(f"v{p}") for p in range(1, l + 1)])
+    key = F.struct("star", *answer_columns(l), "c")
     best = stars.where(F.col("reached") == l).groupBy("space_id").agg(F.min(key).alias("x"))
-    return best.select("space_id", "x.star", *[f"x.{c}" for c in answer_columns(l)], F.col("x.u").alias("center"))
+    return best.select("space_id", "x.star", *[f"x.{c}" for c in answer_columns(l)], F.col("x.c").alias("center"))
 
 
-class LocalPairs:
-    """Pairs of a small search on the driver; best stars by plain loops over them."""
+class LocalReach:
+    """What the centres of a small search reach, on the driver; best stars by plain loops over it."""
 
-    def __init__(self, content: DataFrame, pairs: DataFrame):
+    def __init__(self, reach: DataFrame):
         self.near: dict = defaultdict(lambda: defaultdict(list))
-        for r in with_own(content, pairs).collect():
-            self.near[(r["i"], r["u"])][r["j"]].append((r["d"], r["v"]))
+        for r in reach.collect():
+            self.near[(r["ci"], r["c"])][r["pos"]].append((r["d"], r["v"]))
         for by in self.near.values():
             for options in by.values():
                 options.sort()
@@ -55,58 +53,79 @@ class LocalPairs:
         """(star, answer, center) or None."""
         found, l = None, len(space.fixed)  # noqa: E741
         allowed = lambda p, v: space.fixed[p - 1] == v if space.fixed[p - 1] is not None else v not in space.banned[p - 1]
-        for (i, u), by in self.near.items():
-            if not allowed(i, u):
-                continue
+        for (_, c), by in self.near.items():
             cost, nodes = 0, []
-            for j in range(1, l + 1):
-                hit = next(((d, v) for d, v in by.get(j, ()) if allowed(j, v)), None)
+            for p in range(1, l + 1):
+                hit = next(((d, v) for d, v in by.get(p, ()) if allowed(p, v)), None)
                 if hit is None:
                     break
                 cost += hit[0]
                 nodes.append(hit[1])
             else:
-                key = (cost, tuple(nodes), u)
+                key = (cost, tuple(nodes), c)
                 found = key if found is None or key < found else found
         return found
 
 
-def pair_weight(answer, dist: dict) -> int:
-    return sum(dist[min(a, b), max(a, b)] if a != b else 0 for n, a in enumerate(answer) for b in answer[n + 1 :])
+def _ends(answer) -> list[tuple[int, int]]:
+    return [(min(a, b), max(a, b)) for n, a in enumerate(answer) for b in answer[n + 1 :] if a != b]
 
 
-def wide_distances(wide: DataFrame) -> dict:
-    """(u, v) -> d, u < v, of content distances up to 2r: for searches small enough to run on the driver."""
-    return {(r["src"], r["dst"]): r["d"] for r in wide.where("src < dst").select("src", "dst", "d").collect()}
+class LocalWeights:
+    """Pair weights of answers from content distances up to 2r on the driver, for small searches."""
 
+    def __init__(self, wide: DataFrame):
+        self.d = {(r["src"], r["dst"]): r["d"] for r in wide.where("src < dst").select("src", "dst", "d").collect()}
 
-def enumerate_loop(content: DataFrame, pairs: DataFrame, l: int, k: int | None, rank_by: str = "pair", weights: dict | None = None, mode: str = "local", batch: int = 1) -> Iterator[tuple]:  # noqa: E741
+    def __call__(self, answers: list) -> list[int]:
+        return [sum(self.d[e] for e in _ends(a)) for a in answers]
+
+
+class WideWeights:
+    """The same from a distributed table: a job looks up the pairs of the few new answers of a step."""
+
+    def __init__(self, wide: DataFrame):
+        self.wide = wide.select("src", "dst", "d")
+
+    def __call__(self, answers: list) -> list[int]:
+        asked = [(n, a, b) for n, answer in enumerate(answers) for a, b in _ends(answer)]
+        if not asked:
+            return [0] * len(answers)
+        rows = self.wide.sparkSession.createDataFrame(asked, "n int, src long, dst long")
+        got = {r["n"]: r["d"] for r in self.wide.join(F.broadcast(rows), ["src", "dst"]).groupBy("n").agg(F.sum("d").alias("d")).collect()}
+        return [got.get(n, 0) for n in range(len(answers))]
+
+
+def enumerate_loop(reach: DataFrame, l: int, k: int | None, rank_by: str = "pair", weights=None, mode: str = "local", batch: int = 1) -> Iterator[tuple]:  # noqa: E741
     """Yields (queue key, star, answer, center): the best of the queue, then its space split, and so on.
 
-    rank_by 'pair' orders the queue by pair weight (weights: distances up to 2r), 'star' by star cost. mode 'batched'
-    finds the best stars of all new spaces in one Spark job; batch > 1 splits that many heads of the queue together,
-    which changes neither answers nor order, since an answer is only given out while it is the head.
+    rank_by 'pair' orders the queue by pair weight (weights gives those of answers), 'star' by star cost. mode
+    'batched' finds the best stars of all new spaces in one Spark job; batch > 1 splits that many heads of the queue
+    together, which changes neither answers nor order, since an answer is only given out while it is the head.
     """
-    local = LocalPairs(content, pairs) if mode == "local" else None
+    local = LocalReach(reach) if mode == "local" else None
 
     def find(spaces: list[Space]) -> list:
+        """(best star or None, its pair weight, space) of each space."""
         if not spaces:
             return []
         if local is not None:
-            return [(local.best(s), s) for s in spaces]
-        got = {r["space_id"]: (r["star"], tuple(r[c] for c in answer_columns(l)), r["center"]) for r in best_batch(content, pairs, spaces, l).collect()}
-        return [(got.get(n), s) for n, s in enumerate(spaces)]
-
-    def entry(found, space):
+            got = {n: local.best(s) for n, s in enumerate(spaces)}
+        else:
+            got = {r["space_id"]: (r["star"], tuple(r[c] for c in answer_columns(l)), r["center"]) for r in best_batch(reach, spaces, l).collect()}
+        hits = [n for n in range(len(spaces)) if got.get(n)]
+        keys = weights([got[n][1] for n in hits]) if rank_by == "pair" else [got[n][0] for n in hits]
+        return [(got[n], key, spaces[n], n) for n, key in zip(hits, keys)]
+
+    def entry(found, key, space):
         star, answer, center = found
-        return (pair_weight(answer, weights) if rank_by == "pair" else star, answer, star, center, next(tick), space)
+        return (key, answer, star, center, next(tick), space)
 
     tick = iter(range(1 << 62))
     queue: list = []
     children: dict[int, list] = {}
-    for found, s in find([whole(l)]):
-        if found:
-            heapq.heappush(queue, entry(found, s))
+    for found, key, s, _ in find([whole(l)]):
+        heapq.heappush(queue, entry(found, key, s))
     n = 0
     while queue and (k is None or n < k):
         head = heapq.heappop(queue)
@@ -115,9 +134,8 @@ def enumerate_loop(content: DataFrame, pairs: DataFrame, l: int, k: int | None,
             parts = [(e[4], s) for e in some for s in split(e[5], e[1])]
             for e in some:
                 children[e[4]] = []
-            for (owner, _), (found, s) in zip(parts, find([s for _, s in parts])):
-                if found:
-                    children[owner].append(entry(found, s))
+            for found, key, s, at in find([s for _, s in parts]):
+                children[parts[at][0]].append(entry(found, key, s))
         for child in children.pop(head[4]):
             heapq.heappush(queue, child)
         n += 1
@@ -151,8 +169,8 @@ def all_setwise(reach: DataFrame, l: int) -> DataFrame:  # noqa: E741
     return out.groupBy(*v).agg(F.min(F.struct("star", "c")).alias("b")).select(*v, "b.star", F.col("b.c").alias("center"))
 
 
-def topk_setwise(reach: DataFrame, l: int, k: int) -> DataFrame:  # noqa: E741
-    """rank, v1..vl, star, center: the first k star sets by (star, v1..vl), in one job and without a loop.
+def cheapest(reach: DataFrame, l: int, k: int) -> DataFrame:  # noqa: E741
+    """v1..vl, star, center of the first k star sets by (star, v1..vl), in one job and without a loop.
 
     Of each centre only the k nearest nodes per keyword and, keyword by keyword, the k cheapest partial answers can
     be among the first k; window group limits cut both before the shuffle's sort.
@@ -170,8 +188,13 @@ def topk_setwise(reach: DataFrame, l: int, k: int) -> DataFrame:  # noqa: E741
         cheap = Window.partitionBy("ci", "c").orderBy("star", *v[:p])
         out = out.withColumn("n", F.row_number().over(cheap)).where(F.col("n") <= k).drop("n")
     out = out.groupBy(*v).agg(F.min(F.struct("star", "c")).alias("b")).select(*v, "b.star", F.col("b.c").alias("center"))
-    top = out.orderBy("star", *v).limit(k)
-    return top.withColumn("rank", F.row_number().over(Window.orderBy("star", *v)).cast("int")).select("rank", *v, "star", "center")
+    return out.orderBy("star", *v).limit(k)
+
+
+def topk_setwise(reach: DataFrame, l: int, k: int) -> DataFrame:  # noqa: E741
+    """rank, v1..vl, star, center of the first k star sets."""
+    v = answer_columns(l)
+    return cheapest(reach, l, k).withColumn("rank", F.row_number().over(Window.orderBy("star", *v)).cast("int")).select("rank", *v, "star", "center")
 
 
 def with_weights(answers: DataFrame, dist: DataFrame, l: int) -> DataFrame:  # noqa: E741

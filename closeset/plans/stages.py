@@ -21,9 +21,30 @@ def stage_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def stage_path(spark: SparkSession, name: str) -> str:
+    """A new path in the shared folder; all of an application's lie together, for clean()."""
+    return f"{stage_dir(spark)}/closeset/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+
+
+def _path(spark: SparkSession, path: str):
+    found = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return found, found.getFileSystem(spark._jsc.hadoopConfiguration())
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    found, system = _path(spark, path)
+    return system.exists(found)
+
+
+def clean(spark: SparkSession) -> None:
+    """Delete every table that this application has cut or indexed; results that read them end with that."""
+    found, system = _path(spark, f"{stage_dir(spark)}/closeset/{spark.sparkContext.applicationId}")
+    system.delete(found, True)
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write df once into the shared folder and read it back: later stages do not repeat or lose it."""
-    path = f"{stage_dir(df.sparkSession)}/closeset/{name}-{uuid.uuid4().hex}"
+    path = stage_path(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
@@ -40,8 +61,9 @@ class Route:
     reason: str
 
 
-def route(rank_by: str, n_pairs: int, local_pairs: int = LOCAL_PAIRS) -> Route:
-    if rank_by == "star":
+def route(rank_by: str, n_pairs: int, local_pairs: int = LOCAL_PAIRS, ordered: bool = False) -> Route:
+    """ordered asks for answers one by one, which the set-wise form does not give."""
+    if rank_by == "star" and not ordered:
         return Route("setwise", "the star order has a set-wise form")
     if n_pairs <= local_pairs:
         return Route("local", f"{n_pairs} pairs fit the driver")

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closeset import graphs, oracles
+from closeset import graphs, index, oracles
 from closeset.api import KeywordGraph, Query
 from closeset.model import SPAN, node_id
 from closeset.operators import community, distance, exact, keywords, measures, present, spaces, star
@@ -29,13 +29,22 @@ def query(sql: str | None = None):
     return add
 
 
+def trade_index(spark: SparkSession, sf_dir: str) -> KeywordGraph:
+    """The relational graph with its stored index: distances from parts, up to the largest radius of the sweeps."""
+    return KeywordGraph(index.stored(spark, "trade", sf_dir, 12_000, graphs.trade, ("part",)))
+
+
+def turn_index(spark: SparkSession, sf_dir: str) -> KeywordGraph:
+    return KeywordGraph(index.stored(spark, "turn", sf_dir, 4000, graphs.turn))
+
+
 def brands(spark: SparkSession, sf_dir: str, l: int = 4, r: int = R) -> tuple[KeywordGraph, Query]:  # noqa: E741
-    g = KeywordGraph(graphs.trade(spark, sf_dir))
+    g = trade_index(spark, sf_dir)
     return g, g.query(BRANDS[:l], r)
 
 
 def turns(spark: SparkSession, sf_dir: str, terms=TURN_TERMS, r: int = 2000) -> tuple[KeywordGraph, Query]:
-    g = KeywordGraph(graphs.turn(spark, sf_dir))
+    g = turn_index(spark, sf_dir)
     return g, g.query(list(terms), r)
 
 
@@ -124,8 +133,7 @@ def content_conjunction(spark, sf_dir):
 
 @query("SELECT NULL::BIGINT AS v1, NULL::BIGINT AS v2, NULL::BIGINT AS weight, NULL::BIGINT AS max_pair WHERE false")
 def no_content_query(spark, sf_dir):
-    g = KeywordGraph(graphs.trade(spark, sf_dir))
-    q = g.query(["Brand#1", "nosuchword"], R)
+    q = trade_index(spark, sf_dir).query(["Brand#1", "nosuchword"], R)
     return exact.enumerate_sets(q.content, q.pairs, 2)
 
 
@@ -141,10 +149,18 @@ def dist_two_hop(spark, sf_dir):
 
 @query(f"WITH {oracles.TRADE}, {oracles.content()}, {oracles.pairs(R)} SELECT DISTINCT u AS src, v AS dst, d FROM dist2")
 def dist_half_ball(spark, sf_dir):
+    """Without the stored index: half balls around the query's nodes alone."""
     g, q = brands(spark, sf_dir)
     return distance.content_distances(g.edges, q.content, R)
 
 
+@query(f"WITH {oracles.TRADE}, {oracles.content()}, {oracles.pairs(R)} SELECT DISTINCT u AS src, v AS dst, d FROM dist2")
+def dist_stored(spark, sf_dir):
+    """From the stored index: bands up to the radius, both ends among the query's nodes."""
+    g, q = brands(spark, sf_dir)
+    return g._to_content(g._from(q.content, R), q.content).select("src", "dst", "d")
+
+
 @query(f"WITH {oracles.TURN} SELECT a.id AS src, b.id AS dst, 1000*abs(a.turn-b.turn) AS d, abs(a.turn-b.turn)::INTEGER AS hops FROM tn a JOIN tn b ON a.conv_id=b.conv_id WHERE abs(a.turn-b.turn) <= 3")
 def dist_turn(spark, sf_dir):
     return distance.bounded_index(cut(graphs.turn(spark, sf_dir).edges, "edges"), None, 3000).select("src", "dst", "d", "hops")
@@ -237,7 +253,7 @@ def exact_no_answer(spark, sf_dir):
 @query(f"WITH {oracles.TRADE}, {oracles.content(4)}, {oracles.pairs(R)}, {oracles.stars(4)} SELECT star, v1, v2, v3, v4, center FROM st ORDER BY star, v1, v2, v3, v4 LIMIT 1")
 def best_star(spark, sf_dir):
     _, q = brands(spark, sf_dir)
-    return star.best_batch(q.content, q.pairs, [spaces.whole(4)], 4).drop("space_id")
+    return star.best_batch(star.reach_content(q.content, q.pairs), [spaces.whole(4)], 4).drop("space_id")
 
 
 @query(f"WITH {oracles.TRADE}, {oracles.content(4)}, {oracles.pairs(10_500)}, {oracles.stars(4)} SELECT v1, v2, v3, v4, star, center FROM st")
@@ -279,8 +295,8 @@ def star_loop_pair(spark, sf_dir):
 def split_subspaces(spark, sf_dir):
     """Nodes of each position in each space that is left after the best star."""
     _, q = brands(spark, sf_dir)
-    best = star.LocalPairs(q.content, q.pairs).best(spaces.whole(4))
-    parts = spaces.split(spaces.whole(4), best[1]) if best else []
+    best = star.best_batch(star.reach_content(q.content, q.pairs), [spaces.whole(4)], 4).first()
+    parts = spaces.split(spaces.whole(4), tuple(best[f"v{p}"] for p in range(1, 5))) if best else []
     rules = spark.createDataFrame([r for n, s in enumerate(parts, 1) for r in s.rows(n)], "space_id int, pos int, fixed long, banned array<long>")
     ok = F.when(F.col("fixed").isNotNull(), F.col("fixed") == F.col("node_id")).otherwise(~F.array_contains("banned", F.col("node_id")))
     return q.content.join(F.broadcast(rules), "pos").where(ok).groupBy("space_id", "pos").agg(F.count(F.lit(1)).alias("n"), F.min("node_id").alias("lo"))
@@ -294,8 +310,7 @@ def dedupe_node_sets(spark, sf_dir):
 
 @query(oracles.partial_cover(R))
 def partial_cover(spark, sf_dir):
-    g = KeywordGraph(graphs.trade(spark, sf_dir))
-    return g.search(BRANDS[:3], R, 5, "exact", min_cover=2).select("cover", "v1", "v2", "v3", "rank", "weight")
+    return trade_index(spark, sf_dir).search(BRANDS[:3], R, 5, "exact", min_cover=2).select("cover", "v1", "v2", "v3", "rank", "weight")
 
 
 @query(f"WITH {oracles.DIRECTED}, {oracles.content(2)}, {oracles.directed_balls(4000)}, dd AS (SELECT x.s AS u, x.t AS v, greatest(x.d, y.d) AS d FROM dball x JOIN dball y ON x.s=y.t AND x.t=y.s), {oracles.pairs_from('dd')} {oracles.exact(2)}")
@@ -493,7 +508,7 @@ def work_counters(spark, sf_dir):
 @query(oracles.rollup_report())
 def report_rollup(spark, sf_dir):
     """Close sets by number of keywords and radius, with totals."""
-    g = KeywordGraph(graphs.trade(spark, sf_dir))
+    g = trade_index(spark, sf_dir)
     out = None
     for l in (2, 3):  # noqa: E741
         q = g.query(BRANDS[:l], R)

@@ -69,8 +69,9 @@ def save_bucketed(df: DataFrame, table: str, key: str, buckets: int) -> DataFram
 
 
 def write_banded(dist: DataFrame, path: str, band: int = 1000) -> None:
-    """Distances partitioned by band, so that a small radius reads little."""
-    dist.withColumn("band", F.expr(f"cast(d div {band} as int)")).repartition("band").sortWithinPartitions("src", "d").write.partitionBy("band").parquet(path)
+    """Distances partitioned by band, so that a small radius reads little; a full band is written by many tasks, by source."""
+    banded = dist.withColumn("band", F.expr(f"cast(d div {band} as int)"))
+    banded.repartitionByRange("band", "src").sortWithinPartitions("band", "src", "d").write.partitionBy("band").parquet(path)
 
 
 def read_banded(spark: SparkSession, path: str, r: int, band: int = 1000) -> DataFrame:

@@ -118,7 +118,7 @@ def test_precision_by_hand(spark):
 
 def test_paths_and_exact_trees(spark):
     g = KeywordGraph(graphs.from_pairs(spark, [(1, 2, 1), (2, 3, 1), (1, 3, 5), (3, 4, 1)], {n: "n" for n in (1, 2, 3, 4)}))
-    dist = g.index(10)
+    dist = distance.bounded_index(g.edges, None, 10)
     path = distance.expand_paths(dist, spark.createDataFrame([(1, 4)], "src long, dst long"))
     assert rows(path, "a", "b", "w") == [(1, 2, 1), (2, 3, 1), (3, 4, 1)]
     assert present.steiner_exact([(1, 2, 1), (2, 3, 1), (1, 3, 5), (3, 4, 1)], [{1}, {4}]) == 3

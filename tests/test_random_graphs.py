@@ -30,8 +30,56 @@ def floyd(n, pairs):
     return d
 
 
-@pytest.mark.parametrize("seed", [1, 2, 3])
-def test_methods(spark, seed):
+def ordered_by_pair(sets, d, r, allow_center):
+    """The answer-by-answer search in plain loops over whole products: every space keeps its own sets; the least pair
+    weight of all spaces' best stars goes out, and its space is split at each position."""
+
+    def best(space):
+        found = []
+        for u in allow_center(space):
+            nearest = [min(((d[u][v], v) for v in s), default=(10**9, None)) for s in space]
+            at = [i for i, s in enumerate(space) if u in s]
+            for i in at or [None]:  # a content centre stands at one of its positions
+                pick = [(0, u) if j == i else n for j, n in enumerate(nearest)]
+                if all(c <= r for c, _ in pick):
+                    found.append((sum(c for c, _ in pick), tuple(v for _, v in pick), u))
+        return min(found, default=None)
+
+    weight = lambda a: sum(d[x][y] for n, x in enumerate(a) for y in a[n + 1 :])
+    waiting, out = [], []
+    todo = [[list(s) for s in sets]]
+    while todo or waiting:
+        for space in todo:
+            if hit := best(space):
+                waiting.append((weight(hit[1]), hit[1], hit[0], space))
+        if not waiting:
+            break
+        head = min(waiting, key=lambda x: x[:3])
+        waiting.remove(head)
+        out.append(head[:3])
+        answer, space = head[1], head[3]
+        todo = [[[answer[j]] for j in range(i)] + [[v for v in space[i] if v != answer[i]]] + space[i + 1 :] for i in range(len(space))]
+    return out
+
+
+@pytest.mark.parametrize("seed", range(10, 15))
+def test_pair_order(spark, seed):
+    """The exact sequence of the pair-ordered search, weights and star costs included, and where it is not monotone."""
+    n, pairs, texts, r = build(seed)
+    d = floyd(n, pairs)
+    g = KeywordGraph(graphs.from_pairs(spark, pairs, texts))
+    q = g.query(WORDS, r)
+    sets = [[i for i in range(n) if w in texts[i].split()] for w in WORDS]
+    want = ordered_by_pair(sets, d, r, lambda space: sorted({v for s in space for v in s}))
+    assert [(key, a, cost) for key, cost, a, _ in g.answers(q, None, "pair")] == want
+    if seed == 10:
+        wide = star.WideWeights(g.wide(q))
+        some = list(star.enumerate_loop(g.centres(q), 3, 5, "pair", wide, mode="batched", batch=2))
+        assert [(key, a, cost) for key, cost, a, _ in some] == want[:5]
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_methods(spark, seed, tmp_path):
     n, pairs, texts, r = build(seed)
     d = floyd(n, pairs)
     g = KeywordGraph(graphs.from_pairs(spark, pairs, texts))
@@ -57,18 +105,28 @@ def test_methods(spark, seed):
     assert close <= set(stars) <= set(cores)
     assert v(community.every(q.content, g.reach(q), 3, r), "cost") == sorted((*c, s) for c, s in cores.items())
 
-    wide = star.wide_distances(g.wide(q))
-    loop = list(star.enumerate_loop(q.content, q.pairs, 3, None, "star"))
+    loop = list(star.enumerate_loop(reach, 3, None, "star"))
     assert [(k, a) for k, _, a, _ in loop] == order
-    by_pair = list(star.enumerate_loop(q.content, q.pairs, 3, None, "pair", wide))
+    by_pair = list(g.answers(q, None, "pair"))
     assert {a for _, _, a, _ in by_pair} == set(stars) and len(by_pair) == len(stars)
     assert all(k == weight(a) for k, _, a, _ in by_pair)
     for _, _, a, _ in by_pair:
         assert max(d[x][y] for x in a for y in a) <= 2 * r
     if close and loop:
         assert 3 * weight(loop[0][2]) <= 4 * min(map(weight, close))
-    batched = list(star.enumerate_loop(q.content, q.pairs, 3, 4, "star", mode="batched", batch=3))
+    batched = list(star.enumerate_loop(reach, 3, 4, "star", mode="batched", batch=3))
     assert [(k, a) for k, _, a, _ in batched] == order[:4]
+    of_cores = sorted((s, c) for c, s in cores.items())
+    assert [(k, a) for k, _, a, _ in g.answers(q, None, "star", every_node=True)] == of_cores
+    assert v(community.every(q.content, g.reach(q), 3, r, stop_at=5), "cost") == sorted((*c, s) for s, c in of_cores[:5])
+    ranked = community.rank_by_center(exact.enumerate_sets(q.content, q.pairs, 3), q.content, g.reach(q), 3, r)
+    assert [(x["cost"], (x["v1"], x["v2"], x["v3"])) for x in ranked.orderBy("rank").collect()] == [(s, c) for s, c in of_cores if c in close]
+
+    kept = g.store(str(tmp_path / "index"), 2 * r)  # the stored index answers every smaller radius alike
+    p = kept.query(WORDS, r)
+    assert {tuple(x) for x in p.pairs.select("i", "u", "j", "v", "d").collect()} == {tuple(x) for x in q.pairs.select("i", "u", "j", "v", "d").collect()}
+    assert {tuple(x) for x in kept.reach(p).select("src", "dst", "d").collect()} == {tuple(x) for x in g.reach(q).select("src", "dst", "d").collect()}
+    assert {tuple(x) for x in kept.wide(p).select("src", "dst", "d").collect()} == {tuple(x) for x in g.wide(q).select("src", "dst", "d").collect()}
 
     top = star.topk_setwise(reach, 3, 4)
     trees, nodes = g.trees(top, 3, r)
