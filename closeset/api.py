@@ -105,7 +105,7 @@ class KeywordGraph:
         out = star.close_only(out, q.pairs, q.l) if strict else out
         return star.dedupe(out, q.l) if dedupe else out
 
-    def answers(self, q: Query, k: int | None, rank_by: str = "pair", mode: str | None = None, batch: int = 4, every_node: bool = False) -> Iterator[tuple]:
+    def answers(self, q: Query, k: int | None, rank_by: str = "pair", mode: str | None = None, batch: int = 4, every_node: bool = False, work: dict | None = None) -> Iterator[tuple]:
         """(queue key, star, answer, center), one by one; every_node gives communities in place of star sets.
 
         On the driver if what centres reach is small, else by batched jobs; likewise the distances behind pair weights.
@@ -117,7 +117,7 @@ class KeywordGraph:
         if rank_by == "pair":
             wide = cut(self.wide(q), "wide")
             weights = (star.LocalWeights if wide.count() <= LOCAL_PAIRS else star.WideWeights)(wide)
-        return star.enumerate_loop(reach, q.l, k, rank_by, weights, mode, batch if mode == "batched" else 1)
+        return star.enumerate_loop(reach, q.l, k, rank_by, weights, mode, batch if mode == "batched" else 1, work)
 
     def loop(self, q: Query, k: int | None, rank_by: str = "pair", mode: str | None = None, batch: int = 4, every_node: bool = False) -> DataFrame:
         """rank, v1..vl, star, center, key as the answer-by-answer search gives them."""
@@ -142,6 +142,11 @@ class KeywordGraph:
         found = cut(present.tree(answers, self.edges, l, r), "trees")
         return found, present.tree_nodes(answers, found, l)
 
+    def direct_tree(self, terms: list[str]) -> DataFrame:
+        """tree_cost of the cheapest tree of the graph with a node of every keyword, searched for directly: no row if there is none."""
+        q = keywords.search(self.nodes, terms) if not self.index else self.index.content(terms)
+        return present.direct_tree(self.edges, q, len(terms))
+
     def render(self, answers: DataFrame, l: int, r: int) -> DataFrame:  # noqa: E741
         """rank, node_id, role, kind, text of each answer's tree, for reading."""
         _, nodes = self.trees(answers, l, r)

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -109,19 +111,24 @@ def web(spark: SparkSession, sf_dir: str, weight: str = "unit") -> Graph:
     return Graph(nodes, both_ways(weighted(page_host.unionByName(page_link), weight)))
 
 
-def shared_lines(docs: DataFrame, least: int = 20, most_docs: int = 30) -> DataFrame:
-    """a < b: pairs of documents with an identical line of at least `least` characters that 2 to `most_docs` documents have."""
-    lines = docs.select("doc_id", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).where(F.char_length("line") >= least)
-    held = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(2, most_docs)).select("line")
-    kept = lines.join(held, "line")
-    return kept.select("line", F.col("doc_id").alias("a")).join(kept.select("line", F.col("doc_id").alias("b")), "line").where("a < b").select("a", "b").distinct()
+def shared_lines(docs: DataFrame, least: int = 20) -> DataFrame:
+    """doc_id, key, n: which documents have a line of at least `least` characters that n >= 2 documents have; key is the
+    line's, from where it first stands."""
+    at = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("pos", "line")).where(F.char_length("line") >= least)
+    lines = at.groupBy("doc_id", "line").agg(F.min("pos").alias("pos"))
+    held = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n"), F.min(member_key(F.col("doc_id"), F.col("pos"))).alias("key")).where("n > 1")
+    return lines.join(held, "line").select("doc_id", "key", "n")
 
 
-def doc(spark: SparkSession, sf_dir: str, weight: str = "unit") -> Graph:
-    """Documents, tied where they share a line."""
+def doc(spark: SparkSession, sf_dir: str, weight: str = "popularity") -> Graph:
+    """Documents and the lines that several of them share: a line that n documents share is 500 * log2(n) away from each
+    ('popularity'; 'unit' is half a unit for all). Lines are nodes, so that one of a third of all documents takes no pairs."""
     docs = load(spark, sf_dir, "documents")
-    pairs = shared_lines(docs).select(node_id("document", "a").alias("a"), node_id("document", "b").alias("b"), F.lit("line").alias("etype"))
-    return Graph(_nodes(docs, "document", "doc_id", "text"), both_ways(weighted(pairs, weight)))
+    ties = shared_lines(docs)
+    w = F.lit(UNIT // 2).cast("long") if weight == "unit" else F.round(UNIT // 2 * F.log2("n")).cast("long")
+    pairs = ties.select(node_id("document", "doc_id").alias("a"), node_id("line", "key").alias("b"), F.lit("line").alias("etype"), w.alias("w"))
+    nodes = _nodes(docs, "document", "doc_id", "text").unionByName(_nodes(ties.select("key").distinct(), "line", "key"))
+    return Graph(nodes, both_ways(pairs))
 
 
 def turn_key(conv: Column, turn: Column) -> Column:
@@ -143,20 +150,37 @@ def event(spark: SparkSession, sf_dir: str, weight: str = "unit") -> Graph:
     return Graph(_nodes(e, "event", "event_id", "event_type").unionByName(_nodes(e.select("user_id").distinct(), "user", "user_id")), both_ways(weighted(pairs, weight)))
 
 
-def vec(spark: SparkSession, sf_dir: str, tau: int = 1150) -> Graph:
-    """Vectors, tied where their Euclidean distance is at most tau thousandths.
+def near_vectors(v: DataFrame, tau: int, block: int = 2048) -> DataFrame:
+    """a < b, l2 of v(id, x) whose Euclidean distance is at most tau thousandths, as rounded to thousandths.
 
-    A vector's coordinates along two axes bound its distance from below: pairs are sought in the same and the next
-    cells of a grid of side tau over the first two coordinates, not among all.
+    All vectors are compared, in tiles of two blocks of rows by matrix products: where vectors fill all directions alike, no
+    exact filter spares any pair at useful distances, so this is for sets of which half the square is affordable.
     """
+    blocks = max(1, -(-v.count() // block))
+    own = v.withColumn("own", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    dealt = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.select(F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "id", "x")
+
+    def near(key, pdf):
+        i, j = int(key[0]), int(key[1])
+        left, right = (pdf[pdf["own"] == k] for k in (i, j))
+        if not len(left) or not len(right):
+            return pd.DataFrame({"a": [], "b": [], "l2": []})
+        x, y = (np.array(p["x"].tolist(), np.float64) for p in (left, right))
+        p, q = left["id"].to_numpy(), right["id"].to_numpy()
+        d2 = (x * x).sum(axis=1)[:, None] - 2 * x @ y.T + (y * y).sum(axis=1)[None, :]
+        r, c = np.nonzero((d2 <= ((tau + 1) / UNIT) ** 2) & ((p[:, None] < q[None, :]) if i == j else (p[:, None] != q[None, :])))
+        l2 = np.rint(UNIT * np.sqrt(((x[r] - y[c]) ** 2).sum(axis=1))).astype(np.int64)
+        ok = l2 <= tau
+        return pd.DataFrame({"a": np.minimum(p[r], q[c])[ok], "b": np.maximum(p[r], q[c])[ok], "l2": l2[ok]})
+
+    return dealt.groupBy("i", "j").applyInPandas(near, "a long, b long, l2 long")
+
+
+def vec(spark: SparkSession, sf_dir: str, tau: int = 1150) -> Graph:
+    """Vectors, tied where their Euclidean distance is at most tau thousandths."""
     v = load(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"), "label")
-    side = tau / UNIT
-    cell = [F.floor(F.col("x")[i] / side) for i in (0, 1)]
-    left = v.select(F.col("vec_id").alias("a"), F.col("x").alias("xa"), cell[0].alias("c0"), cell[1].alias("c1"))
-    around = F.array(*[F.struct((cell[0] + i).alias("c0"), (cell[1] + j).alias("c1")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    right = v.select(F.col("vec_id").alias("b"), F.col("x").alias("xb"), F.explode(around).alias("c")).select("b", "xb", "c.c0", "c.c1")
-    d2 = F.aggregate(F.zip_with("xa", "xb", lambda p, q: (p - q) * (p - q)), F.lit(0.0), lambda s, y: s + y)
-    close = left.join(right, ["c0", "c1"]).where("a < b").withColumn("l2", F.round(UNIT * F.sqrt(d2)).cast("long")).where(F.col("l2") <= tau)
+    close = near_vectors(v.select(F.col("vec_id").alias("id"), "x"), tau)
     pairs = close.select(node_id("vector", "a").alias("a"), node_id("vector", "b").alias("b"), "l2", F.lit("near").alias("etype"))
     return Graph(_nodes(v, "vector", "vec_id", F.concat(F.lit("label"), F.col("label").cast("string"))), both_ways(weighted(pairs, "l2")))
 

@@ -63,15 +63,15 @@ def build(graph: Graph, path: str, r_max: int, sources: DataFrame | None = None,
 _STORED: dict[tuple, SearchIndex] = {}
 
 
-def stored(spark: SparkSession, name: str, sf_dir: str, r_max: int, graph, kinds: tuple[str, ...] | None = None) -> SearchIndex:
+def stored(spark: SparkSession, name: str, sf_dir: str, r_max: int, graph, kinds: tuple[str, ...] | None = None, sources: DataFrame | None = None) -> SearchIndex:
     """The index of graph(spark, sf_dir), built once in an application and for its radius; later calls read it.
 
-    kinds limits the sources to nodes of these kinds.
+    kinds limits the sources to nodes of these kinds, or sources(node_id) names them.
     """
     key = (spark.sparkContext.applicationId, name, sf_dir, r_max)
     found = _STORED.get(key)
     if found is None or not exists(spark, f"{found.path}/dist/_SUCCESS"):
         g = graph(spark, sf_dir)
-        ends = g.nodes.where(F.col("kind").isin(*kinds)).select("node_id") if kinds else None
+        ends = g.nodes.where(F.col("kind").isin(*kinds)).select("node_id") if kinds else sources
         found = _STORED[key] = build(g, stage_path(spark, f"index-{name}"), r_max, ends)
     return found

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 SPAN = 10**15
 #: Fixed: the code of each kind of node; an id is code * SPAN + key.
-KINDS = {"region": 1, "nation": 2, "customer": 3, "supplier": 4, "part": 5, "order": 6, "lineitem": 7, "document": 8, "page": 9, "host": 10, "link": 11, "turn": 12, "user": 13, "event": 14, "vector": 15, "benchmark": 16, "source": 17}
+KINDS = {"region": 1, "nation": 2, "customer": 3, "supplier": 4, "part": 5, "order": 6, "lineitem": 7, "document": 8, "page": 9, "host": 10, "link": 11, "turn": 12, "user": 13, "event": 14, "vector": 15, "benchmark": 16, "source": 17, "line": 18}
 
 NODES = "node_id long, kind string, key long, text string"
 EDGES = "src long, dst long, w long, etype string"

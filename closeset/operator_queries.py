@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from closeset import graphs, oracles
 from closeset.functions import columns
-from closeset.model import SPAN
+from closeset.model import SPAN, node_id
 from closeset.plans.stages import stage_dir
 from closeset.sources.tables import load, read_banded, read_edges, save_bucketed, write_banded, write_edges
 from closeset.streaming import stream
@@ -105,9 +105,13 @@ def add(query) -> None:
         banned = c.agg(F.min("node_id").alias("node_id"))
         return c.join(F.broadcast(banned), "node_id", "left_anti").select("pos", "node_id")
 
-    @q(f"WITH {oracles.DOC_PAIRS} SELECT a, b FROM docpair")
+    @q(f"WITH {oracles.DOC}, o AS (SELECT a, b, row_number() OVER (PARTITION BY b ORDER BY a) AS n FROM tie) SELECT DISTINCT x.a AS a, y.a AS b FROM o x JOIN o y ON x.b=y.b AND y.n=x.n+1")
     def self_shared_lines(spark, sf_dir):
-        return graphs.shared_lines(load(spark, sf_dir, "documents"))
+        """Each document with the next one that has the same line: a chain a line, however many share it."""
+        ties = graphs.shared_lines(load(spark, sf_dir, "documents"))
+        at = ties.withColumn("n", F.row_number().over(Window.partitionBy("key").orderBy("doc_id")))
+        after = at.select("key", (F.col("n") - 1).alias("n"), F.col("doc_id").alias("next"))
+        return at.join(after, ["key", "n"]).select(node_id("document", "doc_id").alias("a"), node_id("document", "next").alias("b")).distinct()
 
     @q("SELECT a.p_partkey AS a, b.p_partkey AS b FROM part a JOIN part b ON a.p_brand = b.p_brand AND a.p_partkey < b.p_partkey AND abs(a.p_retailprice - b.p_retailprice) <= 5")
     def range_price_band(spark, sf_dir):
@@ -159,11 +163,14 @@ def add(query) -> None:
         line, part = load(spark, sf_dir, "lineitem").select("l_partkey"), load(spark, sf_dir, "part").select("p_partkey", "p_brand")
         return line.join(part, line["l_partkey"] == part["p_partkey"]).groupBy("p_brand").agg(F.count_distinct("l_partkey").alias("parts"))
 
-    @q()
+    @q(f"SELECT DISTINCT keyword, true AS near FROM ({oracles.POSTINGS})")
     def approx_keyword_df(spark, sf_dir):
+        """Whether the sketch of each keyword's nodes is within a tenth (and one) of their exact number."""
         from closeset.operators.keywords import build_postings
 
-        return build_postings(graphs.trade(spark, sf_dir).nodes).groupBy("keyword").agg(F.approx_count_distinct("node_id", 0.02).alias("df"))
+        rows = build_postings(graphs.trade(spark, sf_dir).nodes.where("kind = 'part'"))
+        both = rows.groupBy("keyword").agg(F.approx_count_distinct("node_id", 0.02).alias("about"), F.count_distinct("node_id").alias("df"))
+        return both.select("keyword", (F.abs(F.col("about") - F.col("df")) <= 1 + 0.1 * F.col("df")).alias("near"))
 
     @q()
     def approx_degree_stats(spark, sf_dir):
@@ -214,6 +221,16 @@ def add(query) -> None:
         ranked = exact.rank(exact.enumerate_sets(b.content, b.pairs, 3), 3)
         return ranked.join(measures.average_weight_by_k(ranked), "rank").select("rank", "weight", F.col("avg_weight").alias("mean"))
 
+    @q(f"WITH {oracles.JUDGED}, r AS (SELECT row_number() OVER (ORDER BY doc_id) AS rank, 8*{oracles.K}+doc_id AS node_id FROM labels), m AS (SELECT rank, avg(score) AS s FROM r JOIN jud USING (node_id) GROUP BY rank) SELECT rank::INTEGER AS rank, round(sum(s) OVER (ORDER BY rank)/rank, 6) AS precision FROM m WHERE rank <= 50")
+    def win_precision(spark, sf_dir):
+        """Running precision of the first fifty labelled documents, each an answer of one node."""
+        from closeset.operators import measures
+        from closeset.queries import judgements
+
+        first = load(spark, sf_dir, "labels").select("doc_id").orderBy("doc_id").limit(50)
+        some = first.withColumn("rank", F.row_number().over(Window.orderBy("doc_id")).cast("int")).select("rank", node_id("document", "doc_id").alias("node_id"))
+        return measures.precision_nodes(some, judgements(spark, sf_dir))
+
     @q("SELECT conv_id, turn, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS after, first_value(role) OVER (PARTITION BY conv_id ORDER BY turn) AS opened FROM conversations")
     def win_turn_edges(spark, sf_dir):
         w = Window.partitionBy("conv_id").orderBy("turn")
@@ -279,7 +296,7 @@ def add(query) -> None:
     def math_log_weight(spark, sf_dir):
         return spark.range(1, 5001).select(F.col("id").alias("deg"), F.round(1000 * F.log2(1 + F.col("id"))).cast("long").alias("w"), F.ceil(F.sqrt("id")).cast("long").alias("root"))
 
-    @q()
+    @q("SELECT vec_id, round(1000*sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])))::BIGINT AS norm FROM embeddings")
     def math_l2_int(spark, sf_dir):
         v = load(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
         return v.select("vec_id", F.round(1000 * F.sqrt(F.aggregate("x", F.lit(0.0), lambda s, y: s + y * y))).cast("long").alias("norm"))
@@ -326,10 +343,10 @@ def add(query) -> None:
     def st_session(spark, sf_dir):
         return stream.run_once(stream.sessions(stream.events(spark, sf_dir)), "complete").select("user_id", F.unix_micros("start").alias("start_us"), F.unix_micros("end").alias("end_us"), "n")
 
-    @q()
+    @q("SELECT epoch_us(date_trunc('day', ts)) AS start_us, event_type, count(*) AS n FROM events WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE GROUP BY 1, 2")
     def st_watermark(spark, sf_dir):
         """Days that the watermark has closed."""
-        return stream.run_once(stream.tumbling(stream.events(spark, sf_dir)), "append")
+        return stream.run_once(stream.tumbling(stream.events(spark, sf_dir)), "append").select(F.unix_micros("start").alias("start_us"), "event_type", "n")
 
     @q("SELECT event_id, event_type FROM events")
     def st_dedup(spark, sf_dir):
@@ -363,11 +380,17 @@ def add(query) -> None:
 
     @q(f"WITH {oracles.TRADE}, {oracles.content(3)}, {oracles.pairs(10_500)} SELECT v1, v2, v3, weight FROM ({oracles.exact(3)})")
     def udtf_close_sets(spark, sf_dir):
+        """A row for each node of the first keyword, with the pairs among the nodes around it: no row holds all pairs."""
         from closeset.queries import brands
 
         columns.register(spark)
         pairs = brands(spark, sf_dir, 3, 10_500)[1].pairs
-        pairs.groupBy().agg(F.collect_list(F.struct("i", "u", "j", "v", "d")).alias("p")).createOrReplaceTempView("closeset_pairs")  # a small search by design
+        first = pairs.where("i = 1")
+        around = first.select("u", F.col("j").alias("i"), F.col("v").alias("x"))
+        inner = pairs.where("i = 2 and j = 3").select("i", F.col("u").alias("x"), "j", F.col("v").alias("y"), "d")
+        both = inner.join(around, ["i", "x"]).join(around.select("u", F.col("i").alias("j"), F.col("x").alias("y")), ["u", "j", "y"])
+        near = both.select(F.col("u").alias("v0"), "i", F.col("x").alias("u"), "j", F.col("y").alias("v"), "d").unionByName(first.select(F.col("u").alias("v0"), "i", "u", "j", "v", "d"))
+        near.groupBy("v0").agg(F.collect_list(F.struct("i", "u", "j", "v", "d")).alias("p")).createOrReplaceTempView("closeset_pairs")
         return spark.sql("SELECT t.* FROM closeset_pairs, LATERAL close_sets_3(p, 10500) t")
 
     @q("SELECT i::INTEGER AS space_id, p::INTEGER AS pos, CASE WHEN p < i + 1 THEN 10 * p ELSE -1 END AS fixed, CASE WHEN p = i + 1 THEN (10 * p)::VARCHAR ELSE '' END AS banned FROM range(3) s(i), range(1, 4) t(p)")

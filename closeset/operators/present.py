@@ -98,6 +98,19 @@ def rank_by_tree(answers: DataFrame, trees: DataFrame, l: int) -> DataFrame:  #
     return rank(out, l, by="tree_cost").withColumnsRenamed({"rank": "tree_rank", "__rank": "rank"})
 
 
+def direct_tree(edges: DataFrame, content: DataFrame, l: int, most_edges: int = 500_000) -> DataFrame:  # noqa: E741
+    """tree_cost of the cheapest tree that holds a node of each of the l keywords of content(pos, node_id), from the graph
+    itself: what tree methods search for. On the driver and exponential in l, so only for graphs of at most `most_edges`."""
+    if edges.limit(most_edges + 1).count() > most_edges:
+        raise ValueError(f"over {most_edges} edges: find star sets first and build their trees")
+    pairs = [(r["src"], r["dst"], r["w"]) for r in edges.where("src < dst").select("src", "dst", "w").collect()]
+    groups: list[set] = [set() for _ in range(l)]
+    for r in content.collect():
+        groups[r["pos"] - 1].add(r["node_id"])
+    cost = steiner_exact(pairs, groups) if all(groups) else None
+    return edges.sparkSession.createDataFrame([(cost,)] if cost is not None else [], "tree_cost long")
+
+
 def steiner_exact(edges: list[tuple[int, int, int]], groups: list[set]) -> int | None:
     """The cost of the cheapest tree with a node of every group (dynamic programme over subsets; small graphs).
 
@@ -109,20 +122,21 @@ def steiner_exact(edges: list[tuple[int, int, int]], groups: list[set]) -> int |
         near.setdefault(a, []).append((b, w))
         near.setdefault(b, []).append((a, w))
     full = (1 << len(groups)) - 1
-    best: dict[tuple[int, int], int] = {}
-    for n in set(near) | {x for g in groups for x in g}:
+    best: list[dict[int, int]] = [{} for _ in range(full + 1)]  # by subset of the groups: node -> cost
+    for n in {x for g in groups for x in g}:
         mask = sum(1 << i for i, g in enumerate(groups) if n in g)
         sub = mask
         while sub:
-            best[sub, n] = 0
+            best[sub][n] = 0
             sub = (sub - 1) & mask
     for mask in range(1, full + 1):
-        here = {n: c for (m, n), c in best.items() if m == mask}
+        here = best[mask]
         sub = (mask - 1) & mask
         while sub:
-            for (m, n), c in list(best.items()):
-                if m == sub and (mask ^ sub, n) in best:
-                    here[n] = min(here.get(n, 1 << 62), c + best[mask ^ sub, n])
+            other = best[mask ^ sub]
+            for n, c in best[sub].items():
+                if n in other and c + other[n] < here.get(n, 1 << 62):
+                    here[n] = c + other[n]
             sub = (sub - 1) & mask
         queue = [(c, n) for n, c in here.items()]
         heapq.heapify(queue)
@@ -135,7 +149,5 @@ def steiner_exact(edges: list[tuple[int, int, int]], groups: list[set]) -> int |
             for m, w in near.get(n, ()):
                 if m not in done:
                     heapq.heappush(queue, (c + w, m))
-        for n, c in done.items():
-            best[mask, n] = min(best.get((mask, n), 1 << 62), c)
-    found = [c for (m, _), c in best.items() if m == full]
-    return min(found) if found else None
+        best[mask] = done
+    return min(best[full].values(), default=None)

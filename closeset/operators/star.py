@@ -96,19 +96,23 @@ class WideWeights:
         return [got.get(n, 0) for n in range(len(answers))]
 
 
-def enumerate_loop(reach: DataFrame, l: int, k: int | None, rank_by: str = "pair", weights=None, mode: str = "local", batch: int = 1) -> Iterator[tuple]:  # noqa: E741
+def enumerate_loop(reach: DataFrame, l: int, k: int | None, rank_by: str = "pair", weights=None, mode: str = "local", batch: int = 1, work: dict | None = None) -> Iterator[tuple]:  # noqa: E741
     """Yields (queue key, star, answer, center): the best of the queue, then its space split, and so on.
 
     rank_by 'pair' orders the queue by pair weight (weights gives those of answers), 'star' by star cost. mode
     'batched' finds the best stars of all new spaces in one Spark job; batch > 1 splits that many heads of the queue
-    together, which changes neither answers nor order, since an answer is only given out while it is the head.
+    together, which changes neither answers nor order, since an answer is only given out while it is the head. work
+    counts spaces searched ("calls") and the longest queue ("queue").
     """
+    work = {} if work is None else work
+    work.update(calls=0, queue=0)
     local = LocalReach(reach) if mode == "local" else None
 
     def find(spaces: list[Space]) -> list:
         """(best star or None, its pair weight, space) of each space."""
         if not spaces:
             return []
+        work["calls"] += len(spaces)
         if local is not None:
             got = {n: local.best(s) for n, s in enumerate(spaces)}
         else:
@@ -138,6 +142,7 @@ def enumerate_loop(reach: DataFrame, l: int, k: int | None, rank_by: str = "pair
                 children[parts[at][0]].append(entry(found, key, s))
         for child in children.pop(head[4]):
             heapq.heappush(queue, child)
+        work["queue"] = max(work["queue"], len(queue))
         n += 1
         yield head[0], head[2], head[1], head[3]
 

@@ -35,10 +35,11 @@ e AS (SELECT 9*{K}+page_id AS a, 10*{K}+key AS b, 'page_host' AS etype FROM p JO
  UNION ALL SELECT DISTINCT 9*{K}+page_id, 11*{K}+key, 'page_link' FROM x JOIN k USING (host, href))
 SELECT a AS src, b AS dst, 1000::BIGINT AS w, etype FROM e UNION ALL SELECT b, a, 1000, etype FROM e"""
 
-DOC_PAIRS = """
-dl AS (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents),
-held AS (SELECT line FROM dl WHERE length(line) >= 20 GROUP BY line HAVING count(*) BETWEEN 2 AND 30),
-docpair AS MATERIALIZED (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM dl x JOIN held USING (line) JOIN dl y USING (line) WHERE x.doc_id < y.doc_id)"""
+DOC = f"""
+dl AS (SELECT doc_id, line, min(pos) AS pos FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1)-1 AS pos FROM documents) WHERE length(line) >= 20 GROUP BY doc_id, line),
+held AS (SELECT line, count(*) AS n, min(doc_id*1000 + pos%1000 + (pos//1000)*20*{K}) AS key FROM dl GROUP BY line HAVING count(*) > 1),
+tie AS MATERIALIZED (SELECT 8*{K}+doc_id AS a, 18*{K}+key AS b, round(500*log2(n))::BIGINT AS w FROM dl JOIN held USING (line)),
+ways AS MATERIALIZED (SELECT a AS src, b AS dst, w FROM tie UNION ALL SELECT b, a, w FROM tie)"""
 
 TURN = f"""
 tn AS MATERIALIZED (SELECT conv_id, turn, 12*{K}+conv_id*1000+turn AS id, role, text FROM conversations),
@@ -57,10 +58,9 @@ dways AS MATERIALIZED (SELECT a AS src, b AS dst, 1000::BIGINT AS w FROM refs UN
 POSTINGS = f"SELECT DISTINCT keyword, node_id FROM (SELECT 5*{K}+p_partkey AS node_id, unnest(string_split(lower(p_name || ' ' || p_brand || ' ' || p_type), ' ')) AS keyword FROM part) WHERE keyword <> ''"
 
 RECURSIVE = f"""
-WITH RECURSIVE {DOC_PAIRS},
-e AS (SELECT a, b FROM docpair UNION ALL SELECT b, a FROM docpair),
-walk AS (SELECT DISTINCT a AS s, a AS t, 0 AS n FROM e UNION SELECT s, b, n+1 FROM walk JOIN e ON t=a WHERE n < 2)
-SELECT 1000*n::BIGINT AS d, count(*) AS n FROM (SELECT s, t, min(n) AS n FROM walk GROUP BY s, t) GROUP BY 1"""
+WITH RECURSIVE {DOC},
+walk AS (SELECT DISTINCT src AS s, src AS t, 0::BIGINT AS d FROM ways UNION SELECT s, dst, d+w FROM walk JOIN ways ON t=src WHERE d+w <= 2000)
+SELECT d, count(*) AS n FROM (SELECT s, t, min(d) AS d FROM walk GROUP BY s, t) GROUP BY d"""
 
 
 def content(l: int = 4) -> str:  # noqa: E741
@@ -153,11 +153,11 @@ creach AS MATERIALIZED (SELECT 0 AS ci, t AS c, pos, s AS v, d FROM ball JOIN co
 {_product('creach', l, 'com', 'cost', 'best_center')}"""
 
 
-def core_members(k: int) -> str:
-    """mem(rank, node_id, is_core) of the k best of three keywords."""
+def core_members(k: int, l: int = 3) -> str:  # noqa: E741
+    """mem(rank, node_id, is_core) of the k best."""
     return f"""
-top AS (SELECT row_number() OVER (ORDER BY cost, v1, v2, v3)::INTEGER AS rank, v1, v2, v3 FROM com ORDER BY cost, v1, v2, v3 LIMIT {k}),
-core AS (SELECT DISTINCT rank, unnest([v1, v2, v3]) AS v FROM top),
+top AS (SELECT row_number() OVER (ORDER BY cost, {_v(l)})::INTEGER AS rank, {_v(l)} FROM com ORDER BY cost, {_v(l)} LIMIT {k}),
+core AS (SELECT DISTINCT rank, unnest([{_v(l)}]) AS v FROM top),
 near AS (SELECT rank, t AS node_id FROM core JOIN ball ON v=s GROUP BY rank, t HAVING count(*) = (SELECT count(*) FROM core c WHERE c.rank=core.rank)),
 mem AS (SELECT rank, node_id, (rank, node_id) IN (SELECT (rank, v) FROM core) AS is_core FROM (SELECT * FROM near UNION SELECT rank, v FROM core))"""
 
@@ -194,19 +194,79 @@ def partial_cover(r: int) -> str:
     return f"WITH {TRADE}, {content(3)}, {pairs(r)} " + " UNION ALL ".join(out)
 
 
-def doc_answers(terms, k: int) -> str:
-    """dmem(rank, node_id) of the best star sets over documents at one hop, and jud(node_id, rater, score)."""
+def doc_content(terms) -> str:
     hold = " UNION ALL ".join(f"SELECT {i} AS pos, 8*{K}+doc_id AS n FROM documents WHERE list_contains(string_split_regex(lower(text), '\\s+'), '{t}')" for i, t in enumerate(terms, 1))
+    return f"content AS MATERIALIZED ({hold})"
+
+
+def ball_pairs(r: int, rounds: int) -> str:
+    """pr from balls around the content nodes."""
+    return f"{balls(r, rounds)}, bd AS (SELECT s AS u, t AS v, d FROM ball WHERE t IN (SELECT n FROM content)), {pairs_from('bd')}"
+
+
+JUDGED = f"jud AS (SELECT 8*{K}+doc_id AS node_id, 'quality' AS rater, quality::DOUBLE AS score FROM labels UNION ALL SELECT 8*{K}+doc_id, 'clean', 1.0-toxic FROM labels)"
+
+
+def doc_search(terms, r: int) -> str:
+    """content, ball, pr, st over documents."""
+    return f"{DOC}, {doc_content(terms)}, {ball_pairs(r, r // 500)}, {stars(len(terms))}"
+
+
+def doc_answers(terms, k: int, r: int, method: str = "star") -> str:
+    """dmem(rank, node_id) of the best star sets over documents, or of the best communities, and jud(node_id, rater, score)."""
     l = len(terms)  # noqa: E741
-    return f"""
-WITH {DOC_PAIRS}, content AS MATERIALIZED ({hold}),
-dd AS (SELECT 8*{K}+a AS u, 8*{K}+b AS v, 1000::BIGINT AS d FROM docpair UNION ALL SELECT 8*{K}+b, 8*{K}+a, 1000 FROM docpair UNION ALL SELECT DISTINCT n, n, 0 FROM content),
-{pairs_from('dd')},
-sreach AS MATERIALIZED (SELECT i AS ci, u AS c, j AS pos, v, d FROM pr UNION ALL SELECT pos, n, pos, n, 0 FROM content),
-{_product('sreach', l, 'st', 'star', 'center')},
-dtop AS (SELECT row_number() OVER (ORDER BY star, {_v(l)})::INTEGER AS rank, {_v(l)} FROM st ORDER BY star, {_v(l)} LIMIT {k}),
-dmem AS MATERIALIZED (SELECT DISTINCT rank, unnest([{_v(l)}]) AS node_id FROM dtop),
-jud AS (SELECT 8*{K}+doc_id AS node_id, 'quality' AS rater, quality::DOUBLE AS score FROM labels UNION ALL SELECT 8*{K}+doc_id, 'clean', 1.0-toxic FROM labels)"""
+    if method == "star":
+        found = f"dtop AS (SELECT row_number() OVER (ORDER BY star, {_v(l)})::INTEGER AS rank, {_v(l)} FROM st ORDER BY star, {_v(l)} LIMIT {k}), dmem AS MATERIALIZED (SELECT DISTINCT rank, unnest([{_v(l)}]) AS node_id FROM dtop)"
+    else:
+        found = f"{communities(l)}, {core_members(k, l)}, dmem AS MATERIALIZED (SELECT rank, node_id FROM mem)"
+    return f"WITH {doc_search(terms, r)}, {found}, {JUDGED}"
+
+
+def precision(terms, k: int, r: int, method: str = "star") -> str:
+    """rank, precision from the judgements of nodes."""
+    return f"{doc_answers(terms, k, r, method)}, rel AS (SELECT rank, rater, avg(score) AS s FROM dmem JOIN jud USING (node_id) GROUP BY rank, rater), per AS (SELECT rank, avg(s) AS s FROM rel GROUP BY rank), al AS (SELECT DISTINCT rank FROM dmem) SELECT rank, round(sum(coalesce(s, 0)) OVER (ORDER BY rank)/rank, 6) AS precision FROM al LEFT JOIN per USING (rank)"
+
+
+def precision_whole(terms, k: int, r: int, method: str = "star") -> str:
+    """The same from one score a rater for the whole answer."""
+    return f"{doc_answers(terms, k, r, method)}, cnt AS (SELECT rank, count(*) AS n FROM dmem GROUP BY rank), rel AS (SELECT rank, rater, min(score)*least(1.0, 8.0/any_value(n)) AS s FROM dmem JOIN jud USING (node_id) JOIN cnt USING (rank) GROUP BY rank, rater), per AS (SELECT rank, avg(s) AS s FROM rel GROUP BY rank) SELECT rank, round(sum(s) OVER (ORDER BY rank)/rank, 6) AS precision FROM per"
+
+
+def part_content(terms) -> str:
+    """content(pos, n): parts that hold all words of each term."""
+    words = "string_split(lower(p_name || ' ' || p_brand || ' ' || p_type), ' ')"
+    one = lambda i, t: f"SELECT {i} AS pos, 5*{K}+p_partkey AS n FROM part WHERE " + " AND ".join(f"list_contains({words}, '{w}')" for w in t.lower().split("+"))
+    return f"content AS MATERIALIZED ({' UNION ALL '.join(one(i, t) for i, t in enumerate(terms, 1))})"
+
+
+def wide(r: int, rounds: int = 5) -> str:
+    """wd(u, v, d): distances between content nodes up to 2r, through a node within r of both or an edge beyond it."""
+    return f"""{balls(r, rounds)},
+walk AS (SELECT s, t, min(d) AS d FROM (SELECT * FROM ball UNION ALL SELECT s, dst, d+w FROM ball JOIN ways ON t=src) GROUP BY s, t),
+wd AS MATERIALIZED (SELECT x.s AS u, y.s AS v, min(x.d+y.d) AS d FROM walk x JOIN ball y ON x.t=y.t WHERE x.d+y.d <= {2 * r} GROUP BY x.s, y.s)"""
+
+
+def pair_order(l: int, k: int) -> str:  # noqa: E741
+    """rank, v1..vl, star, key: k pops of the queue ordered by pair weight, each written out: the best star set of a space
+    is the first of st (with weight w in stw) that the space holds."""
+    ps, v = range(1, l + 1), _v(l)
+    state = ", ".join([*(f"f{p}" for p in ps), *(f"b{p}" for p in ps)])
+    weights = " + ".join(f"CASE WHEN v{i}=v{j} THEN 0 ELSE d{i}{j}.d END" for j in ps for i in range(1, j))
+    joins = " ".join(f"LEFT JOIN wd d{i}{j} ON d{i}{j}.u=v{i} AND d{i}{j}.v=v{j}" for j in ps for i in range(1, j))
+    empty = ", ".join([*(f"NULL::BIGINT AS f{p}" for p in ps), *(f"[]::BIGINT[] AS b{p}" for p in ps)])
+    out = [f"stw AS MATERIALIZED (SELECT {v}, star, ({weights})::BIGINT AS w FROM st {joins})", f"q0 AS MATERIALIZED (SELECT {empty}, {v}, star, w FROM stw ORDER BY star, {v} LIMIT 1)"]
+    for n in range(k):
+        out.append(f"h{n} AS MATERIALIZED (SELECT * FROM q{n} ORDER BY w, {v} LIMIT 1)")
+        kids = []
+        for p in ps:
+            fixed = ", ".join(f"v{j} AS f{j}" if j < p else f"NULL::BIGINT AS f{j}" if j == p else f"f{j} AS f{j}" for j in ps)
+            banned = ", ".join(f"[]::BIGINT[] AS b{j}" if j < p else f"list_append(b{j}, v{j}) AS b{j}" if j == p else f"b{j} AS b{j}" for j in ps)
+            kids.append(f"SELECT {p} AS p, {fixed}, {banned} FROM h{n} WHERE f{p} IS NULL")
+        inside = " AND ".join(f"(x.f{j} IS NULL OR s.v{j}=x.f{j}) AND NOT list_contains(x.b{j}, s.v{j})" for j in ps)
+        best = f"SELECT {state}, {v}, star, w, row_number() OVER (PARTITION BY p ORDER BY star, {v}) AS n FROM ({' UNION ALL '.join(kids)}) x JOIN stw s ON {inside}"
+        out.append(f"q{n + 1} AS MATERIALIZED (SELECT * FROM q{n} WHERE ({v}) NOT IN (SELECT ({v}) FROM h{n}) UNION ALL SELECT {state}, {v}, star, w FROM ({best}) WHERE n = 1)")
+    heads = " UNION ALL ".join(f"SELECT {n + 1}::INTEGER AS rank, {v}, star, w AS key FROM h{n}" for n in range(k))
+    return f"{', '.join(out)}, popped AS MATERIALIZED ({heads})"
 
 
 def rollup_report() -> str:

@@ -17,6 +17,10 @@ ORACLES: dict[str, str] = {}
 BRANDS = ["Brand#1", "Brand#2", "Brand#3", "Brand#4"]
 TURN_TERMS = ["user", "assistant", "ther"]
 R = 11_000
+#: A part reaches another through an order: log2(1 + lines of the part) there and 1000 back, the larger of both ways.
+DIRECTED_R = 6_000
+#: Documents that share a line of at most 32 documents are this near.
+DOC_R = 5_000
 
 
 def query(sql: str | None = None):
@@ -83,9 +87,9 @@ def web_edges(spark, sf_dir):
     return graphs.web(spark, sf_dir).edges
 
 
-@query(f"WITH {oracles.DOC_PAIRS} SELECT 8*{SPAN}+a AS src, 8*{SPAN}+b AS dst FROM docpair UNION ALL SELECT 8*{SPAN}+b, 8*{SPAN}+a FROM docpair")
+@query(f"WITH {oracles.DOC} SELECT src, dst, w FROM ways")
 def doc_edges(spark, sf_dir):
-    return graphs.doc(spark, sf_dir).edges.select("src", "dst")
+    return graphs.doc(spark, sf_dir).edges.select("src", "dst", "w")
 
 
 @query(f"WITH {oracles.TURN} SELECT src, dst, w FROM tways")
@@ -103,7 +107,7 @@ def dir_edges(spark, sf_dir):
     return graphs.directed(spark, sf_dir).edges.select("src", "dst", "w")
 
 
-@query()
+@query(f"WITH x AS (SELECT a.vec_id AS a, b.vec_id AS b, round(1000*list_distance(a.embedding::DOUBLE[], b.embedding::DOUBLE[]))::BIGINT AS w FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) SELECT 15*{SPAN}+a AS src, 15*{SPAN}+b AS dst, w, 'near' AS etype FROM x WHERE w <= 1150")
 def vec_edges(spark, sf_dir):
     return graphs.vec(spark, sf_dir).edges
 
@@ -176,11 +180,11 @@ def dist_unit_recursive(spark, sf_dir):
     return distance.bounded_index(cut(graphs.doc(spark, sf_dir).edges, "edges"), None, 2000).groupBy("d").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(f"WITH {oracles.DIRECTED}, {oracles.content(2)}, {oracles.directed_balls(4000)} SELECT x.s AS src, x.t AS dst, greatest(x.d, y.d) AS d FROM dball x JOIN dball y ON x.s=y.t AND x.t=y.s")
+@query(f"WITH {oracles.DIRECTED}, {oracles.content(2)}, {oracles.directed_balls(DIRECTED_R)} SELECT x.s AS src, x.t AS dst, greatest(x.d, y.d) AS d FROM dball x JOIN dball y ON x.s=y.t AND x.t=y.s")
 def dist_directed(spark, sf_dir):
     g = graphs.directed(spark, sf_dir)
     content = cut(keywords.search(g.nodes, BRANDS[:2]), "content")
-    return distance.directed_distances(cut(g.edges, "edges"), content, 4000)
+    return distance.directed_distances(cut(g.edges, "edges"), content, DIRECTED_R)
 
 
 @query(f"WITH {oracles.TURN} SELECT a.id AS src, b.id AS dst, count(*) AS n_edges, 1000*count(*) AS total FROM tn a JOIN tn b ON a.conv_id=b.conv_id AND b.turn > a.turn AND b.turn-a.turn <= 3 JOIN tn m ON m.conv_id=a.conv_id AND m.turn > a.turn AND m.turn <= b.turn GROUP BY a.id, b.id")
@@ -285,10 +289,25 @@ def star_loop_batched(spark, sf_dir):
     return g.loop(q, 6, "star", "batched", batch=4).drop("key")
 
 
-@query()
+@query(f"WITH {oracles.TRADE}, {oracles.content(3)}, {oracles.pairs(10_500)}, {oracles.stars(3)}, {oracles.wide(10_500)}, {oracles.pair_order(3, 20)} SELECT * FROM popped")
 def star_loop_pair(spark, sf_dir):
+    """The answer-by-answer search whose queue is ordered by pair weight."""
     g, q = brands(spark, sf_dir, 3, 10_500)
-    return g.loop(q, 50, "pair")
+    return g.loop(q, 20, "pair").drop("center")
+
+
+@query(f"WITH {oracles.TURN}, {oracles.turn_content(TURN_TERMS)}, {oracles.turn_pairs(2)}, {oracles.stars(3)}, wd AS (SELECT a.id AS u, b.id AS v, 1000*abs(a.turn-b.turn) AS d FROM tn a JOIN tn b ON a.conv_id=b.conv_id), {oracles.pair_order(3, 20)} SELECT * FROM popped")
+def star_loop_pair_turns(spark, sf_dir):
+    """The same over overlapping node sets."""
+    g, q = turns(spark, sf_dir)
+    return g.loop(q, 20, "pair").drop("center")
+
+
+@query(f"WITH {oracles.TRADE}, {oracles.content(3)}, {oracles.balls(10_000)}, {oracles.communities(3)} SELECT row_number() OVER (ORDER BY cost, v1, v2, v3)::INTEGER AS rank, v1, v2, v3, cost AS star FROM com ORDER BY cost, v1, v2, v3 LIMIT 20")
+def community_loop(spark, sf_dir):
+    """Communities one by one: the same loop over centres that are any node."""
+    g, q = brands(spark, sf_dir, 3, 10_000)
+    return g.loop(q, 20, "star", every_node=True).drop("center", "key")
 
 
 @query(f"WITH {oracles.TRADE}, {oracles.content(4)}, {oracles.pairs(R)}, {oracles.stars(4)}, a AS (SELECT * FROM st ORDER BY star, v1, v2, v3, v4 LIMIT 1) {oracles.SPLIT}")
@@ -313,10 +332,10 @@ def partial_cover(spark, sf_dir):
     return trade_index(spark, sf_dir).search(BRANDS[:3], R, 5, "exact", min_cover=2).select("cover", "v1", "v2", "v3", "rank", "weight")
 
 
-@query(f"WITH {oracles.DIRECTED}, {oracles.content(2)}, {oracles.directed_balls(4000)}, dd AS (SELECT x.s AS u, x.t AS v, greatest(x.d, y.d) AS d FROM dball x JOIN dball y ON x.s=y.t AND x.t=y.s), {oracles.pairs_from('dd')} {oracles.exact(2)}")
+@query(f"WITH {oracles.DIRECTED}, {oracles.content(2)}, {oracles.directed_balls(DIRECTED_R)}, dd AS (SELECT x.s AS u, x.t AS v, greatest(x.d, y.d) AS d FROM dball x JOIN dball y ON x.s=y.t AND x.t=y.s), {oracles.pairs_from('dd')} {oracles.exact(2)}")
 def directed_close_sets(spark, sf_dir):
     g = KeywordGraph(graphs.directed(spark, sf_dir), directed=True)
-    q = g.query(BRANDS[:2], 4000)
+    q = g.query(BRANDS[:2], DIRECTED_R)
     return exact.enumerate_sets(q.content, q.pairs, 2)
 
 
@@ -397,6 +416,12 @@ def tree_rank_turn(spark, sf_dir):
     return present.rank_by_tree(top, trees, 3).select("rank", "tree_cost", "tree_rank")
 
 
+@query(f"WITH {oracles.TURN}, {oracles.turn_content(TURN_TERMS)} SELECT min(1000*(greatest(a.turn, b.turn, c.turn)-least(a.turn, b.turn, c.turn)))::BIGINT AS tree_cost FROM content x JOIN tn a ON x.n=a.id JOIN tn b ON b.conv_id=a.conv_id JOIN content y ON y.n=b.id JOIN tn c ON c.conv_id=a.conv_id JOIN content z ON z.n=c.id WHERE x.pos=1 AND y.pos=2 AND z.pos=3")
+def direct_tree(spark, sf_dir):
+    """The cheapest tree for the keywords, searched for in the graph itself."""
+    return turn_index(spark, sf_dir).direct_tree(TURN_TERMS)
+
+
 # Measures
 
 
@@ -458,23 +483,27 @@ def judgements(spark, sf_dir) -> DataFrame:
     return lab.select("node_id", F.explode(F.map_from_arrays(F.array(F.lit("quality"), F.lit("clean")), F.array(F.col("quality").cast("double"), 1.0 - F.col("toxic")))).alias("rater", "score"))
 
 
-def doc_answers(spark, sf_dir, terms=DOC_TERMS, r: int = 1000, k: int = 10):
-    g = KeywordGraph(graphs.doc(spark, sf_dir))
+def doc_index(spark: SparkSession, sf_dir: str) -> KeywordGraph:
+    return KeywordGraph(index.stored(spark, "doc", sf_dir, 6000, graphs.doc, ("document",)))
+
+
+def doc_answers(spark, sf_dir, terms=DOC_TERMS, r: int = DOC_R, k: int = 10):
+    g = doc_index(spark, sf_dir)
     q = g.query(list(terms), r)
     top = cut(star.topk_setwise(star.reach_content(q.content, q.pairs), len(terms), k), "top")
     return g, q, top
 
 
-_DA = oracles.doc_answers(DOC_TERMS, 10)
+_DA = oracles.doc_answers(DOC_TERMS, 10, DOC_R)
 
 
-@query(f"{_DA}, rel AS (SELECT rank, rater, avg(score) AS s FROM dmem JOIN jud USING (node_id) GROUP BY rank, rater), per AS (SELECT rank, avg(s) AS s FROM rel GROUP BY rank), al AS (SELECT DISTINCT rank FROM dmem) SELECT rank, round(sum(coalesce(s, 0)) OVER (ORDER BY rank)/rank, 6) AS precision FROM al LEFT JOIN per USING (rank)")
+@query(oracles.precision(DOC_TERMS, 10, DOC_R))
 def precision_nodes(spark, sf_dir):
     _, _, top = doc_answers(spark, sf_dir)
     return measures.precision_nodes(present.terminals(top, 3), judgements(spark, sf_dir))
 
 
-@query(f"{_DA}, cnt AS (SELECT rank, count(*) AS n FROM dmem GROUP BY rank), rel AS (SELECT rank, rater, min(score)*least(1.0, 8.0/any_value(n)) AS s FROM dmem JOIN jud USING (node_id) JOIN cnt USING (rank) GROUP BY rank, rater), per AS (SELECT rank, avg(s) AS s FROM rel GROUP BY rank), al AS (SELECT DISTINCT rank FROM rel) SELECT rank, round(sum(s) OVER (ORDER BY rank)/rank, 6) AS precision FROM al JOIN per USING (rank)")
+@query(oracles.precision_whole(DOC_TERMS, 10, DOC_R))
 def precision_answer(spark, sf_dir):
     _, _, top = doc_answers(spark, sf_dir)
     return measures.precision_answers(measures.whole_answer_scores(present.terminals(top, 3), judgements(spark, sf_dir)))
@@ -505,6 +534,18 @@ def work_counters(spark, sf_dir):
     return q.pairs.agg(F.count(F.lit(1)).alias("candidates"), F.count_distinct("i", "u").alias("centres"))
 
 
+@query()
+def delays(spark, sf_dir):
+    """Answers one by one: how many, spaces searched, longest queue, mean and longest seconds from one to the next."""
+    g, q = brands(spark, sf_dir, 3, 10_500)
+    rows = []
+    for method, rank_by, every_node in (("star", "pair", False), ("community", "star", True)):
+        work: dict = {}
+        waits = measures.delays(g.answers(q, 50, rank_by, every_node=every_node, work=work))
+        rows.append((method, len(waits), work["calls"], work["queue"], measures.average_delay(waits), max(waits, default=0.0)))
+    return spark.createDataFrame(rows, "method string, answers int, calls int, queue int, mean_s double, longest_s double")
+
+
 @query(oracles.rollup_report())
 def report_rollup(spark, sf_dir):
     """Close sets by number of keywords and radius, with totals."""

@@ -128,16 +128,26 @@ def append_postings(nodes: DataFrame, path: str):
 
 
 def refresh_answers(postings: DataFrame, dist: DataFrame, terms: list[str], r: int, path: str):
-    """Start a stream-static refresh: each batch of postings with a word of the query renews the exact answers."""
+    """Start a stream-static refresh: each batch of postings renews the exact answers over all postings so far.
+
+    Under path, postings/batch=n keeps what batch n holds of the query's words (a replayed batch replaces itself), and
+    answers/batch=n all answers after it. An answer may couple nodes of any batches.
+    """
     from closeset.operators.distance import content_pairs
     from closeset.operators.exact import enumerate_sets
-    from closeset.operators.keywords import content_nodes
+    from closeset.operators.keywords import content_nodes, parse
+    from closeset.plans.stages import cut
+
+    words = sorted({w for _, ws in parse(terms) for w in ws})
 
     def renew(batch: DataFrame, batch_id: int) -> None:
-        content = content_nodes(batch, terms)
-        enumerate_sets(content, content_pairs(content, dist, r), len(terms)).write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        spark = batch.sparkSession
+        batch.where(F.col("keyword").isin(words)).select("keyword", "node_id").write.mode("overwrite").parquet(f"{path}/postings/batch={batch_id}")
+        known = spark.read.schema("keyword string, node_id long, batch long").parquet(f"{path}/postings").where(F.col("batch") <= batch_id)
+        content = cut(content_nodes(known.select("keyword", "node_id").distinct(), terms), "content")
+        enumerate_sets(content, content_pairs(content, dist, r), len(terms)).write.mode("overwrite").parquet(f"{path}/answers/batch={batch_id}")
 
-    return postings.writeStream.foreachBatch(renew).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start()
+    return postings.writeStream.foreachBatch(renew).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
 
 
 def insert_edges(dist: DataFrame, edges: DataFrame, new: DataFrame, r_max: int) -> DataFrame:

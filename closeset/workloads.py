@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import time
-
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -13,55 +11,76 @@ from closeset.operators import community, exact, measures, present, star
 from closeset.plans.stages import cut
 from closeset.sources.tables import load
 
-#: Fixed: the radii and keyword numbers of the sweeps, and the keyword ladder by frequency.
-RADII = (9_000, 10_000, 10_500, 11_000, 12_000)
-NUMBERS = (2, 3, 4)
-LADDER = {"brand+type": ["Brand#1+economy", "Brand#2+economy", "Brand#3+economy"], "brand": ["Brand#1", "Brand#2", "Brand#3"]}
-STUDY = (["thon.", "lyea", "erwh"], ["thwhanin,", "ator", "onhe"], ["un.", "tion,", "elle."], ["licensed", "onea", "and,"])
+#: Fixed: the radii and keyword numbers of the sweeps, the keywords by frequency (share of parts: 0.007, 0.02, 0.04 and
+#: 0.13), those of the second graph, and the four study queries.
+RADII, NUMBERS, MIDDLE = (9_000, 10_000, 10_500, 11_000, 12_000), (2, 3, 4, 5, 6), 10_500
+DENSE, DENSE_R = tuple(f"Brand#{i}+economy" for i in range(1, 6)), 19_500
+LADDER = {
+    "brand and type": ("Brand#1+economy", "Brand#2+economy", "Brand#3+economy", "Brand#4+economy"),
+    "full name": ("red+plate", "small+widget", "hot+ring", "old+rod"),
+    "brand": ("Brand#1", "Brand#2", "Brand#3", "Brand#4"),
+    "word of a name": ("gear", "bolt", "anvil", "gizmo"),
+}
+LADDER_R = 10_000
+SECOND, SECOND_RADII = ("erat", "anon", "ered", "it."), (3_000, 4_000, 5_000, 6_000)
+STUDY, STUDY_R = (("thon.", "lyea", "erwh", "onea"), ("thwhanin,", "ator", "onhe", "and,"), ("un.", "tion,", "elle.", "par"), ("licensed", "onea", "and,", "onth")), 4_000
+
+
+#: Two words of one part's name and two of another's.
+ANECDOTE = ("red", "plate", "hot", "ring")
+
+
+def trade_index(spark, sf_dir: str) -> KeywordGraph:
+    from closeset.queries import trade_index as found
+
+    return found(spark, sf_dir)
+
+
+def doc_index(spark, sf_dir: str) -> KeywordGraph:
+    from closeset.queries import doc_index as found
+
+    return found(spark, sf_dir)
+
+
+def dense_index(spark, sf_dir: str) -> KeywordGraph:
+    """Four-hop radii reach most of the graph: half balls around a query's own nodes, no stored index."""
+    return KeywordGraph(graphs.trade(spark, sf_dir))
 
 
 def brands_of(l: int) -> list[str]:  # noqa: E741
     return [f"Brand#{i}" for i in range(1, l + 1)]
 
 
-def all_answers(g: KeywordGraph, terms: list[str], r: int) -> dict:
-    """Answers and seconds of exact enumeration, all star sets, and communities stopped at as many answers."""
-    l = len(terms)  # noqa: E741
-    q = g.query(terms, r)
-    out = {}
-    out["exact"] = measures.total_time(lambda: exact.enumerate_sets(q.content, q.pairs, l, order="size").count())
-    out["star_all"] = measures.total_time(lambda: star.all_setwise(star.reach_content(q.content, q.pairs), l).count())
-    n = out["star_all"][1]
-    out["community_all"] = measures.total_time(lambda: community.every(q.content, g.reach(q), l, r, stop_at=n).count() if n else 0)
-    return {m: {"seconds": s, "answers": a} for m, (s, a) in out.items()}
-
-
-def top_answers(g: KeywordGraph, terms: list[str], r: int, k: int = 50) -> dict:
-    """Mean seconds per answer of the first k: star search (loop, with trees; set-wise) and communities."""
-    l = len(terms)  # noqa: E741
-    q = g.query(terms, r)
-    began = time.monotonic()
-    top = cut(g.loop(q, k, "star"), "top")
-    g.trees(top, l, r)[1].count()
-    n, loop = top.count(), time.monotonic() - began
-    wise, m = measures.total_time(lambda: star.topk_setwise(star.reach_content(q.content, q.pairs), l, k).count())
-    com, c = measures.total_time(lambda: community.topk(q.content, g.reach(q), l, r, k).count())
-    return {"star_loop": {"seconds": loop / max(1, n), "answers": n}, "star_setwise": {"seconds": wise / max(1, m), "answers": m}, "community": {"seconds": com / max(1, c), "answers": c}}
-
-
-def sweep_counts(spark, sf_dir: str, settings: list[tuple[list[str], int]], g: KeywordGraph | None = None):
-    """setting, candidates, close_sets, star_sets of each (terms, r): the work that drives the times."""
-    g = g or KeywordGraph(graphs.trade(spark, sf_dir))
-    out, known = None, {}
-    for terms, _ in settings:
-        known[tuple(terms)] = max(known.get(tuple(terms), 0), *(r for t, r in settings if t == terms))
+def counted(g: KeywordGraph, settings: list[tuple], what: tuple[str, ...]):
+    """l, r, what, n of each (terms, r): the pairs that a search looks at, and how many answers each method gives."""
+    known: dict = {}
+    for terms, r in settings:
+        known[tuple(terms)] = max(known.get(tuple(terms), 0), r)
     found = {t: g.query(list(t), r) for t, r in known.items()}
+    out = None
     for terms, r in settings:
         q, l = found[tuple(terms)], len(terms)  # noqa: E741
         pairs = q.pairs.where(F.col("d") <= r)
-        parts = {"candidates": pairs.select("i"), "close_sets": exact.enumerate_sets(q.content, pairs, l).select("v1"), "star_sets": star.all_setwise(star.reach_content(q.content, pairs), l).select("v1")}
-        for what, df in parts.items():
-            row = df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(l).alias("l"), F.lit(r).alias("r"), F.lit(what).alias("what"), "n")
+        of = {
+            "candidates": lambda: pairs.select("i"),
+            "close_sets": lambda: exact.enumerate_sets(q.content, pairs, l, order="size").select("v1"),
+            "star_sets": lambda: star.all_setwise(star.reach_content(q.content, pairs), l).select("v1"),
+            "communities": lambda: community.every(q.content, g.reach(q), l, r).select("v1"),
+        }
+        for w in what:
+            row = of[w]().agg(F.count(F.lit(1)).alias("n")).select(F.lit(l).alias("l"), F.lit(r).alias("r"), F.lit(w).alias("what"), "n")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def tops(g: KeywordGraph, settings: list[tuple], k: int = 50):
+    """l, r, method, n, total: answers among the first k of star search and of communities, and their summed cost."""
+    out = None
+    for terms, r in settings:
+        q, l = g.query(list(terms), r), len(terms)  # noqa: E741
+        found = {"star": star.topk_setwise(g.centres(q), l, k).select("star"), "community": community.topk(q.content, g.reach(q), l, r, k).select(F.col("cost").alias("star"))}
+        for name, df in found.items():
+            row = df.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("star"), F.lit(0)).alias("total")).select(F.lit(l).alias("l"), F.lit(r).alias("r"), F.lit(name).alias("method"), "n", "total")
             out = row if out is None else out.unionByName(row)
     return out
 
@@ -72,7 +91,7 @@ def quality(g: KeywordGraph, terms: list[str], radii, k: int):
     for r in radii:
         q = g.query(terms, r)
         wide = cut(g.wide(q), "wide")
-        top = cut(star.with_weights(g.loop(q, k, "pair"), wide, l).withColumn("is_close", F.col("max_pair") <= r), "answers")
+        top = cut(star.with_weights(g.loop(q, k, "pair").drop("center"), wide, l).withColumn("is_close", F.col("max_pair") <= r), "answers")
         so_far = Window.orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)  # over at most k rows
         ours = top.select("rank", F.round(F.avg("weight").over(so_far), 6).alias("avg_weight"), F.round(100 * F.avg(F.col("is_close").cast("int")).over(so_far), 6).alias("pct_close"))
         best = measures.average_weight_by_k(exact.rank(exact.enumerate_sets(q.content, q.pairs, l, order="size"), l, k)).withColumnRenamed("avg_weight", "least")
@@ -81,96 +100,175 @@ def quality(g: KeywordGraph, terms: list[str], radii, k: int):
     return out
 
 
+def compactness_of(g: KeywordGraph, settings: list[tuple], k: int):
+    """l, r, method, rank, diameter, n_nodes of the k best star sets' trees and of the k best communities."""
+    out = None
+    for terms, r in settings:
+        q, l = g.query(list(terms), r), len(terms)  # noqa: E741
+        dist = g.reach(q)
+        _, nodes = g.trees(cut(star.topk_setwise(g.centres(q), l, k), "top"), l, r)
+        groups = {"star": nodes.select("rank", "node_id"), "community": community.members(cut(community.topk(q.content, dist, l, r, k), "com"), dist, l, r).select("rank", "node_id")}
+        for name, m in groups.items():
+            m = cut(m, "members")
+            far = measures.diameters(m, measures.member_distances(g.edges, m, 2 * r))
+            row = far.join(measures.node_counts(m), "rank").select(F.lit(l).alias("l"), F.lit(r).alias("r"), F.lit(name).alias("method"), "rank", "diameter", "n_nodes")
+            out = row if out is None else out.unionByName(row)
+    return cut(out, "compactness")
+
+
 def add(query) -> None:
-    def counts(l: int, r: int) -> str:  # noqa: E741
-        return f"SELECT {l} AS l, {r} AS r, 'candidates' AS what, (SELECT count(*) FROM pr) AS n UNION ALL SELECT {l}, {r}, 'close_sets', (SELECT count(*) FROM ({oracles.exact(l)})) UNION ALL SELECT {l}, {r}, 'star_sets', (SELECT count(*) FROM st)"
+    kinds = ("candidates", "close_sets", "star_sets")
+
+    def counts(l: int, r: int, more: bool = False) -> str:  # noqa: E741
+        out = f"SELECT {l} AS l, {r} AS r, 'candidates' AS what, (SELECT count(*) FROM pr) AS n UNION ALL SELECT {l}, {r}, 'close_sets', (SELECT count(*) FROM ({oracles.exact(l)})) UNION ALL SELECT {l}, {r}, 'star_sets', (SELECT count(*) FROM st)"
+        return out + (f" UNION ALL SELECT {l}, {r}, 'communities', (SELECT count(*) FROM com)" if more else "")
 
-    one = lambda l, r: f"SELECT * FROM (WITH {oracles.TRADE}, {oracles.content(l)}, {oracles.pairs(r)}, {oracles.stars(l)} {counts(l, r)})"
+    def best(l: int, r: int, k: int = 50) -> str:  # noqa: E741
+        order = ", ".join(f"v{p}" for p in range(1, l + 1))
+        one = lambda name, table, cost: f"SELECT {l} AS l, {r} AS r, '{name}' AS method, count(*) AS n, coalesce(sum(c), 0)::BIGINT AS total FROM (SELECT {cost} AS c FROM {table} ORDER BY {cost}, {order} LIMIT {k})"
+        return f"{one('star', 'st', 'star')} UNION ALL {one('community', 'com', 'cost')}"
 
-    @query(" UNION ALL ".join(one(3, r) for r in RADII))
+    def near(content: str, l: int, r: int, hops: int = 0) -> str:  # noqa: E741
+        """The relational graph's pairs, star sets and communities: pairs by two hops, or by balls."""
+        found = f"{oracles.ball_pairs(r, hops)}" if hops else f"{oracles.pairs(r)}, {oracles.balls(r)}"
+        return f"WITH {oracles.TRADE}, {content}, {found}, {oracles.stars(l)}, {oracles.communities(l)}"
+
+    def second(terms, r: int) -> str:
+        return f"WITH {oracles.doc_search(terms, r)}, {oracles.communities(len(terms))}"
+
+    def all_of(parts) -> str:
+        return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in parts)
+
+    few = lambda l, r: f"WITH {oracles.TRADE}, {oracles.content(l)}, {oracles.pairs(r)}, {oracles.stars(l)} {counts(l, r)}"
+
+    @query(all_of(f"{near(oracles.content(3), 3, r)} {counts(3, r, True)}" for r in RADII))
     def work_by_radius(spark, sf_dir):
         """All answers, three keywords: how the work of each method moves with the radius."""
-        return sweep_counts(spark, sf_dir, [(brands_of(3), r) for r in RADII])
+        return counted(trade_index(spark, sf_dir), [(brands_of(3), r) for r in RADII], (*kinds, "communities"))
 
-    @query(" UNION ALL ".join(one(l, 10_500) for l in NUMBERS))
+    @query(all_of(few(l, MIDDLE) for l in NUMBERS))
     def work_by_keywords(spark, sf_dir):
         """All answers at one radius: how the work moves with the number of keywords."""
-        return sweep_counts(spark, sf_dir, [(brands_of(l), 10_500) for l in NUMBERS])
+        return counted(trade_index(spark, sf_dir), [(brands_of(l), MIDDLE) for l in NUMBERS], kinds)
 
-    @query()
+    @query(all_of(f"WITH {oracles.TRADE}, {oracles.part_content(DENSE[:l])}, {oracles.ball_pairs(DENSE_R, 5)}, {oracles.stars(l)} {counts(l, DENSE_R)}" for l in NUMBERS[:4]))
+    def work_by_keywords_dense(spark, sf_dir):
+        """The same where nearly all nodes are near each other: close sets grow with the number of keywords."""
+        return counted(dense_index(spark, sf_dir), [(DENSE[:l], DENSE_R) for l in NUMBERS[:4]], kinds)
+
+    @query(all_of(f"SELECT '{name}' AS keywords, * FROM (WITH {oracles.TRADE}, {oracles.part_content(terms)}, {oracles.pairs(LADDER_R)}, {oracles.stars(4)} {counts(4, LADDER_R)})" for name, terms in LADDER.items()))
     def work_by_frequency(spark, sf_dir):
-        """The same for keywords of two frequencies."""
-        g = KeywordGraph(graphs.trade(spark, sf_dir))
-        out = None
+        """All answers for four keywords of four frequencies."""
+        g, out = trade_index(spark, sf_dir), None
         for name, terms in LADDER.items():
-            n = sweep_counts(spark, sf_dir, [(terms, 11_000)], g).withColumn("keywords", F.lit(name))
+            n = counted(g, [(terms, LADDER_R)], kinds).withColumn("keywords", F.lit(name))
             out = n if out is None else out.unionByName(n)
         return out
 
-    @query()
+    @query(all_of(f"{second(SECOND, r)} {counts(4, r, True)}" for r in SECOND_RADII))
     def work_second_graph(spark, sf_dir):
-        """The second data set: documents tied by shared lines, unit weights."""
-        g = KeywordGraph(graphs.doc(spark, sf_dir))
-        return sweep_counts(spark, sf_dir, [(list(STUDY[0]), r) for r in (1000, 2000)], g)
+        """All answers on the second data set: documents tied by the lines they share."""
+        return counted(doc_index(spark, sf_dir), [(SECOND, r) for r in SECOND_RADII], (*kinds, "communities"))
+
+    @query(all_of(f"{near(oracles.content(4), 4, r)} {best(4, r)}" for r in RADII))
+    def top50_by_radius(spark, sf_dir):
+        """The first fifty answers of both ranked methods by radius, four keywords."""
+        return tops(trade_index(spark, sf_dir), [(brands_of(4), r) for r in RADII])
+
+    @query(all_of(f"{near(oracles.content(l), l, MIDDLE)} {best(l, MIDDLE)}" for l in NUMBERS))
+    def top50_by_keywords(spark, sf_dir):
+        """The same by number of keywords."""
+        return tops(trade_index(spark, sf_dir), [(brands_of(l), MIDDLE) for l in NUMBERS])
+
+    @query(all_of(f"SELECT '{name}' AS keywords, * FROM ({near(oracles.part_content(terms), 4, LADDER_R)} {best(4, LADDER_R)})" for name, terms in LADDER.items()))
+    def top50_by_frequency(spark, sf_dir):
+        """The same for four keywords of four frequencies."""
+        g, out = trade_index(spark, sf_dir), None
+        for name, terms in LADDER.items():
+            n = tops(g, [(terms, LADDER_R)]).withColumn("keywords", F.lit(name))
+            out = n if out is None else out.unionByName(n)
+        return out
 
-    @query()
+    @query(all_of(f"{second(SECOND, r)} {best(4, r)}" for r in SECOND_RADII))
+    def top50_second_graph(spark, sf_dir):
+        """The same on the second data set, by radius."""
+        return tops(doc_index(spark, sf_dir), [(SECOND, r) for r in SECOND_RADII])
+
+    def ratio(r: int, k: int) -> str:
+        """Pair-ordered star sets against the exact ones, by rank."""
+        far = " , ".join(f"(SELECT d FROM wd WHERE u=v{i} AND v=v{j}) <= {r}" for i, j in ((1, 2), (1, 3), (2, 3))).replace(" , ", " AND ")
+        return f"""WITH {oracles.TRADE}, {oracles.content(3)}, {oracles.pairs(r)}, {oracles.stars(3)}, {oracles.wide(r)}, {oracles.pair_order(3, k)},
+ours AS (SELECT rank, round(avg(key) OVER (ORDER BY rank), 6) AS avg_weight, round(100 * avg(({far})::INTEGER) OVER (ORDER BY rank), 6) AS pct_close FROM popped),
+ex AS (SELECT row_number() OVER (ORDER BY weight, v1, v2, v3) AS rank, weight FROM ({oracles.exact(3)})), least AS (SELECT rank, round(avg(weight) OVER (ORDER BY rank), 6) AS least FROM ex)
+SELECT {r} AS r, rank, avg_weight, least, round(avg_weight/least, 6) AS ratio, pct_close FROM ours LEFT JOIN least USING (rank)"""
+
+    @query(all_of(ratio(r, 10) for r in (10_500, 11_000, 12_000)))
     def quality_by_radius(spark, sf_dir):
         """Share of close sets and weight against the exact optimum, by radius, for the answer-by-answer search: two-hop radii, where close sets are rare."""
-        return quality(KeywordGraph(graphs.trade(spark, sf_dir)), brands_of(3), (10_500, 11_000, 12_000), 20)
+        return quality(trade_index(spark, sf_dir), brands_of(3), (10_500, 11_000, 12_000), 10)
 
     @query()
     def quality_dense(spark, sf_dir):
         """The same over four rarer keywords at four-hop radii, where the share of close sets sweeps up."""
-        return quality(KeywordGraph(graphs.trade(spark, sf_dir)), [f"{b}+economy" for b in brands_of(4)], (18_000, 19_000, 20_000), 50)
+        return quality(dense_index(spark, sf_dir), list(DENSE[:4]), (18_000, 19_000, 19_500, 20_000), 50)
 
     @query()
     def compactness(spark, sf_dir):
-        """Mean diameter and mean number of nodes of the ten best star sets' trees and of the ten best communities."""
-        r, g = 10_000, KeywordGraph(graphs.trade(spark, sf_dir))
-        out = None
-        for l in NUMBERS[:2]:  # noqa: E741
-            q = g.query(brands_of(l), r)
-            dist = cut(g.reach(q), "dist")
-            _, nodes = g.trees(cut(star.topk_setwise(star.reach_content(q.content, q.pairs), l, 10), "top"), l, r)
-            groups = {"star": nodes.select("rank", "node_id"), "community": community.members(cut(community.topk(q.content, dist, l, r, 10), "com"), dist, l, r).select("rank", "node_id")}
-            for name, m in groups.items():
-                m = cut(m, "members")
-                far = measures.diameters(m, measures.member_distances(g.edges, m, 2 * r))
-                row = far.join(measures.node_counts(m), "rank").agg(F.round(F.avg("diameter"), 3).alias("diameter"), F.round(F.avg("n_nodes"), 3).alias("n_nodes")).select(F.lit(l).alias("l"), F.lit(name).alias("method"), "diameter", "n_nodes")
-                out = row if out is None else out.unionByName(row)
-        return out
+        """Mean diameter and number of nodes of the first k answers, trees and communities, for 2 to 4 keywords and every k up to 10."""
+        rows = compactness_of(trade_index(spark, sf_dir), [(brands_of(l), 10_000) for l in (2, 3, 4)], 10)
+        so_far = Window.partitionBy("l", "method").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
+        return rows.select("l", "method", F.col("rank").alias("k"), F.round(F.avg("diameter").over(so_far), 3).alias("diameter"), F.round(F.avg("n_nodes").over(so_far), 3).alias("n_nodes"))
 
     @query()
-    def precision_by_method(spark, sf_dir):
-        """Precision of the ten best answers to four queries over labelled documents, star sets and communities."""
+    def compactness_by_radius(spark, sf_dir):
+        """The same means of the first ten answers by radius, three keywords."""
+        rows = compactness_of(trade_index(spark, sf_dir), [(brands_of(3), r) for r in RADII[1:]], 10)
+        return rows.groupBy("r", "method").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("diameter"), 3).alias("diameter"), F.round(F.avg("n_nodes"), 3).alias("nodes"))
+
+    def judged(whole: bool) -> str:
+        of = oracles.precision_whole if whole else oracles.precision
+        return all_of(f"SELECT {n} AS query, '{m}' AS method, * FROM ({of(terms, 10, STUDY_R, m)})" for n, terms in enumerate(STUDY, 1) for m in ("star", "community"))
+
+    def study(spark, sf_dir, whole: bool):
         from closeset.queries import judgements
 
-        g, said = KeywordGraph(graphs.doc(spark, sf_dir)), cut(judgements(spark, sf_dir), "said")
-        out = None
+        g, said, out = doc_index(spark, sf_dir), cut(judgements(spark, sf_dir), "said"), None
         for n, terms in enumerate(STUDY, 1):
-            q = g.query(list(terms), 1000)
-            dist = cut(g.reach(q), "dist")
-            groups = {"star": present.terminals(star.topk_setwise(star.reach_content(q.content, q.pairs), 3, 10), 3), "community": community.members(cut(community.topk(q.content, dist, 3, 1000, 10), "com"), dist, 3, 1000)}
+            q, l = g.query(list(terms), STUDY_R), len(terms)  # noqa: E741
+            dist = g.reach(q)
+            groups = {"star": present.terminals(star.topk_setwise(g.centres(q), l, 10), l), "community": community.members(cut(community.topk(q.content, dist, l, STUDY_R, 10), "com"), dist, l, STUDY_R)}
             for name, m in groups.items():
-                row = measures.precision_nodes(cut(m.select("rank", "node_id"), "members"), said).select(F.lit(n).alias("query"), F.lit(name).alias("method"), "rank", "precision")
+                m = cut(m.select("rank", "node_id"), "members")
+                found = measures.precision_answers(measures.whole_answer_scores(m, said)) if whole else measures.precision_nodes(m, said)
+                row = found.select(F.lit(n).alias("query"), F.lit(name).alias("method"), "rank", "precision")
                 out = row if out is None else out.unionByName(row)
         return out
 
+    @query(judged(False))
+    def precision_by_method(spark, sf_dir):
+        """Precision of the ten best answers to four queries of four words over labelled documents, star sets and communities, by the scores of nodes."""
+        return study(spark, sf_dir, False)
+
+    @query(judged(True))
+    def precision_by_method_whole(spark, sf_dir):
+        """The same by one score for the whole answer."""
+        return study(spark, sf_dir, True)
+
     @query()
     def best_answer_rendered(spark, sf_dir):
-        """The best star set's tree with the nodes' texts: content nodes and their mediators."""
-        g = KeywordGraph(graphs.trade(spark, sf_dir))
-        q = g.query(["Brand#1+economy", "Brand#2+economy"], 12_000)
-        top = cut(star.topk_setwise(star.reach_content(q.content, q.pairs), 2, 1), "top")
-        return g.render(top, 2, 12_000)
+        """The best star set's tree for four words that two nodes hold, with the nodes' texts: content nodes and their mediators."""
+        g = trade_index(spark, sf_dir)
+        q = g.query(list(ANECDOTE), 12_000)
+        top = cut(star.topk_setwise(g.centres(q), 4, 1), "top")
+        return g.render(top, 4, 12_000)
 
     @query()
     def best_community_rendered(spark, sf_dir):
         """The best community of the same query, with texts."""
-        g = KeywordGraph(graphs.trade(spark, sf_dir))
-        q = g.query(["Brand#1+economy", "Brand#2+economy"], 12_000)
-        dist = cut(g.reach(q), "dist")
-        found = community.members(cut(community.topk(q.content, dist, 2, 12_000, 1), "com"), dist, 2, 12_000)
+        g = trade_index(spark, sf_dir)
+        q = g.query(list(ANECDOTE), 12_000)
+        dist = g.reach(q)
+        found = community.members(cut(community.topk(q.content, dist, 4, 12_000, 1), "com"), dist, 4, 12_000)
         return found.join(g.nodes, "node_id").select("rank", "node_id", "is_core", "kind", "text")
 
     @query("SELECT 'a' AS answer, 12000::BIGINT AS pair_weight, 8000::BIGINT AS tree_cost, 8000::BIGINT AS center_sum UNION ALL SELECT 'c', 14000, 7000, 7000")

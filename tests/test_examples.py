@@ -116,14 +116,14 @@ def test_precision_by_hand(spark):
     assert rows(measures.irrelevant_share(members, said), "rank", "irrelevant") == [(1, round(1 / 3, 6)), (2, 1.0)]
 
 
-def test_paths_and_exact_trees(spark):
+def test_paths_and_exact_trees(spark, tmp_path):
     g = KeywordGraph(graphs.from_pairs(spark, [(1, 2, 1), (2, 3, 1), (1, 3, 5), (3, 4, 1)], {n: "n" for n in (1, 2, 3, 4)}))
     dist = distance.bounded_index(g.edges, None, 10)
     path = distance.expand_paths(dist, spark.createDataFrame([(1, 4)], "src long, dst long"))
     assert rows(path, "a", "b", "w") == [(1, 2, 1), (2, 3, 1), (3, 4, 1)]
     assert present.steiner_exact([(1, 2, 1), (2, 3, 1), (1, 3, 5), (3, 4, 1)], [{1}, {4}]) == 3
     with pytest.raises(ValueError):
-        g.query(["n"], 11)
+        g.store(str(tmp_path / "index"), 10).query(["n"], 11)
 
 
 def test_incremental_edges(spark):

@@ -10,7 +10,7 @@ import __spark_entry__ as entry
 from closeset.queries import ORACLES, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SOME = "trade_weights web_edges doc_edges dir_edges content_conjunction dist_half_ball dist_directed paths_turn exact_l3 exact_topk_bounded best_star star_topk_50 star_loop_star split_subspaces dedupe_node_sets community_members tree_nodes_turn diameter_by_method precision_nodes report_rollup range_price_band asof_last_error lateral_top cube_brand_type arr_forall_pairs st_tumbling st_session st_close_sets st_join udtf_close_sets work_by_keywords worked_example".split()
+SOME = "trade_weights web_edges doc_edges dir_edges content_conjunction dist_half_ball dist_directed paths_turn exact_l3 exact_topk_bounded best_star star_topk_50 star_loop_star split_subspaces dedupe_node_sets community_members tree_nodes_turn diameter_by_method precision_nodes report_rollup range_price_band asof_last_error lateral_top cube_brand_type arr_forall_pairs st_tumbling st_session st_close_sets st_join udtf_close_sets star_loop_pair star_loop_pair_turns community_loop precision_by_method vec_edges win_precision st_watermark work_by_keywords top50_by_keywords worked_example".split()
 NAMES = sorted(ORACLES) if os.environ.get("CLOSESET_ALL") else SOME
 
 
@@ -88,20 +88,61 @@ def test_streams_drop_what_is_late(spark, tmp_path):
 
 
 def test_incremental_postings_and_answers(spark, sf, tmp_path):
+    """Postings that come in three batches: after each, the answers are those of a search over all that came so far."""
     from closeset import graphs
-    from closeset.operators.distance import content_distances
-    from closeset.operators.keywords import build_postings, search
+    from closeset.operators.distance import content_distances, content_pairs
+    from closeset.operators.exact import enumerate_sets
+    from closeset.operators.keywords import build_postings, content_nodes, search
     from closeset.plans.stages import cut
     from closeset.streaming.stream import append_postings, refresh_answers
 
     g = graphs.trade(spark, sf)
     parts = g.nodes.where("kind = 'part'")
-    parts.write.parquet(str(tmp_path / "nodes"))
-    append_postings(spark.readStream.schema(parts.schema).parquet(str(tmp_path / "nodes")), str(tmp_path / "post")).awaitTermination()
-    kept = spark.read.parquet(str(tmp_path / "post")).drop("batch")
-    assert kept.exceptAll(build_postings(parts)).count() == 0
     terms = ["brand#1", "brand#2"]
     dist = cut(content_distances(cut(g.edges, "edges"), search(parts, terms), 11_000), "dist")
-    kept.write.parquet(str(tmp_path / "kept"))
-    refresh_answers(spark.readStream.schema(kept.schema).parquet(str(tmp_path / "kept")), dist, terms, 11_000, str(tmp_path / "answers")).awaitTermination()
-    assert spark.read.parquet(str(tmp_path / "answers")).count() > 0
+    read = lambda name, df: spark.readStream.schema(df.schema).parquet(str(tmp_path / name))
+    for n in range(3):
+        parts.where(f"key % 3 = {n}").coalesce(1).write.mode("append").parquet(str(tmp_path / "nodes"))
+        append_postings(read("nodes", parts), str(tmp_path / "post")).awaitTermination()
+        kept = spark.read.parquet(str(tmp_path / "post" / f"batch={n}"))
+        kept.coalesce(1).write.mode("append").parquet(str(tmp_path / "kept"))
+        refresh_answers(read("kept", kept), dist, terms, 11_000, str(tmp_path / "fresh")).awaitTermination()
+        known = build_postings(parts.where(f"key % 3 <= {n}"))
+        content = content_nodes(known, terms)
+        want = {tuple(r) for r in enumerate_sets(content, content_pairs(content, dist, 11_000), 2).collect()}
+        got = {tuple(r) for r in spark.read.parquet(str(tmp_path / "fresh" / "answers" / f"batch={n}")).collect()}
+        assert got == want and (n < 2 or len(got) > 5)
+    assert spark.read.parquet(str(tmp_path / "post")).drop("batch").exceptAll(build_postings(parts)).count() == 0
+
+
+def test_popular_lines_are_hubs_without_pairs(spark, tmp_path):
+    """A line that 200 documents share: one node, 200 ties, and no cap."""
+    from closeset import graphs
+
+    rows = [(i, "a line that all of them share\n" + ("and one that two share only\n" if i < 2 else "") + f"text {i}") for i in range(200)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    edges = graphs.doc(spark, str(tmp_path)).edges
+    assert edges.count() == 2 * (200 + 2) and {r["w"] for r in edges.select("w").distinct().collect()} == {500, 3822}
+
+
+def test_vectors_in_tiles(spark):
+    """All pairs within the distance, over several blocks, against plain differences."""
+    import numpy as np
+
+    from closeset.graphs import near_vectors
+
+    x = np.random.default_rng(4).normal(size=(90, 5))
+    got = {tuple(r) for r in near_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, x array<double>"), 1500, block=20).collect()}
+    far = lambda a, b: round(1000 * float(np.sqrt(((x[a] - x[b]) ** 2).sum())))
+    assert got == {(a, b, far(a, b)) for a in range(90) for b in range(a + 1, 90) if far(a, b) <= 1500}
+
+
+def test_stored_index_prunes(spark, sf):
+    """Words reach the scan of the postings; bands beyond the radius are not read; it is built once."""
+    from closeset.queries import trade_index
+
+    g = trade_index(spark, sf)
+    assert trade_index(spark, sf).index is g.index
+    text = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [In(keyword" in text(g.index.content(["brand#1", "brand#2"]))
+    assert "band" in text(g.index.within(5000)).split("PartitionFilters")[1][:60] and len(g.index.within(5000).inputFiles()) < len(g.index.within(12_000).inputFiles())

@@ -71,7 +71,9 @@ def test_pair_order(spark, seed):
     q = g.query(WORDS, r)
     sets = [[i for i in range(n) if w in texts[i].split()] for w in WORDS]
     want = ordered_by_pair(sets, d, r, lambda space: sorted({v for s in space for v in s}))
-    assert [(key, a, cost) for key, cost, a, _ in g.answers(q, None, "pair")] == want
+    work: dict = {}
+    assert [(key, a, cost) for key, cost, a, _ in g.answers(q, None, "pair", work=work)] == want
+    assert work["calls"] <= 1 + 3 * len(want) and work["queue"] <= 1 + 2 * len(want)
     if seed == 10:
         wide = star.WideWeights(g.wide(q))
         some = list(star.enumerate_loop(g.centres(q), 3, 5, "pair", wide, mode="batched", batch=2))
@@ -128,6 +130,8 @@ def test_methods(spark, seed, tmp_path):
     assert {tuple(x) for x in kept.reach(p).select("src", "dst", "d").collect()} == {tuple(x) for x in g.reach(q).select("src", "dst", "d").collect()}
     assert {tuple(x) for x in kept.wide(p).select("src", "dst", "d").collect()} == {tuple(x) for x in g.wide(q).select("src", "dst", "d").collect()}
 
+    cheapest = min((present.steiner_exact(pairs, [{x} for x in c]) for c in combos if all(d[a][b] < 10**9 for a in c for b in c)), default=None)
+    assert [x["tree_cost"] for x in g.direct_tree(WORDS).collect()] == ([cheapest] if cheapest is not None else [])
     top = star.topk_setwise(reach, 3, 4)
     trees, nodes = g.trees(top, 3, r)
     found = {x["rank"]: (x["v1"], x["v2"], x["v3"]) for x in top.collect()}
