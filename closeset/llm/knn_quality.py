@@ -89,15 +89,14 @@ def project(x: np.ndarray, model: dict) -> np.ndarray:
     return z / np.where(norm > 0, norm, 1)
 
 
-def fit_rows(columns, values, labels, held: np.ndarray, total: int, rank: int = RANK, seed: int = 5) -> dict:
-    """The model of a labelled sample, given as sparse term rows, where `held` of `total` documents have each term:
-    term weights, basis, unit vectors, labels, prior."""
-    x = np.zeros((len(columns), TERMS), np.float32)
-    for r, (c, v) in enumerate(zip(columns, values)):
-        x[r, c] = v
+def fit_rows(heads, columns, values, labels, held: np.ndarray, total: int, rank: int = RANK, seed: int = 5) -> dict:
+    """The model of a labelled sample, where `held` of `total` documents have each term: term weights, basis, unit
+    vectors, labels, prior. Row r of the sample has values at columns[heads[r] : heads[r + 1]]."""
+    a = np.zeros((len(heads) - 1, TERMS), np.float32)  # the one dense matrix: a hundred megabytes at 6,000 rows
+    a[np.repeat(np.arange(len(a)), np.diff(heads)), columns] = values
     labels = np.asarray(labels, np.float32)
     weight = np.log((1 + total) / (1 + held)).astype(np.float32)
-    a = x * weight
+    a *= weight
     norm = np.linalg.norm(a, axis=1, keepdims=True)
     a /= np.where(norm > 0, norm, 1)
     rng = np.random.default_rng(seed)
@@ -106,9 +105,9 @@ def fit_rows(columns, values, labels, held: np.ndarray, total: int, rank: int =
         q, _ = np.linalg.qr(a.T @ (a @ q)) if len(a) else (q, None)
     _, _, vt = np.linalg.svd(a @ q, full_matrices=False) if len(a) else (None, None, np.eye(q.shape[1], dtype=np.float32))
     basis = (q @ vt[:rank].T).astype(np.float32)
-    model = {"weight": weight, "basis": basis, "labels": labels, "prior": float(labels.mean()) if len(labels) else 0.5}
-    model["vectors"] = project(x, model)
-    return model
+    vectors = a @ basis
+    norm = np.linalg.norm(vectors, axis=1, keepdims=True)
+    return {"weight": weight, "basis": basis, "labels": labels, "prior": float(labels.mean()) if len(labels) else 0.5, "vectors": vectors / np.where(norm > 0, norm, 1)}
 
 
 def vote(z: np.ndarray, model: dict, k: int = NEIGHBOURS, block: int = 256) -> np.ndarray:
@@ -145,9 +144,12 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict:
                 heads = np.searchsorted(r, np.arange(len(x) + 1)).astype(np.int32)
                 yield pa.record_batch([batch.column(0).slice(i, len(x)), batch.column(2).slice(i, len(x)), pa.ListArray.from_arrays(pa.array(heads), pa.array(c.astype(np.int16))), pa.ListArray.from_arrays(pa.array(heads), pa.array(x[r, c]))], names=["doc_id", "quality", "c", "v"])
 
-    got = rows.select("doc_id", "text", "quality").mapInArrow(vectors, "doc_id long, quality int, c array<short>, v array<float>").toPandas().sort_values("doc_id")
-    got = got.drop_duplicates("doc_id")
-    return fit_rows(got["c"].tolist(), got["v"].tolist(), got["quality"].to_numpy(), *frequencies(docs))
+    got = rows.select("doc_id", "text", "quality").mapInArrow(vectors, "doc_id long, quality int, c array<short>, v array<float>").toArrow()
+    _, first = np.unique(got["doc_id"].to_numpy(), return_index=True)  # repeated rows count once
+    got = got.take(pa.array(first)).combine_chunks()
+    c, v = (got[x].combine_chunks() if got.num_rows else pa.array([], t) for x, t in (("c", pa.list_(pa.int16())), ("v", pa.list_(pa.float32()))))
+    heads = np.concatenate([[0], np.cumsum(c.value_lengths().to_numpy(zero_copy_only=False))]).astype(np.int64)
+    return fit_rows(heads, c.flatten().to_numpy(), v.flatten().to_numpy(), got["quality"].to_numpy(), *frequencies(docs))
 
 
 def score(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:

@@ -427,7 +427,8 @@ def test_embedding_against_a_full_decomposition():
     x = np.stack([np.where(centre[i % 6], rng.integers(1, 4, knn_quality.TERMS), 0) + (rng.random(knn_quality.TERMS) < 0.005) for i in range(200)]).astype(np.float32)
     at = [np.flatnonzero(r) for r in x]
     held = (x > 0).sum(axis=0)
-    model = knn_quality.fit_rows(at, [r[a] for r, a in zip(x, at)], np.arange(200) % 2, held, 200, rank=6)
+    heads = np.cumsum([0, *map(len, at)])
+    model = knn_quality.fit_rows(heads, np.concatenate(at), np.concatenate([r[a] for r, a in zip(x, at)]), np.arange(200) % 2, held, 200, rank=6)
     a = x * np.log(201 / (1 + held))
     a /= np.linalg.norm(a, axis=1, keepdims=True)
     exact = np.linalg.norm(a @ np.linalg.svd(a, full_matrices=False)[2][:6].T, axis=1)
