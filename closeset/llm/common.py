@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -37,8 +38,21 @@ def small_batches(spark: SparkSession, rows: int = 500) -> None:
         spark.conf.set(key, str(rows))
 
 
+@contextmanager
+def batch_rows(spark: SparkSession, rows: int):
+    """Python workers get at most so many rows at once in the actions of this block; the session's setting comes back."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(key, "10000")
+    small_batches(spark, rows)
+    try:
+        yield
+    finally:
+        spark.conf.set(key, was)
+
+
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/closeset/{name}-{uuid.uuid4().hex}"
+    """In the folder of this application, which closeset.plans.stages.clean deletes."""
+    return f"{shared_dir(spark)}/closeset/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
 
 
 def materialize(df: DataFrame, name: str) -> DataFrame:

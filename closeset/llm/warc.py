@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closeset.llm.common import materialize, new_path, small_batches
+from closeset.llm.common import batch_rows, materialize, new_path
 
 MAGIC = b"\x1f\x8b\x08"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -104,7 +104,6 @@ def write_warc(pages: DataFrame, path: str, level: int = 6) -> None:
     revisit it (a row that repeats this page_id is a response too); all smaller ones are responses. Null html is
     an empty payload; a null page_id or url is left out of the record. An empty table gives no record.
     """
-    small_batches(pages.sparkSession, 100)
     p = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), _payload(F.col("html")).alias("payload")).withColumn("digest", F.sha2("payload", 256))
     rows = _refers(p)
 
@@ -121,7 +120,8 @@ def write_warc(pages: DataFrame, path: str, level: int = 6) -> None:
             if out:
                 yield pa.record_batch([pa.array(out, pa.binary())], names=["member"])
 
-    rows.mapInArrow(run, "member binary").select(F.col("member").cast("string").alias("value")).write.option("lineSep", "\0").text(path)
+    with batch_rows(pages.sparkSession, 100):
+        rows.mapInArrow(run, "member binary").select(F.col("member").cast("string").alias("value")).write.option("lineSep", "\0").text(path)
 
 
 def open_file(uri: str):
