@@ -289,7 +289,8 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
 
 def drop_near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """docs without the rows whose near duplicate of a smaller doc_id stays. Rows that repeat a doc_id are one
-    document and stay or go together. Columns are those of docs."""
+    document and stay or go together; a null doc_id always stays, as do null and blank texts, which link with nothing. An
+    empty table stays empty. Columns are those of docs, whatever their names."""
     gone = fresh(docs, "__gone")[0]
     bad = materialize(near_duplicates(docs, k, percent).where("not kept").select(F.col("doc_id").alias(gone)).distinct(), "gone")
     few = bad.limit(MOST_IDS + 1).count() <= MOST_IDS  # of eight bytes: then texts need not be shuffled

@@ -218,6 +218,9 @@ def quality(docs: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """The rows of docs that quality() keeps, with the columns of docs."""
+    """The rows of docs(doc_id, text, lang, source, ...) that quality() keeps, with the columns of docs, whatever their names.
+
+    Null, empty and blank texts go, as they fail the base rules; repeated rows stay or go alike; an empty table stays empty.
+    """
     out, v = judge(docs, docs.columns)
     return out.where(F.col(v)["kept"]).select(*[F.col(f"`{x}`") for x in docs.columns])

@@ -264,7 +264,8 @@ def encode(docs: DataFrame, model: str, ids: bool = True) -> DataFrame:
 
 
 def decode(encoded: DataFrame, model: str) -> DataFrame:
-    """doc_id, text of rows of doc_id and ids; null ids give null text."""
+    """doc_id, text of every row of encoded(doc_id, ids): null ids give null text, no ids an empty one; repeats each; an empty
+    table gives no rows; other columns are not read."""
     small_batches(encoded.sparkSession)
 
     def run(batches):

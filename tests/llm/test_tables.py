@@ -238,3 +238,30 @@ def test_pipeline(spark, sf):
     assert {r["doc_id"] for r in after.collect()} == {i for i, (_, c) in groups.items() if i == c}
     packed = corpus_pipeline.run(spark, sf).toPandas()
     assert set(packed["doc_id"]) == {r["doc_id"] for r in after.collect()}
+
+
+def test_pipeline_of_odd_tables(spark, tmp_path):
+    """Nulls in every column, empty, blank, very long and repeated texts, extra columns of clashing names; and no rows at all."""
+    import corpus_pipeline
+
+    prose = lambda seed, n=120: " ".join(f"{'abcdefgh'[(i * seed) % 8]}word{(i * i + seed) % 97}" for i in range(n)) + "."
+    rows = [(i, prose(i), "en", "s", 700) for i in range(1, 40)]
+    rows += [(50, None, None, None, None), (51, "", "en", "s", 0), (52, " \t\n", "en", None, 3), (53, prose(3), None, None, None), (53, prose(3), None, None, None), (None, prose(41), "en", "s", 5)]
+    rows += [(54, "\n".join(prose(k, 40) for k in range(700)), "en", "s", 9), (55, "中文 " * 80, "zh", "s", 9), (3, prose(3), "en", "s", 700)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, kept boolean, g string, __c string, uid long, key long, chunk long, component_id long"
+    docs = spark.createDataFrame([(*r, True, "g", "c", 1, 2, 3, 4) for r in rows], schema)
+    for table in (docs, docs.limit(0)):
+        path = str(tmp_path / f"t{table.count()}")
+        table.write.parquet(f"{path}/documents.parquet")
+        now = spark.read.parquet(f"{path}/documents.parquet")
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            out = corpus_pipeline.materialize(stage(spark, now, path), name)
+            assert out.columns == docs.columns and out.exceptAll(now).count() == 0
+            now = out
+        packed = corpus_pipeline.run(spark, path).toPandas()
+        assert set(packed["doc_id"].dropna()) == {r["doc_id"] for r in now.collect() if r["doc_id"] is not None}
+        if table is docs:
+            left = [r["doc_id"] for r in now.collect()]
+            assert not {50, 51, 52, 53} & set(left) and len(left) > 20 and packed.groupby("sequence_id")["length"].sum().max() <= 2048
+        else:
+            assert len(packed) == 0
