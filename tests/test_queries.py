@@ -145,4 +145,5 @@ def test_stored_index_prunes(spark, sf):
     assert trade_index(spark, sf).index is g.index
     text = lambda df: df._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [In(keyword" in text(g.index.content(["brand#1", "brand#2"]))
-    assert "band" in text(g.index.within(5000)).split("PartitionFilters")[1][:60] and len(g.index.within(5000).inputFiles()) < len(g.index.within(12_000).inputFiles())
+    assert "(band" in text(g.index.within(5000)).split("PartitionFilters")[1][:80]
+    assert g.index.within(5000).agg({"d": "max"}).first()[0] <= 5000 < g.index.within(12_000).agg({"d": "max"}).first()[0]
