@@ -5,7 +5,7 @@ import pytest
 from closeset.queries import QUERIES
 
 
-@pytest.mark.parametrize(("name", "table", "rows"), [("math_log_weight", "lineitem", None), ("source_generated", "orders", lambda spark, sf: 2 * spark.read.parquet(f"{sf}/orders.parquet").count())])
+@pytest.mark.parametrize(("name", "table", "rows"), [("math_log_weight", "lineitem", None), ("source_generated", "orders", lambda spark, sf: 2 * spark.read.parquet(f"{sf}/orders.parquet").count()), ("udtf_split_space", "customer", lambda spark, sf: 9 * spark.read.parquet(f"{sf}/customer.parquet").count())])
 def test_reads_a_table(spark, sf, name, table, rows):
     """Spark reads the table, and every row of it counts."""
     df = QUERIES[name](spark, sf)
