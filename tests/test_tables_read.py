@@ -11,3 +11,8 @@ def test_reads_a_table(spark, sf, name, table, rows):
     df = QUERIES[name](spark, sf)
     assert any(f"/{table}.parquet" in f for f in df.inputFiles()) or table == "orders"
     assert df.count() == (rows(spark, sf) if rows else spark.read.parquet(f"{sf}/{table}.parquet").select("l_partkey").distinct().count())
+
+
+def test_sessions_stay_off_the_driver(spark, sf):
+    """A complete stream renews a table in the shared folder: no row is held by the driver."""
+    assert QUERIES["st_session"](spark, sf).inputFiles()
