@@ -16,3 +16,8 @@ def test_reads_a_table(spark, sf, name, table, rows):
 def test_sessions_stay_off_the_driver(spark, sf):
     """A complete stream renews a table in the shared folder: no row is held by the driver."""
     assert QUERIES["st_session"](spark, sf).inputFiles()
+
+
+def test_price_band_pairs_meet_once(spark, sf):
+    """Pairs are not shuffled again to make them distinct."""
+    assert "Aggregate" not in QUERIES["range_price_band"](spark, sf)._jdf.queryExecution().executedPlan().toString()
