@@ -9,7 +9,7 @@ from closeset.operators import distance, keywords
 from closeset.plans.stages import cut
 from tests.test_queries import TABLES, plain
 
-NEAR = ["split_subspaces", "outer_exact_vs_star", "community_topk", "community_loop"]
+NEAR = ["split_subspaces", "outer_exact_vs_star", "community_topk", "community_loop", "star_loop_pair"]
 
 
 @pytest.mark.parametrize("r", [8_000, 11_000, 16_000])
