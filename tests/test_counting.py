@@ -49,7 +49,7 @@ def test_tables_of_a_search_go(spark):
         spark.read.parquet(path).count()
 
 
-@pytest.mark.parametrize("name", ["work_by_frequency"])
+@pytest.mark.parametrize("name", ["work_by_frequency", "work_by_keywords_dense"])
 def test_sweeps_store_no_index(spark, sf, name, monkeypatch):
     """Same rows as the SQL, without the balls of all parts and without listing answers."""
     monkeypatch.setattr(queries.index, "stored", lambda *a, **b: pytest.fail("an index of all parts was asked for"))
