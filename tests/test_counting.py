@@ -60,3 +60,16 @@ def test_sweeps_store_no_index(spark, sf, name, monkeypatch):
     got, want = queries.QUERIES[name](spark, sf).toPandas(), con.execute(queries.ORACLES[name]).df()
     flat = lambda df: sorted(repr([plain(x) for x in r]) for r in df[sorted(df.columns)].astype(object).itertuples(index=False))
     assert flat(got) == flat(want)
+
+
+def test_second_graph_lists_no_answers(spark, sf, monkeypatch):
+    """Communities about a popular line are counted, since no list of them ends."""
+    monkeypatch.setattr(workloads.star, "all_setwise", lambda *a, **b: pytest.fail("all answers were listed"))
+    monkeypatch.setattr("closeset.operators.community.all_setwise", lambda *a, **b: pytest.fail("all communities were listed"))
+    got = queries.QUERIES["work_second_graph"](spark, sf).toPandas()
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = con.execute(queries.ORACLES["work_second_graph"]).df()
+    flat = lambda df: sorted(repr([plain(x) for x in r]) for r in df[sorted(df.columns)].astype(object).itertuples(index=False))
+    assert flat(got) == flat(want)
