@@ -80,6 +80,26 @@ def test_pair_order(spark, seed):
         assert [(key, a, cost) for key, cost, a, _ in some] == want[:5]
 
 
+@pytest.mark.parametrize("seed", [10])
+@pytest.mark.parametrize("mode", ["local", "batched"])
+def test_pair_order_from_bounds(spark, seed, mode):
+    """The same sequence where weights are asked for only as answers come to the head; a part of them, never asked for again."""
+    n, pairs, texts, r = build(seed)
+    g = KeywordGraph(graphs.from_pairs(spark, pairs, texts))
+    q = g.query(WORDS, r)
+    wide, asked = {(x["src"], x["dst"]): x["d"] for x in g.wide(q).collect()}, []
+
+    def between(nodes, most):
+        asked.append(nodes)
+        return spark.createDataFrame([(a, b, d) for (a, b), d in wide.items() if a in nodes and b in nodes and d <= most], "src long, dst long, d long")
+
+    want = list(g.answers(q, 12, "pair"))
+    weights = star.BoundedWeights(q.pairs, between, r)
+    assert list(star.enumerate_loop(g.centres(q), 3, 12, "pair", weights, mode)) == want != []
+    once = len(asked)
+    assert list(star.enumerate_loop(g.centres(q), 3, 12, "pair", weights)) == want and len(asked) == once
+
+
 @pytest.mark.parametrize("seed", [1, 2])
 def test_methods(spark, seed, tmp_path):
     n, pairs, texts, r = build(seed)
