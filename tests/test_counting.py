@@ -73,3 +73,29 @@ def test_second_graph_lists_no_answers(spark, sf, monkeypatch):
     want = con.execute(queries.ORACLES["work_second_graph"]).df()
     flat = lambda df: sorted(repr([plain(x) for x in r]) for r in df[sorted(df.columns)].astype(object).itertuples(index=False))
     assert flat(got) == flat(want)
+
+
+def test_radii_are_counted_together(spark):
+    """Each radius gives what its own pairs give, also one without any answer."""
+    rng = np.random.default_rng(7)
+    content = [(p, v) for v in range(12) for p in range(1, 4) if rng.random() < 0.5]
+    d = {(a, b): int(rng.integers(1, 9)) for a in range(12) for b in range(a + 1, 12)}
+    at = lambda a, b: 0 if a == b else d[min(a, b), max(a, b)]
+    c = spark.createDataFrame(content, "pos int, node_id long")
+    p = spark.createDataFrame([(i, u, j, v, at(u, v)) for i, u in content for j, v in content if i != j], "i int, u long, j int, v long, d long")
+    reach = spark.createDataFrame([(0, x, i, u, at(x, u)) for x in range(12) for i, u in content], "ci int, c long, pos int, v long, d long")
+    radii = (-1, 3, 5, 8)
+    want = {r: counting.star_and_close_sets(c, p.where(f"d <= {r}"), 3) for r in radii}
+    assert counting.star_and_close_by_radius(c, p, 3, radii) == want and want[-1] == (0, 0) < want[3] < want[8]
+    want = {r: counting.communities(reach.where(f"d <= {r}"), 3) for r in radii}
+    assert counting.communities_by_radius(reach, 3, radii) == want and want[-1] == 0 < want[3] < want[8]
+
+
+def test_second_graph_stores_no_index(spark, sf, monkeypatch):
+    """No table of all words and of the balls of all documents is written, and one search serves all radii."""
+    monkeypatch.setattr(queries.index, "stored", lambda *a, **b: pytest.fail("a stored index was asked for"))
+    asked = []
+    monkeypatch.setattr(counting, "star_and_close_by_radius", lambda c, p, l, radii: asked.append(radii) or dict.fromkeys(radii, (0, 0)))
+    monkeypatch.setattr(counting, "communities_by_radius", lambda reach, l, radii: asked.append(radii) or dict.fromkeys(radii, 0))
+    assert queries.QUERIES["work_second_graph"](spark, sf).count() == 16
+    assert asked == [list(workloads.SECOND_RADII)] * 2
