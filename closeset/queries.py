@@ -543,11 +543,12 @@ def work_counters(spark, sf_dir):
 @query()
 def delays(spark, sf_dir):
     """Answers one by one: how many, spaces searched, longest queue, mean and longest seconds from one to the next."""
-    g, q = near_brands(spark, sf_dir, 3, 10_500)
+    g = KeywordGraph(graphs.trade_relations(spark, sf_dir))
+    q, near = g.halved(BRANDS[:3], 10_500)
     rows = []
     for method, rank_by, every_node in (("star", "pair", False), ("community", "star", True)):
         work: dict = {}
-        waits = measures.delays(g.answers(q, 50, rank_by, every_node=every_node, work=work))
+        waits = measures.delays(g.answers(q, 50, rank_by, every_node=every_node, work=work, near=near))
         rows.append((method, len(waits), work["calls"], work["queue"], measures.average_delay(waits), max(waits, default=0.0)))
     return spark.createDataFrame(rows, "method string, answers int, calls int, queue int, mean_s double, longest_s double")
 
